@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import byte_bpe, language_id, secrets
+from . import byte_bpe, language_id, minhash, mixing, secrets
 from .common import load
 
 
@@ -26,9 +26,23 @@ def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.digests(byte_bpe.encode_documents(docs, decoded=True))
 
 
+def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(load(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = load(spark, sf_dir, "documents").select("doc_id", "source", "text")
+    return mixing.poisson_mix(docs).select("doc_id", "source", "copy", "shuffle_key", "text")
+
+
 QUERIES = {
     "op1_language_id": op1_language_id,
     "op2_secret_scan": op2_secret_scan,
     "op7_byte_bpe": op7_byte_bpe,
+    "op9_minhash": op9_minhash,
+    "op10_mixing": op10_mixing,
+}
+ORACLE = {
+    "op9_minhash": minhash.ORACLE,
+    "op10_mixing": mixing.ORACLE,
 }
-ORACLE: dict[str, str] = {}
