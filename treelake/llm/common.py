@@ -97,6 +97,12 @@ def free_name(df: DataFrame, wanted: str) -> str:
     return wanted
 
 
+def usable_vector(name: str) -> Column:
+    """Whether an array column of doubles is not empty or zero and all of it is finite."""
+    finite = F.forall(name, lambda c: c.isNotNull() & ~F.isnan(c) & (F.abs(c) < float("inf")))
+    return finite & F.exists(name, lambda c: c != 0)
+
+
 def letters(c: Column) -> Column:
     return c.rlike(r"\p{L}")
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import byte_bpe, chat, language_id, minhash, mixing, secrets
+from . import byte_bpe, chat, cover_tree, hnsw, language_id, minhash, mixing, secrets, url_filter
 from .common import load
 
 
@@ -29,11 +29,24 @@ def op3_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digests(chat.format_branches(messages, chat.branches(messages)))
 
 
+def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    judged = url_filter.judge(load(spark, sf_dir, "pages").select("page_id", "url"))
+    return judged.select("page_id", "host", "path", "rule", "verdict", "words", "block_odds")
+
+
+def op6_hnsw(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return hnsw.nearest(load(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
+
+
 def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents")
     return byte_bpe.digests(byte_bpe.encode_documents(docs, decoded=True))
 
 
+def op8_cover_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cover_tree.near_vectors(load(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label"))
+
+
 def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return minhash.near_duplicates(load(spark, sf_dir, "documents").select("doc_id", "text"))
 
@@ -47,12 +60,16 @@ QUERIES = {
     "op1_language_id": op1_language_id,
     "op2_secret_scan": op2_secret_scan,
     "op3_chat_format": op3_chat_format,
+    "op5_url_filter": op5_url_filter,
+    "op6_hnsw": op6_hnsw,
     "op7_byte_bpe": op7_byte_bpe,
+    "op8_cover_tree": op8_cover_tree,
     "op9_minhash": op9_minhash,
     "op10_mixing": op10_mixing,
 }
 ORACLE = {
     "op3_chat_format": chat.ORACLE,
+    "op8_cover_tree": cover_tree.ORACLE,
     "op9_minhash": minhash.ORACLE,
     "op10_mixing": mixing.ORACLE,
 }
