@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import byte_bpe, chat, cover_tree, hnsw, language_id, minhash, mixing, secrets, url_filter
+from . import byte_bpe, chat, cover_tree, hnsw, html_extract, language_id, minhash, mixing, secrets, url_filter
 from .common import load
 
 
@@ -29,6 +29,10 @@ def op3_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digests(chat.format_branches(messages, chat.branches(messages)))
 
 
+def op4_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.extract_pages(load(spark, sf_dir, "pages"))
+
+
 def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = url_filter.judge(load(spark, sf_dir, "pages").select("page_id", "url"))
     return judged.select("page_id", "host", "path", "rule", "verdict", "words", "block_odds")
@@ -60,6 +64,7 @@ QUERIES = {
     "op1_language_id": op1_language_id,
     "op2_secret_scan": op2_secret_scan,
     "op3_chat_format": op3_chat_format,
+    "op4_html_extract": op4_html_extract,
     "op5_url_filter": op5_url_filter,
     "op6_hnsw": op6_hnsw,
     "op7_byte_bpe": op7_byte_bpe,
