@@ -131,13 +131,13 @@ query(
     "sort_vectors_side_payload",
     """with n as (select 0 as depth, 'root' as label, null::int as k1, null::bigint as k2, null::bigint as dims union all select distinct 1, label::varchar, label, null, null from embeddings
       union all select 2, vec_id::varchar, label, vec_id, len(embedding) from embeddings)
-    select depth, label, dims, row_number() over (order by k1 nulls first, k2 nulls first) - 1 as seq from n""",
+    select depth, label, coalesce(dims, 0) as dims, row_number() over (order by k1 nulls first, k2 nulls first) - 1 as seq from n""",
 )
 def sort_vectors_side_payload(spark: SparkSession, d: str) -> DataFrame:
     """Keys are sorted alone; the vectors are joined afterwards."""
     rows = S.sort_tree(W.vectors(spark, d), "path").select("depth", "label", "seq")
     side = load(spark, d, "embeddings").select(F.lit(2).alias("depth"), F.col("vec_id").cast("string").alias("label"), F.size("embedding").cast("long").alias("dims"))
-    return rows.join(side, ["depth", "label"], "left").select("depth", "label", "dims", "seq")
+    return rows.join(side, ["depth", "label"], "left").select("depth", "label", F.coalesce("dims", F.lit(0)).alias("dims"), "seq")
 
 
 query(
@@ -176,8 +176,7 @@ def _depth_sql(depth: int) -> str:
 for _depth in (3, 5, 7, 9):
     query(f"sort_depth_{_depth}", _depth_sql(_depth))(lambda spark, d, n=_depth: shown(S.sort_tree(W.depths(spark, d, n), "path")))
 
-query("topk_tree_order", SALES_SORTED + " qualify row_number() over (order by seq) <= 100")(lambda spark, d: shown(S.sort_tree(W.sales(spark, d), limit=100)))
-ORACLE["topk_tree_order"] = f"select * from ({SALES_SORTED}) where seq < 100"
+query("topk_tree_order", f"select * from ({SALES_SORTED}) where seq < 100")(lambda spark, d: shown(S.sort_tree(W.sales(spark, d), limit=100)))
 query(
     "tie_positions_lineitem",
     f"with {TIED} select l_orderkey, l_linenumber, tie, l_partkey, l_suppkey from li",
@@ -348,14 +347,14 @@ def archive_scan(spark: SparkSession, d: str) -> DataFrame:
 
 def _text_version(spark: SparkSession, d: str, v: int) -> DataFrame:
     docs = load(spark, d, "documents").where(F.col("doc_id") % 11 != v)
-    text = F.when(F.col("doc_id") % 7 == v % 7, F.upper("text")).otherwise(F.col("text"))
+    text = F.when(F.col("doc_id") % 7 == v % 7, F.replace(F.col("text"), F.lit("e"), F.lit("E"))).otherwise(F.col("text"))
     return W.texts(spark, d, docs.select("doc_id", "lang", "source", text.alias("text")))
 
 
 @query(
     "archive_frontier_keep",
     """with f as (select doc_id, (select min(x.v) from (select unnest([1, 2, 3]) as v) x where doc_id % 11 <> x.v) as v from documents),
-    t as (select doc_id, string_split(case when doc_id % 7 = f.v % 7 then upper(text) else text end, chr(10)) as lines from documents join f using (doc_id) where f.v is not null)
+    t as (select doc_id, string_split(case when doc_id % 7 = f.v % 7 then replace(text, 'e', 'E') else text end, chr(10)) as lines from documents join f using (doc_id) where f.v is not null)
     select '4l:' || doc_id || ':' || (i - 1) as node_id, lines[i] as value from (select doc_id, lines, unnest(generate_series(1, len(lines))) as i from t)""",
 )
 def archive_frontier_keep(spark: SparkSession, d: str) -> DataFrame:
