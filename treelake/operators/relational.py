@@ -105,12 +105,12 @@ def as_of(facts: DataFrame, versions: DataFrame, ts: str, value: str, by: list[s
     return a.unionByName(b, allowMissingColumns=True).withColumn(value, F.last(value, True).over(w)).where("side__ = 1").drop("side__")
 
 
-def subtree_agg(nodes: DataFrame, depth: int, **fns: Column) -> DataFrame:
+def subtree_agg(nodes: DataFrame, depth: int, /, **fns: Column) -> DataFrame:
     """Aggregates over the subtree of each node at a depth."""
     return nodes.where(F.col("depth") >= depth).groupBy(key_prefix("keys", depth).alias("abs_key")).agg(*[c.alias(n) for n, c in fns.items()])
 
 
-def totals_by_level(rows: DataFrame, levels: list[str], **fns: Column) -> DataFrame:
+def totals_by_level(rows: DataFrame, levels: list[str], /, **fns: Column) -> DataFrame:
     return rows.rollup(*levels).agg(*[c.alias(n) for n, c in fns.items()], F.grouping_id().cast("long").alias("level_id"))
 
 
