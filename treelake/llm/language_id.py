@@ -174,15 +174,13 @@ def train(docs: DataFrame, settings: Settings = Settings(), text: str = "text",
 CHUNK = 16
 
 
-def predict(docs: DataFrame, net: ByteNet | None, text: str = "text") -> DataFrame:
-    """docs with lang_pred string and score double, from every window of the whole text."""
+def predict(docs: DataFrame, net: ByteNet | None, text: str = "text", label: str = "lang_pred", score: str = "score") -> DataFrame:
+    """docs with the predicted label and its score, from every window of the whole text; columns of these names are replaced."""
+    docs = docs.drop(label, score)
     fields = docs.schema.fields
-    for name in ("lang_pred", "score"):
-        if name in docs.columns:
-            raise ValueError(f"docs has a column {name} already")
     has_letter = letters(F.col(text))
     if net is None:
-        return docs.select("*", F.lit(UNKNOWN).alias("lang_pred"), F.lit(0.0).alias("score"))
+        return docs.select("*", F.lit(UNKNOWN).alias(label), F.lit(0.0).alias(score))
     place = docs.columns.index(text)
 
     def run(batches):
@@ -201,14 +199,14 @@ def predict(docs: DataFrame, net: ByteNet | None, text: str = "text") -> DataFra
                             np.add.at(total, d0 + owner[i : i + CHUNK], net.probabilities(x[i : i + CHUNK]))
                 mass = total.sum(axis=1)
                 pick = total.argmax(axis=1)
-                score = np.where(mass > 0, total[np.arange(len(pick)), pick] / np.maximum(mass, 1e-30), 0.0)
+                sure = np.where(mass > 0, total[np.arange(len(pick)), pick] / np.maximum(mass, 1e-30), 0.0)
                 names = pa.array([net.labels[i] for i in pick], pa.string())
-                yield pa.RecordBatch.from_arrays([*part.columns, names, pa.array(np.clip(score, 0, 1))], names=[*part.schema.names, "lang_pred", "score"])
+                yield pa.RecordBatch.from_arrays([*part.columns, names, pa.array(np.clip(sure, 0, 1))], names=[*part.schema.names, label, score])
 
-    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + ["lang_pred string", "score double"])
+    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + [f"`{label}` string", f"`{score}` double"])
     out = docs.mapInArrow(run, schema)
     known = F.coalesce(has_letter, F.lit(False))
-    return out.withColumn("lang_pred", F.when(known, F.col("lang_pred")).otherwise(UNKNOWN)).withColumn("score", F.when(known, F.col("score")).otherwise(0.0))
+    return out.withColumns({label: F.when(known, F.col(label)).otherwise(UNKNOWN), score: F.when(known, F.col(score)).otherwise(0.0)})
 
 
 def _spans(at: np.ndarray, step: int):

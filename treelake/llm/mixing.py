@@ -20,6 +20,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import free_name
+
 #: Sources whose rates (about 1 kB each at most) are broadcast.
 MAX_BROADCAST = 10_000
 SEED = 20240229
@@ -63,19 +65,21 @@ def source_rates(docs: DataFrame, source: str = "source", weights: dict[str, flo
     return counts.join(F.broadcast(sums)).where("all_mass > 0 and mass > 0").select("source", "n", rate.alias("rate"))
 
 
-def poisson_mix(docs: DataFrame, key: str = "doc_id", source: str = "source", weights: dict[str, float] | None = None, total: float | None = None, temperature: float = 0.5, seed: int = SEED) -> DataFrame:
-    """docs, each row as often as drawn, with copy (from 1) and shuffle_key (order of the global shuffle)."""
+def poisson_mix(docs: DataFrame, key: str = "doc_id", source: str = "source", weights: dict[str, float] | None = None, total: float | None = None, temperature: float = 0.5, seed: int = SEED, copy: str = "copy", shuffle_key: str = "shuffle_key") -> DataFrame:
+    """docs, each row as often as drawn, with its copy (from 1) and shuffle key (order of the global shuffle); columns of these names are replaced."""
+    docs = docs.drop(copy, shuffle_key)
+    by, steps, n = (free_name(docs, x) for x in ("source__", "steps__", "copies__"))
     rates = source_rates(docs, source, weights, total, temperature)
-    rates = rates.select(F.col("source").alias("source__"), poisson_steps(F.col("rate")).alias("steps__"))
+    rates = rates.select(F.col("source").alias(by), poisson_steps(F.col("rate")).alias(steps))
     if rates.limit(MAX_BROADCAST + 1).count() <= MAX_BROADCAST:
         rates = F.broadcast(rates)
     ident = F.coalesce(F.col(key).cast("string"), F.lit(""))
-    drawn = docs.join(rates, F.col(source).eqNullSafe(F.col("source__")))
+    drawn = docs.join(rates, F.col(source).eqNullSafe(F.col(by)))
     point = unit_hash(F.lit(str(seed)), ident)
-    copies = F.size(F.filter("steps__", lambda c: c <= point))
-    out = drawn.withColumn("copies__", copies).where("copies__ > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies__"))))
-    out = out.withColumn("shuffle_key", F.md5(F.concat_ws("|", F.lit(str(seed)), ident, F.col("copy").cast("string"))))
-    return out.drop("source__", "steps__", "copies__").repartition("shuffle_key").sortWithinPartitions("shuffle_key")
+    counted = drawn.withColumn(n, F.size(F.filter(steps, lambda c: c <= point))).where(F.col(n) > 0)
+    out = counted.withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(n))))
+    out = out.withColumn(shuffle_key, F.md5(F.concat_ws("|", F.lit(str(seed)), ident, F.col(copy).cast("string"))))
+    return out.drop(by, steps, n).repartition(shuffle_key).sortWithinPartitions(shuffle_key)
 
 
 ORACLE = f"""

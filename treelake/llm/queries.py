@@ -73,6 +73,7 @@ QUERIES = {
     "op10_mixing": op10_mixing,
 }
 ORACLE = {
+    "op2_secret_scan": secrets.ORACLE,
     "op3_chat_format": chat.ORACLE,
     "op8_cover_tree": cover_tree.ORACLE,
     "op9_minhash": minhash.ORACLE,

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import utf8_buffers
+from .common import free_name, utf8_buffers
 
 #: Most literal strings that a query may fan out to before they become trigrams.
 FAN_OUT = 64
@@ -215,14 +215,13 @@ _SPAN = "array<struct<kind:string,start:int,end:int>>"
 
 
 def scan_documents(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES, text: str = "text", name: str = "spans") -> DataFrame:
-    """docs with a further column of spans (kind, start, end), by start, then rule order.
+    """docs with a further column of spans (kind, start, end), by start, then rule order; it replaces one of its name.
 
     Matches are leftmost and non-overlapping per kind; those shorter than the rule's
     least length are dropped afterwards. An empty table gives an empty result.
     """
+    docs = docs.drop(name)
     fields = docs.schema.fields
-    if name in docs.columns:
-        raise ValueError(f"docs has a column {name} already")
     place = docs.columns.index(text)
     kinds = [r.kind for r in rules]
     arrow_span = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int32()), ("end", pa.int32())]))
@@ -239,7 +238,7 @@ def scan_documents(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_
             spans = pa.ListArray.from_arrays(pa.array(ends), items).cast(arrow_span)
             yield pa.RecordBatch.from_arrays([*batch.columns, spans], names=[*batch.schema.names, name])
 
-    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + [f"{name} {_SPAN}"])
+    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + [f"`{name}` {_SPAN}"])
     return docs.mapInArrow(run, schema)
 
 
@@ -263,7 +262,7 @@ def digests(scanned: DataFrame) -> DataFrame:
 
 def redact(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES, text: str = "text") -> DataFrame:
     """docs with every span's text replaced by its kind in brackets; overlapping spans become one mark."""
-    spans = "spans__"
+    spans = free_name(docs, "spans__")
     scanned = scan_documents(docs, rules, text, spans)
     merged = F.aggregate(
         spans,
@@ -280,3 +279,30 @@ def redact(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES, t
     )
     clean = F.when(F.size(spans) > 0, merged).otherwise(F.col(text))
     return scanned.withColumn(text, clean).select(*docs.columns)
+
+
+def _oracle() -> str:
+    """SQL for digests(): per rule, matches and the gaps between them give the places."""
+    parts = []
+    for k, r in enumerate(BASE_RULES + MORE_RULES):
+        # a run of hex digits is maximal, so its least length may stand in the regex
+        regex = "[0-9a-f]{32,}" if r.kind == "hex" else r.pattern
+        regex = regex.replace("'", "''")
+        parts.append(
+            f"""select doc_id, {k} as ord, '{r.kind}' as kind, {r.least} as least, regexp_extract_all(t, '{regex}') as m, regexp_extract_all(t, '{regex}', {r.group}) as g, string_split_regex(t, '{regex}') as gaps
+            from texts where regexp_matches(t, '{regex}')"""
+        )
+    base = ", ".join(f"'{r.kind}'" for r in BASE_RULES)
+    counts = ", ".join(f"count(s.doc_id) filter (kind = '{r.kind}') as n_{r.kind}" for r in BASE_RULES)
+    return f"""
+with texts as (select doc_id, coalesce(text, '') as t from documents),
+found as ({' union all '.join(parts)}),
+placed as (select doc_id, ord, kind, least, g[i] as part, m[i] as whole,
+    (list_sum(list_transform(gaps[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(m[1:i - 1], lambda x: length(x))), 0))::bigint as start
+  from (select *, unnest(generate_series(1, len(m))) as i from found)),
+s as (select doc_id, ord, kind, start, kind || ':' || start || ':' || (start + length(whole)) as span from placed where length(part) >= least)
+select d.doc_id, {counts}, sha256(coalesce(string_agg(span, ',' order by start, ord) filter (kind in ({base})), '')) as base_sha256, coalesce(string_agg(span, ',' order by start, ord), '') as spans
+from documents d left join s on s.doc_id = d.doc_id group by d.doc_id"""
+
+
+ORACLE = _oracle()

@@ -143,15 +143,13 @@ def word_counts(urls: DataFrame, url: str = "url", vocabulary: list[str] = VOCAB
 
 
 def judge(urls: DataFrame, url: str = "url", rules=RULES, block=BLOCK_NAMES, allow=ALLOW_NAMES) -> DataFrame:
-    """urls with host, path, rule, verdict, words (array) and block_odds (log odds of the method)."""
+    """urls with host, path, rule, verdict, words (array) and block_odds (log odds of the method); columns of these names are replaced."""
     block, allow = seed_names(block), seed_names(allow)
     vocabulary = sorted({w for n in block + allow for w in n})
     segmenter = Segmenter.fit(word_counts(urls, url, vocabulary), vocabulary)
     model = NaiveBayes.fit(block, allow)
     host, path = split_url(F.col(url))
-    for name in ("host", "path", "rule", "verdict", "words", "block_odds"):
-        if name in urls.columns:
-            raise ValueError(f"urls has a column {name} already")
+    urls = urls.drop("host", "path", "rule", "verdict", "words", "block_odds")
     parsed = urls.select("*", host.alias("host"), path.alias("path"))
     rule, verdict = match_rule(F.col("host"), F.col("path"), rules)
     n = len(parsed.columns)
