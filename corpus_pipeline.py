@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treelake.llm import byte_bpe, language_id, minhash, mixing, secrets
+from treelake.llm.common import free_name
 
 #: Least mean probability of a kept document's language; lower ones, and texts without a letter, go.
 MIN_SCORE = 0.3
@@ -20,8 +21,9 @@ MIN_SCORE = 0.3
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop texts without a letter or without a clear language; learn from all labelled rows."""
     net = language_id.train(docs)
-    found = language_id.predict(docs, net)
-    return found.where((F.col("lang_pred") != language_id.UNKNOWN) & (F.col("score") >= MIN_SCORE)).select(*docs.columns)
+    label, score = free_name(docs, "lang_pred"), free_name(docs, "score")
+    found = language_id.predict(docs, net, label=label, score=score)
+    return found.where((F.col(label) != language_id.UNKNOWN) & (F.col(score) >= MIN_SCORE)).select(*docs.columns)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -37,7 +39,8 @@ def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeat documents towards the target weights of their sources and shuffle them."""
-    return mixing.poisson_mix(docs).select(*docs.columns)
+    mixed = mixing.poisson_mix(docs, copy=free_name(docs, "copy"), shuffle_key=free_name(docs, "shuffle_key"))
+    return mixed.select(*docs.columns)
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
