@@ -44,7 +44,9 @@ SHARD_PAGES = 256
 MAX_BROADCAST = 100_000
 
 RAW = {"script", "style", "template", "noscript", "iframe", "object", "svg", "canvas", "math", "audio", "video"}
-DROP = {"nav", "header", "footer", "aside", "form", "head", "title", "button", "select", "textarea", "dialog", "menu", "datalist", "label", "input", "option"} | RAW
+#: Parts within a line that are left out up to their end tag, without ending the block.
+CONTROL = {"button", "select", "textarea", "datalist", "label", "title"}
+DROP = {"nav", "header", "footer", "aside", "form", "head", "dialog", "menu"}
 MAIN = {"article", "main"}
 VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "source", "track", "wbr", "param"}
 BLOCK = {
@@ -99,7 +101,11 @@ def blocks_of(page: str) -> list[tuple[str, str]]:
         if tag == "br":
             piece.append(" ")
             continue
-        if tag in BLOCK or tag in DROP:
+        if (tag in RAW or tag in CONTROL) and not m[1]:
+            close = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
+            at = close.end() if close else end if tag in RAW else at
+            continue
+        if not m[1] and (tag in BLOCK or tag in DROP) or tag == "p":
             flush()
         if m[1]:
             for i in range(len(stack) - 1, -1, -1):
@@ -111,10 +117,6 @@ def blocks_of(page: str) -> list[tuple[str, str]]:
                 if stack[i][0] in MAIN | {"body"} and tag not in MAIN | {"body", "html"}:
                     break  # a stray close does not leave the article
             continue
-        if tag in RAW:
-            close = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
-            at = close.end() if close else end
-            continue
         if tag in VOID or m[3].endswith("/") and tag not in BLOCK:
             continue
         if tag in BLOCK and stack and stack[-1][0] in ("p", "li") and (tag == "p" or stack[-1][0] == tag):
