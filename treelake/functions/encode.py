@@ -45,19 +45,20 @@ def enc_bool(c: Column) -> Column:
     return enc_int(c.cast("int"))
 
 
-def enc_double(c: Column) -> Column:
-    """IEEE bits in order; no SQL function reads them, so one Arrow scalar function does."""
+def _double_bits(x):
+    import numpy as np
     import pandas as pd
 
-    @F.pandas_udf("long")
-    def bits(x: pd.Series) -> pd.Series:
-        import numpy as np
+    raw = (x.to_numpy("float64") + 0.0).view("int64")
+    return pd.Series(np.where(raw < 0, ~raw ^ np.int64(-(1 << 63)), raw))
+
 
-        raw = (x.to_numpy("float64") + 0.0).view("int64")
-        out = np.where(raw < 0, ~raw ^ np.int64(-(1 << 63)), raw)
-        return pd.Series(out).where(x.notna(), None)
+def enc_double(c: Column) -> Column:
+    """IEEE bits in order; no SQL function reads them, so one Arrow scalar function does."""
+    import pandas as pd
 
-    return enc_int(bits(c))
+    _double_bits.__annotations__ = {"x": pd.Series, "return": pd.Series}
+    return enc_int(F.pandas_udf(_double_bits, "long")(c))
 
 
 ENCODERS = {"int": enc_int, "long": enc_int, "string": enc_str, "timestamp": enc_time, "date": enc_date, "boolean": enc_bool, "double": enc_double}
