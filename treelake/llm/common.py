@@ -134,16 +134,23 @@ def _forest(frames):
         yield pd.DataFrame({"a": nodes, "b": [find(x) for x in nodes]}, columns=["a", "b"]).astype("int64")
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+#: Edges that one task may unite by itself (a few MB).
+ONE_TASK_EDGES = 100_000
+
+
+def components(edges: DataFrame, max_rounds: int = 60, one_task_edges: int = ONE_TASK_EDGES) -> DataFrame:
     """Least node reachable from each node of an edge table (a, b long): columns node, component.
 
-    Each round thins the edges by union-find inside partitions, hooks every component
-    to its least neighbour, shortens the pointers by joining them with themselves, and
+    Union-find inside partitions first thins the edges to forests. Up to one_task_edges
+    of them are united by one task, a bound that does not grow with the data; beyond it,
+    each round hooks every component to its least neighbour, shortens the pointers by joining them with themselves, and
     contracts the edges. Rows: nodes that have an edge to another node. Loops and
     repeated edges are harmless; an empty edge table gives an empty result.
     """
     thin = edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
     live = stage(thin.mapInPandas(_forest, "a long, b long"), "cc-edges")
+    if live.count() <= one_task_edges:
+        return stage(live.coalesce(1).mapInPandas(_forest, "a long, b long").toDF("node", "component"), "cc-labels")
     labels = None
     for _ in range(max_rounds):
         if live.isEmpty():

@@ -7,11 +7,12 @@ random permutation of the slots per element and stops a document once no later s
 can lower a slot.
 
 Equal sets are one class, whose least id stands for it. Classes that share a band fall
-in a bucket. In each bucket a pivot is compared with the other members on full sets;
-linked classes are united; buckets whose open members still lie in different
-components are taken up again with twice as many pivots, until every pair of members
-has been compared or lies in one component. So no pair of a bucket is lost and a
-large group of copies needs about one comparison a member. At similarity 0.85 a pair
+in a bucket. In each bucket the least class is compared with the others on full sets and
+linked classes are united. Buckets whose other members then lie in different components
+are gathered into families by their least class and cut into blocks; a task compares two
+blocks on full sets by counting shared shingles, and gives a spanning forest of the links
+it finds. So no pair of a bucket is lost, pairs are never written out, and a group that
+one document holds together costs one comparison a member. At similarity 0.85 a pair
 shares no band with probability under 1e-6.
 
 Results: one row for each input row. A row without an id has no component and links with
@@ -27,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, drop_staged, mix64, stage, utf8_buffers, worker_cache
+from .common import components, mix64, stage, utf8_buffers, worker_cache
 
 GOLD = np.uint64(0x9E3779B97F4A7C15)
 K1, K2, K3 = np.uint64(0xD6E8FEB86659FD93), np.uint64(0xA0761D6478BD642F), np.uint64(0xE7037ED1A0B428DB)
@@ -235,9 +236,84 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", (100 * shared >= percent * (F.col("na") + F.col("nb") - shared)).alias("linked"))
 
 
-def _unit(*cols) -> F.Column:
-    """A number from 0 to 1 set by the columns."""
-    return F.pmod(F.xxhash64(*cols), F.lit(1 << 30)) / float(1 << 30)
+#: Classes in a block of a family, and shingles counted at once.
+BLOCK_CLASSES = 512
+COLUMNS = 4096
+
+
+def shared_counts(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
+    """Sizes of the intersections of each set of a with each of b, a few thousand shingles at a time."""
+    fa, fb = np.concatenate(a), np.concatenate(b)
+    both = np.intersect1d(np.unique(fa), np.unique(fb), assume_unique=True)
+    out = np.zeros((len(a), len(b)), np.float32)
+    if not len(both):
+        return out
+    sides = []
+    for flat, sets in ((fa, a), (fb, b)):
+        owner = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+        place = np.minimum(np.searchsorted(both, flat), len(both) - 1)
+        hit = both[place] == flat
+        order = np.argsort(place[hit], kind="stable")
+        sides.append((owner[hit][order], place[hit][order]))
+    for lo in range(0, len(both), COLUMNS):
+        parts = []
+        for (owner, place), sets in zip(sides, (a, b), strict=True):
+            x, y = np.searchsorted(place, [lo, lo + COLUMNS])
+            m = np.zeros((len(sets), COLUMNS), np.float32)
+            m[owner[x:y], place[x:y] - lo] = 1
+            parts.append(m)
+        out += parts[0] @ parts[1].T
+    return out
+
+
+def link_blocks(ids: np.ndarray, component: np.ndarray, sets: list[np.ndarray], side: np.ndarray, percent: int) -> list[tuple[int, int]]:
+    """A spanning forest of the links between the two sides (or within one) that join different components."""
+    where = [np.flatnonzero(side == x) for x in (0, 1)]
+    left, right = where[0], where[1] if len(where[1]) else where[0]
+    if not len(left):
+        return []
+    size = np.array([len(x) for x in sets], np.int64)
+    shared = shared_counts([sets[i] for i in left], [sets[i] for i in right]).astype(np.int64)
+    total = size[left][:, None] + size[right][None, :]
+    i, j = np.nonzero((100 * shared >= percent * (total - shared)) & (component[left][:, None] != component[right][None, :]))
+    parent: dict[int, int] = {}
+
+    def find(k: int) -> int:
+        while parent.setdefault(k, k) != k:
+            parent[k] = parent[parent[k]]
+            k = parent[k]
+        return k
+
+    forest = []
+    for u, v in zip(left[i].tolist(), right[j].tolist(), strict=True):
+        ru, rv = find(int(component[u])), find(int(component[v]))
+        if ru != rv:
+            parent[max(ru, rv)] = min(ru, rv)
+            forest.append((int(ids[u]), int(ids[v])))
+    return forest
+
+
+def _family_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Edges (a, b) within families (family, rep, component), block by block."""
+    import pandas as pd
+
+    sizes = members.groupBy("family").agg(F.ceil(F.count("*") / BLOCK_CLASSES).cast("int").alias("blocks"))
+    placed = members.join(sizes, "family").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    full = placed.join(sets.withColumnRenamed("id", "rep"), "rep")
+    meets = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(F.least("own", o).alias("a"), F.greatest("own", o).alias("b")))
+    tasks = full.select("family", "rep", "component", "items", "own", F.explode(meets).alias("pair")).select(
+        "family", F.col("pair.a").alias("x"), F.col("pair.b").alias("y"), "rep", "component", "items", (F.col("own") != F.col("pair.a")).cast("int").alias("side")
+    )
+
+    def run(pdf):
+        none = pd.DataFrame({"a": [], "b": []}).astype("int64")
+        if pdf["x"].iloc[0] != pdf["y"].iloc[0] and pdf["side"].nunique() < 2:
+            return none
+        sets = [np.asarray(v, np.int64) for v in pdf["items"]]
+        forest = link_blocks(pdf["rep"].to_numpy(np.int64), pdf["component"].to_numpy(np.int64), sets, pdf["side"].to_numpy(), percent)
+        return pd.DataFrame(forest, columns=["a", "b"]).astype("int64") if forest else none
+
+    return tasks.groupBy("family", "x", "y").applyInPandas(run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", settings: Settings = Settings()) -> DataFrame:
@@ -253,47 +329,23 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", se
     wanted = open_rows.select(F.col("rep").alias("id")).distinct()
     texts = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text")).join(wanted, "id", "left_semi")
     sets = stage(full_sets(texts, s), "mh-sets")
-    edges, failed, labels = None, None, None
-    members, power = open_rows.withColumn("component", F.col("rep")), 0
-    while True:
-        per_bucket = members.groupBy("bucket").agg(
-            F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size"), F.min("rep").alias("least"), F.min_by("rep", F.xxhash64("rep", "bucket", F.lit(power))).alias("lot")
-        )
-        per_bucket = per_bucket.where("lo <> hi").drop("lo", "hi")
-        live = stage(members.join(per_bucket, "bucket"), "mh-live")
-        if live.isEmpty():
-            drop_staged(live)
-            break
-        # the first pivot is the least id, so that buckets of one group ask for the same pairs
-        chosen = F.col("rep") == F.col("least")
-        if power:
-            chosen = (F.col("rep") == F.col("lot")) | (_unit("rep", "bucket", F.lit(power)) * F.col("size") < float(2**power))
-        live = live.withColumn("pivot", chosen)
-        pivots = live.where("pivot").select("bucket", F.col("rep").alias("p"), F.col("n").alias("pn"), F.col("component").alias("pc"))
-        fits = f"component <> pc and 100 * least(n, pn) >= {s.percent} * greatest(n, pn)"
-        pairs = live.join(pivots, "bucket").where(fits)
-        least_first = F.col("rep") < F.col("p")
-        pairs = pairs.select(
-            F.least("rep", "p").alias("a"), F.greatest("rep", "p").alias("b"), F.when(least_first, F.col("n")).otherwise(F.col("pn")).alias("na"), F.when(least_first, F.col("pn")).otherwise(F.col("n")).alias("nb")
-        ).distinct()
-        if failed is not None:
-            pairs = pairs.join(failed, ["a", "b"], "left_anti")
-        found = stage(_verified(pairs, sets, s.percent), "mh-pairs")
-        good, poor = found.where("linked").select("a", "b"), found.where("not linked").select("a", "b")
-        edges = good if edges is None else edges.unionByName(good)
-        failed = poor if failed is None else failed.unionByName(poor)
-        drop_staged(labels)
-        labels = components(edges)
-        rest = live.where("not pivot").select("bucket", "rep", "n")
-        rest = rest.join(labels.select(F.col("node").alias("rep"), "component"), "rep", "left")
-        members = rest.select("bucket", "rep", "n", F.coalesce("component", "rep").alias("component"))
-        power += 1
-    placed = classes
-    if labels is not None:
-        placed = classes.join(labels.select(F.col("node").alias("rep"), "component"), "rep", "left")
-        placed = placed.select("n", "f1", "f2", F.coalesce("component", "rep").alias("component"))
-    else:
-        placed = classes.withColumnRenamed("rep", "component")
+    # every bucket's least class against the others
+    least = open_rows.groupBy("bucket").agg(F.min_by(F.struct("rep", "n"), "rep").alias("p")).select("bucket", F.col("p.rep").alias("p"), F.col("p.n").alias("pn"))
+    starred = stage(open_rows.join(least, "bucket").where("rep <> p"), "mh-star")
+    fits = f"100 * least(n, pn) >= {s.percent} * greatest(n, pn)"
+    pairs = starred.where(fits).select(F.col("p").alias("a"), F.col("rep").alias("b"), F.col("pn").alias("na"), F.col("n").alias("nb")).distinct()
+    found = stage(_verified(pairs, sets, s.percent).where("linked").select("a", "b"), "mh-links")
+    labels = components(found)
+    # the other members of a bucket that still lie apart
+    component = F.coalesce("component", "rep").alias("component")
+    rest = starred.select("bucket", F.col("p").alias("family"), "rep").join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "family", "rep", component)
+    apart = rest.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("bucket")
+    families = stage(rest.join(apart, "bucket", "left_semi").select("family", "rep", "component").distinct(), "mh-family")
+    if not families.isEmpty():
+        more = stage(_family_links(families, sets, s.percent), "mh-more")
+        labels = components(found.unionByName(more))
+    placed = classes.join(labels.select(F.col("node").alias("rep"), "component"), "rep", "left")
+    placed = placed.select("n", "f1", "f2", F.coalesce("component", "rep").alias("component"))
     own = F.coalesce("component", "id")
     return sketches.join(placed, ["n", "f1", "f2"], "left").select(F.col("id").alias(key), F.col("n").alias("n_shingles"), own.alias("component_id"), (F.col("id") == own).alias("kept"))
 
