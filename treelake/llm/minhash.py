@@ -346,7 +346,7 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", se
         labels = components(found.unionByName(more))
     placed = classes.join(labels.select(F.col("node").alias("rep"), "component"), "rep", "left")
     placed = placed.select("n", "f1", "f2", F.coalesce("component", "rep").alias("component"))
-    own = F.coalesce("component", "id")
+    own = F.when(F.col("id").isNotNull(), F.coalesce("component", "id"))
     return sketches.join(placed, ["n", "f1", "f2"], "left").select(F.col("id").alias(key), F.col("n").alias("n_shingles"), own.alias("component_id"), (F.col("id") == own).alias("kept"))
 
 
