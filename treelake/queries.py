@@ -412,3 +412,34 @@ query(
     "key_subtree_saving",
     f"with {TIED}, {SALES_ROWS} select count(*) as nodes, count(*) + count(*) filter (depth > 0) as with_key_nodes from n",
 )(lambda spark, d: W.sales(spark, d).agg(F.count("*").alias("nodes"), (F.count("*") + F.count(F.when(F.col("depth") > 0, 1))).alias("with_key_nodes")))
+
+
+# --- markup ------------------------------------------------------------------
+
+
+@query("pages_dom_nodes")
+def pages_dom_nodes(spark: SparkSession, d: str) -> DataFrame:
+    """Nodes of every page, by type."""
+    from .sources.markup import from_markup
+
+    return from_markup(load(spark, d, "pages"), "page_id", "html").groupBy("type").agg(F.count("*").alias("nodes"), F.max("depth").alias("deepest"))
+
+
+@query("pages_dom_round_trip", "select count(*) as pages, 0::bigint as changed from pages")
+def pages_dom_round_trip(spark: SparkSession, d: str) -> DataFrame:
+    """Repaired pages written out and parsed again: how many differ in any node."""
+    from .sources.markup import from_markup, to_markup
+
+    once = from_markup(load(spark, d, "pages"), "page_id", "html")
+    again = from_markup(to_markup(once), "tree_id", "text")
+    cols = ["tree_id", "path", "depth", "type", "value"]
+    changed = once.select(*cols).exceptAll(again.select(*cols)).unionByName(again.select(*cols).exceptAll(once.select(*cols))).select("tree_id").distinct()
+    return load(spark, d, "pages").agg(F.count("*").alias("pages")).join(F.broadcast(changed.agg(F.count("*").alias("changed"))))
+
+
+@query("events_json_tree", "select '$/k' as path, count(*) as nodes from events")
+def events_json_tree(spark: SparkSession, d: str) -> DataFrame:
+    """Members of the events' JSON by path."""
+    from .sources.markup import from_json_tree
+
+    return from_json_tree(load(spark, d, "events"), "event_id", "props").where("depth = 1").groupBy("path").agg(F.count("*").alias("nodes"))

@@ -2,7 +2,7 @@
 
 A node row has node_id, parent_id, depth, type, label, value, pos (place among siblings in
 input order), keys (local keys from the root on), abs_key (the same end to end) and
-doc_key (positions from the root on, so that its order is document order).
+doc_key (positions and keys from the root on, so that its order is document order).
 """
 
 from __future__ import annotations
@@ -64,7 +64,7 @@ def from_tables(levels: list[Level], root: str = "root") -> DataFrame:
         above = chain if level.beside is None else level.beside
         path = [*above, level]
         keys = [root_key] + [x.key() for x in path]
-        places = [enc_int(F.lit(0))] + [enc_int(x.pos) for x in path]
+        places = [enc_int(F.lit(0))] + [part for x in path for part in (enc_int(x.pos), x.key())]  # equal positions: by key
         depth = len(path)
         label = level.label if level.label is not None else F.concat_ws(":", *[F.col(c).cast("string") for c, _ in level.parts])
         rows = level.df.select(
@@ -87,8 +87,8 @@ def from_paths(paths: DataFrame, column: str, root: str = "root") -> DataFrame:
     return prefixes.select(
         F.when(depth == 0, F.lit("root")).otherwise(F.array_join("path", "\x00")).alias("node_id"), parent.alias("parent_id"), depth.alias("depth"), F.when(depth == 0, root).otherwise("step").alias("type"),
         F.when(depth == 0, F.lit("root")).otherwise(F.try_element_at("path", F.lit(-1))).alias("label"), F.lit(None).cast("string").alias("value"), F.lit(0).cast("long").alias("pos"),
-        keys.alias("keys"), F.aggregate(keys, F.unhex(F.lit("")), lambda a, k: F.concat(a, k)).alias("abs_key"), F.unhex(F.lit("")).alias("doc_key"),
-    )
+        keys.alias("keys"), F.aggregate(keys, F.unhex(F.lit("")), lambda a, k: F.concat(a, k)).alias("abs_key"),
+    ).withColumn("doc_key", F.col("abs_key"))
 
 
 def from_edges(edges: DataFrame, key_column: str, kind: str = "string", method: str = "levels") -> DataFrame:
