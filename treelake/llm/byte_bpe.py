@@ -24,12 +24,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import worker_cache
+from .common import tidy, worker_cache
 
 VOCABULARY = "byte_bpe_50k.tiktoken"
 WORD_BITS = 256
 #: Pre-tokens in each of the two generations that a worker remembers.
-CACHE_SIZE = 400_000
+CACHE_SIZE = 120_000
 #: Pre-tokens that share one queue: few enough that its lists stay in the processor's cache.
 MERGE_PIECES = 4000
 
@@ -290,6 +290,7 @@ def encode_documents(docs: DataFrame, text: str = "text", keep: tuple[str, ...]
                 if decoded:
                     columns.append(codec.decode_column(ids))
                 yield pa.RecordBatch.from_arrays(columns, names=names)
+        tidy()
 
     names = [*keep, "ids", *(["decoded"] if decoded else [])]
     source = docs.select(*[F.col(c) for c in keep], F.col(text).cast("string").alias("text__"))

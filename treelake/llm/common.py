@@ -62,6 +62,17 @@ def worker_cache(name: str, build):
     return getattr(state, name)
 
 
+def tidy() -> None:
+    """Give freed memory back to the machine at the end of a task: a worker may idle beside the JVM for long."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library: nothing to give back by hand
+        pass
+
+
 def utf8_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, offsets) of a string column; a null is an empty text. Copies nothing."""
     if isinstance(column, pa.ChunkedArray):
@@ -110,10 +121,8 @@ def letters(c: Column) -> Column:
 # --- components --------------------------------------------------------------
 
 
-def _forest(frames):
+def _forest(batches):
     """Union-find over the edges of one partition; gives (node, least node of its set)."""
-    import pandas as pd
-
     parent: dict[int, int] = {}
 
     def find(x):
@@ -124,14 +133,13 @@ def _forest(frames):
             parent[x], x = root, parent[x]
         return root
 
-    for pdf in frames:
-        for a, b in zip(pdf["a"].tolist(), pdf["b"].tolist(), strict=True):
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             ra, rb = find(a), find(b)
             if ra != rb:
                 parent[max(ra, rb)] = min(ra, rb)
-    if parent:
-        nodes = [x for x in parent if find(x) != x]
-        yield pd.DataFrame({"a": nodes, "b": [find(x) for x in nodes]}, columns=["a", "b"]).astype("int64")
+    nodes = [x for x in parent if find(x) != x]
+    yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([find(x) for x in nodes], pa.int64())], names=["a", "b"])
 
 
 #: Edges that one task may unite by itself (a few MB).
@@ -148,9 +156,9 @@ def components(edges: DataFrame, max_rounds: int = 60, one_task_edges: int = ONE
     repeated edges are harmless; an empty edge table gives an empty result.
     """
     thin = edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-    live = stage(thin.mapInPandas(_forest, "a long, b long"), "cc-edges")
+    live = stage(thin.mapInArrow(_forest, "a long, b long"), "cc-edges")
     if live.count() <= one_task_edges:
-        return stage(live.coalesce(1).mapInPandas(_forest, "a long, b long").toDF("node", "component"), "cc-labels")
+        return stage(live.coalesce(1).mapInArrow(_forest, "a long, b long").toDF("node", "component"), "cc-labels")
     labels = None
     for _ in range(max_rounds):
         if live.isEmpty():
@@ -183,7 +191,7 @@ def components(edges: DataFrame, max_rounds: int = 60, one_task_edges: int = ONE
             .select(F.greatest("x", "y").alias("a"), F.least("x", "y").alias("b"))
             .distinct()
         )
-        nxt = stage(nxt.mapInPandas(_forest, "a long, b long"), "cc-edges")
+        nxt = stage(nxt.mapInArrow(_forest, "a long, b long"), "cc-edges")
         drop_staged(live, labels, hook)
         live, labels = nxt, merged
     else:

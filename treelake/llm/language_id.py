@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import letters, utf8_buffers
+from .common import letters, tidy, utf8_buffers
 
 WINDOW = 256
 UNKNOWN = "und"
@@ -202,6 +202,7 @@ def predict(docs: DataFrame, net: ByteNet | None, text: str = "text", label: str
                 sure = np.where(mass > 0, total[np.arange(len(pick)), pick] / np.maximum(mass, 1e-30), 0.0)
                 names = pa.array([net.labels[i] for i in pick], pa.string())
                 yield pa.RecordBatch.from_arrays([*part.columns, names, pa.array(np.clip(sure, 0, 1))], names=[*part.schema.names, label, score])
+        tidy()
 
     schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + [f"`{label}` string", f"`{score}` double"])
     out = docs.mapInArrow(run, schema)

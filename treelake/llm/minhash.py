@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, mix64, stage, utf8_buffers, worker_cache
+from .common import components, mix64, stage, tidy, utf8_buffers, worker_cache
 
 GOLD = np.uint64(0x9E3779B97F4A7C15)
 K1, K2, K3 = np.uint64(0xD6E8FEB86659FD93), np.uint64(0xA0761D6478BD642F), np.uint64(0xE7037ED1A0B428DB)
@@ -207,6 +207,7 @@ def sketch(docs: DataFrame, key: str, text: str, s: Settings) -> DataFrame:
                 keys = band_keys(signatures(sets, s.slots), s.bands)
                 bands = pa.ListArray.from_arrays(pa.array(np.arange(len(sets) + 1, dtype=np.int32) * s.bands), pa.array(keys.reshape(-1)))
                 yield pa.RecordBatch.from_arrays([ids.slice(first, len(sets)), pa.array(size), *map(pa.array, prints), bands], names=["id", "n", "f1", "f2", "bands"])
+        tidy()
 
     return docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text")).mapInArrow(run, "id long, n long, f1 long, f2 long, bands array<long>")
 
@@ -221,6 +222,7 @@ def full_sets(docs: DataFrame, s: Settings) -> DataFrame:
                 cuts = np.cumsum([0, *map(len, sets)]).astype(np.int32)
                 flat = np.concatenate(sets).view(np.int64) if sets else np.empty(0, np.int64)
                 yield pa.RecordBatch.from_arrays([ids.slice(first, len(sets)), pa.ListArray.from_arrays(pa.array(cuts), pa.array(flat))], names=["id", "items"])
+        tidy()
 
     return docs.select("id", "text").mapInArrow(run, "id long, items array<long>")
 
@@ -295,8 +297,6 @@ def link_blocks(ids: np.ndarray, component: np.ndarray, sets: list[np.ndarray],
 
 def _family_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Edges (a, b) within families (family, rep, component), block by block."""
-    import pandas as pd
-
     sizes = members.groupBy("family").agg(F.ceil(F.count("*") / BLOCK_CLASSES).cast("int").alias("blocks"))
     placed = members.join(sizes, "family").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
     full = placed.join(sets.withColumnRenamed("id", "rep"), "rep")
@@ -305,15 +305,18 @@ def _family_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFram
         "family", F.col("pair.a").alias("x"), F.col("pair.b").alias("y"), "rep", "component", "items", (F.col("own") != F.col("pair.a")).cast("int").alias("side")
     )
 
-    def run(pdf):
-        none = pd.DataFrame({"a": [], "b": []}).astype("int64")
-        if pdf["x"].iloc[0] != pdf["y"].iloc[0] and pdf["side"].nunique() < 2:
-            return none
-        sets = [np.asarray(v, np.int64) for v in pdf["items"]]
-        forest = link_blocks(pdf["rep"].to_numpy(np.int64), pdf["component"].to_numpy(np.int64), sets, pdf["side"].to_numpy(), percent)
-        return pd.DataFrame(forest, columns=["a", "b"]).astype("int64") if forest else none
-
-    return tasks.groupBy("family", "x", "y").applyInPandas(run, "a long, b long")
+    def run(table):
+        side = table.column("side").to_numpy()
+        forest = []
+        if table.column("x")[0].equals(table.column("y")[0]) or len(np.unique(side)) == 2:
+            items = table.column("items").combine_chunks()
+            flat, at = items.flatten().to_numpy(zero_copy_only=False), items.offsets.to_numpy()
+            at = at - at[0]
+            sets = [flat[a:b] for a, b in zip(at[:-1], at[1:], strict=True)]
+            forest = link_blocks(table.column("rep").to_numpy(), table.column("component").to_numpy(), sets, side, percent)
+        return pa.table({"a": pa.array([u for u, _ in forest], pa.int64()), "b": pa.array([v for _, v in forest], pa.int64())})
+
+    return tasks.groupBy("family", "x", "y").applyInArrow(run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", settings: Settings = Settings()) -> DataFrame:

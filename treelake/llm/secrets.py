@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import free_name, utf8_buffers
+from .common import free_name, tidy, utf8_buffers
 
 #: Most literal strings that a query may fan out to before they become trigrams.
 FAN_OUT = 64
@@ -237,6 +237,8 @@ def scan_documents(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_
             )
             spans = pa.ListArray.from_arrays(pa.array(ends), items).cast(arrow_span)
             yield pa.RecordBatch.from_arrays([*batch.columns, spans], names=[*batch.schema.names, name])
+        del scanner
+        tidy()
 
     schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + [f"`{name}` {_SPAN}"])
     return docs.mapInArrow(run, schema)
