@@ -4,7 +4,7 @@ import random
 
 import pytest
 
-from treelake.operators.runs import form_local
+from treelake.operators.runs import form_local, merge_groups
 from treelake.plans.cost import io_model, log_outcomes, log_outcomes_flat, merge_levels
 
 TRACED = [(0, 0), (1, 8), (2, 12), (3, 23), (3, 17), (2, 9), (2, 3), (2, 1), (1, 5), (2, 20), (2, 11)]
@@ -91,3 +91,9 @@ def test_cost_model():
     assert log_outcomes_flat(13) > log_outcomes(13, 3)
     with pytest.raises(ValueError):
         io_model(10, 2)
+
+
+def test_merge_groups():
+    assert merge_groups(7, [], 3) == [0, 0, 0, 1, 1, 1, 2]
+    assert merge_groups(7, [(1, 3), (2, 4), (5, 6)], 3) == [0, 1, 1, 1, 2, 3, 3]
+    assert merge_groups(4, [(0, 3)], 3) == [0, 0, 0, 1]

@@ -320,8 +320,41 @@ def _collapse(rows: DataFrame, by: list[str]) -> DataFrame:
     return once.unionByName(inner)
 
 
-def merge_runs(runs: DataFrame, mode: str = "exchange", fan_in: int = 16) -> tuple[DataFrame, int]:
-    """Sorted nodes with seq, and the number of merge levels taken."""
+def merge_groups(n_runs: int, spans: list[tuple[int, int]], fan_in: int) -> list[int]:
+    """Group of each run in a first merge level that brings sibling groups together.
+
+    spans are (first, last) run of sibling groups, most important first. A span of at most
+    fan_in free runs is one group; the runs between are grouped in order, fan_in at a time.
+    """
+    owner = [-1] * n_runs
+    groups = 0
+    for first, last in spans:
+        mine = range(first, last + 1)
+        if 1 < len(mine) <= fan_in and last < n_runs and all(owner[r] < 0 for r in mine):
+            for r in mine:
+                owner[r] = groups
+            groups += 1
+    out, shown, room, current = [], {}, 0, -1
+    for r in range(n_runs):
+        if owner[r] >= 0:
+            room = 0
+            if owner[r] not in shown:
+                shown[owner[r]] = len(set(out))
+            out.append(shown[owner[r]])
+        else:
+            if room == 0:
+                current, room = len(set(out)), fan_in
+            room -= 1
+            out.append(current)
+    return out
+
+
+def merge_runs(runs: DataFrame, mode: str = "exchange", fan_in: int = 16, group_merge: bool = False) -> tuple[DataFrame, int]:
+    """Sorted nodes with seq, and the number of merge levels taken.
+
+    group_merge (levelled, more than one level, one segment): the first level's groups
+    follow the runs that the widest sibling groups span, so that these are whole early.
+    """
     if mode == "exchange":
         return number_rows(_collapse(runs, []), [F.col("abs_key")]), 1
     if mode != "levelled" or fan_in < 2:
@@ -332,7 +365,15 @@ def merge_runs(runs: DataFrame, mode: str = "exchange", fan_in: int = 16) -> tup
     left, levels = len(ids), 0
     while left > 1:
         levels += 1
-        grouped = rows.withColumn("run_ord", F.floor(F.col("run_ord") / fan_in).cast("int"))
+        if group_merge and levels == 1 and left > fan_in and len({x[0] for x in ids}) == 1:
+            widest = sibling_run_span(runs).where("last_run > first_run").orderBy(F.desc(F.col("last_run") - F.col("first_run")), "first_run")
+            place = {x[1]: i for i, x in enumerate(ids)}
+            groups = merge_groups(left, [(place[r["first_run"]], place[r["last_run"]]) for r in widest.limit(1000).collect()], fan_in)
+            to = runs.sparkSession.createDataFrame(list(enumerate(groups)), "run_ord int, run_group int")
+            grouped = rows.join(F.broadcast(to), "run_ord").drop("run_ord").withColumnRenamed("run_group", "run_ord")
+            left = len(set(groups)) * fan_in
+        else:
+            grouped = rows.withColumn("run_ord", F.floor(F.col("run_ord") / fan_in).cast("int"))
         merged = _collapse(grouped, ["run_ord"]).withColumns({"whole_subtree": F.lit(False), "seed": F.col("node_id").isNull()})
         rows = stage(merged.repartitionByRange("run_ord", "abs_key").sortWithinPartitions("run_ord", "abs_key"), "merge-level")
         left = -(-left // fan_in)

@@ -63,6 +63,7 @@ for _strategy in ("path", "rank", "pack", "runs", "stack"):
 query("sort_sales_auto", SALES_SORTED)(lambda spark, d: shown(S.sort_tree(W.sales(spark, d), "auto")))
 query("flat_path_sort_sales", SALES_SORTED)(lambda spark, d: shown(B.flat_path_sort(W.sales(spark, d))))
 query("run_sort_levelled", SALES_SORTED)(lambda spark, d: shown(R.run_sort(W.sales(spark, d), mem_nodes=4096, fan_in=4)[0]))
+query("run_sort_grouped", SALES_SORTED)(lambda spark, d: shown(R.merge_runs(stage(R.form_runs(W.sales(spark, d), 512, segments=1), "grouped"), "levelled", 3, group_merge=True)[0]))
 query("run_sort_simple", SALES_SORTED)(lambda spark, d: shown(R.run_sort(W.sales(spark, d), mem_nodes=4096, whole_subtree=False)[0]))
 query("run_sort_filled", SALES_SORTED)(lambda spark, d: shown(R.merge_runs(stage(R.form_runs(W.sales(spark, d), 8192, policy="fill"), "filled"))[0]))
 
