@@ -69,6 +69,8 @@ def sort_tree(nodes: DataFrame, strategy: str = "auto", limit: int | None = None
         return top.withColumn("seq", (F.row_number().over(Window.orderBy("abs_key")) - 1).cast("long"))
     if strategy == "auto":
         strategy = choose_strategy(nodes)
+    if strategy in ("path", "rank", "pack"):
+        nodes = nodes.drop("doc_key")  # input order is of no use behind the sort
     if strategy == "path":
         return number_rows(nodes, [F.col("abs_key")])
     if strategy == "rank":

@@ -63,11 +63,13 @@ def from_tables(levels: list[Level], root: str = "root") -> DataFrame:
     for level in levels:
         above = chain if level.beside is None else level.beside
         path = [*above, level]
-        keys = [root_key] + [x.key() for x in path]
-        places = [enc_int(F.lit(0))] + [part for x in path for part in (enc_int(x.pos), x.key())]  # equal positions: by key
+        # every local key is worked out once, in a projection of its own
+        named = level.df.withColumns({f"k{i}__": x.key() for i, x in enumerate(path)} | {f"p{i}__": enc_int(x.pos) for i, x in enumerate(path)})
+        keys = [root_key] + [F.col(f"k{i}__") for i in range(len(path))]
+        places = [enc_int(F.lit(0))] + [F.col(f"{c}{i}__") for i in range(len(path)) for c in "pk"]  # equal positions: by key
         depth = len(path)
         label = level.label if level.label is not None else F.concat_ws(":", *[F.col(c).cast("string") for c, _ in level.parts])
-        rows = level.df.select(
+        rows = named.select(
             level.id(depth).alias("node_id"), (above[-1].id(depth - 1) if above else F.lit("root")).alias("parent_id"), F.lit(depth).alias("depth"), F.lit(level.type).alias("type"),
             label.alias("label"), (level.value if level.value is not None else F.lit(None)).cast("string").alias("value"), level.pos.cast("long").alias("pos"),
             F.array(*keys).alias("keys"), F.concat(*keys).alias("abs_key"), F.concat(*places).alias("doc_key"),
