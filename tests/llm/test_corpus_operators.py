@@ -144,6 +144,25 @@ def test_cover_tree_dense_group():
     assert (links == 699).all() and len(forest) == 699
 
 
+def test_cover_tree_links_in_any_row_order():
+    rng = np.random.default_rng(2)
+    angles = [np.array([0, 0.25, 0.10])]
+    for n in (40, 80, 120):
+        chain = np.cumsum(rng.uniform(0.1, 0.19, n))
+        rng.shuffle(chain)
+        angles.append(chain)
+    for a in angles:
+        x = np.stack([np.cos(a), np.sin(a)], 1)
+        near = (x @ x.T >= 0.98) & ~np.eye(len(a), dtype=bool)
+        links, forest = cover_tree.link_blocks(np.arange(len(a)), np.ones(len(a), np.int64), x, np.zeros(len(a), int), 0.98)
+        assert links.tolist() == near.sum(1).tolist()
+        least, todo = np.arange(len(a)), True
+        while todo:
+            new = np.where(near, least, len(a)).min(1).clip(max=least)
+            todo, least = (new != least).any(), new
+        assert len(forest) == len(a) - len(set(least.tolist()))
+
+
 def test_graph_search_recall(spark):
     rng = np.random.default_rng(5)
     x = rng.normal(size=(3000, 32))

@@ -103,12 +103,13 @@ def close_pairs(a: CoverTree, b: CoverTree, limit: float):
             s = size[first:last]
             owner = np.repeat(np.arange(first, last), s)
             nth = np.arange(s.sum()) - np.repeat(np.cumsum(s) - s, s)
-            yield ao[ac[i[owner]] + nth // nb[owner]], bo[bc[j[owner]] + nth % nb[owner]]
+            yield ao[ac[i[owner]] + nth // nb[owner]], bo[bc[j[owner]] + nth % nb[owner]], i[owner] == j[owner]
             first = last
 
-    def keep(level: int, i: np.ndarray, j: np.ndarray):
+    def keep(level: int, i: np.ndarray, j: np.ndarray, twin: np.ndarray | bool):
         if same:
-            ok = i <= j
+            # only children of one node come in both orders; (i, j) of two nodes comes once, whichever number is the greater
+            ok = (i <= j) | ~np.asarray(twin)
             i, j = i[ok], j[ok]
         ca, cb = a.centres[level][i], b.centres[level][j]
         na, nb = len(a.centres[level]), len(b.centres[level])
@@ -127,15 +128,15 @@ def close_pairs(a: CoverTree, b: CoverTree, limit: float):
         if level == LEVELS:
             yield i, j
             return
-        for x, y in below(level, i, j):
-            yield from walk(level + 1, *keep(level + 1, x, y))
+        for x, y, twin in below(level, i, j):
+            yield from walk(level + 1, *keep(level + 1, x, y, twin))
 
     tops, others = len(a.centres[0]), len(b.centres[0])
     step = max(1, PAIRS // max(1, others))
     for lo in range(0, tops, step):
         i = np.repeat(np.arange(lo, min(tops, lo + step)), others)
         j = np.tile(np.arange(others), min(tops, lo + step) - lo)
-        yield from walk(0, *keep(0, i, j))
+        yield from walk(0, *keep(0, i, j, True))
 
 
 def link_blocks(ids: np.ndarray, counts: np.ndarray, x: np.ndarray, side: np.ndarray, threshold: float) -> tuple[np.ndarray, list[tuple[int, int]]]:
