@@ -76,6 +76,33 @@ def test_navigation(spark):
     assert len(O.sample_bounds(nodes, 4, 0.5)) == 3
 
 
+def test_walk_of_large_and_deep_tables(spark):
+    star = spark.range(100_051).selectExpr("id as node_id", "if(id = 0, null, 0) as parent_id")
+    chain = spark.range(130).selectExpr("id as node_id", "nullif(id, 0) - 1 as parent_id")
+    assert {(r[0], r[1]) for r in O.walk(spark, star).groupBy("depth").count().collect()} == {(0, 1), (1, 100_050)}
+    for small in (0, 1000):
+        table = chain.where("node_id < 12") if not small else chain
+        assert {r["node_id"]: r["depth"] for r in O.walk(spark, table, small).collect()} == {i: i for i in range(table.count())}
+    ring = spark.createDataFrame([(0, None), (1, 0), (1, 2), (2, 1)], "node_id long, parent_id long")
+    for small in (0, 1000):
+        with pytest.raises(Exception, match="(?i)cycle|recursion"):
+            O.walk(spark, ring, small).collect()
+    assert O.walk(spark, chain.where("false")).count() == 0
+
+
+@pytest.mark.parametrize("name", ["recursive_depths", "recursive_depths_all"])
+def test_recursive_depths_match_sql(spark, duck, name, monkeypatch):
+    from conftest import rows_of
+
+    import treelake.queries_relational  # noqa: F401
+    from treelake.queries import ORACLE, QUERIES
+
+    for small in (O.SMALL_TABLE, 0):
+        monkeypatch.setattr(O, "SMALL_TABLE", small)
+        monkeypatch.setattr(O.walk, "__defaults__", (small,))
+        assert rows_of(QUERIES[name](spark, SMOKE).toPandas()) == rows_of(duck.execute(ORACLE[name]).df())
+
+
 def test_strategy_choice(spark):
     assert S.choose_strategy(W.bench_items(spark, SMOKE).where("depth = 0")) == "path"
     assert S.choose_strategy(W.sales(spark, SMOKE, key_pad=180)) == "rank"

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.timeset import ts_contains
+from ..plans.staging import stage
 from .sort import key_prefix
 
 MAX_BROADCAST = 100_000
@@ -130,15 +131,31 @@ def sample_bounds(nodes: DataFrame, parts: int, fraction: float = 0.1, seed: int
     return [bytes(r[0]) for r in ranked.where("part > 1").groupBy("part").agg(F.min("abs_key")).orderBy("part").select("min(abs_key)").collect()]
 
 
-def walk(spark, edges: DataFrame, limit: int = 100_000) -> DataFrame:
-    """Depth of every node of a small parent/child table, by a recursive query."""
-    edges.select("node_id", "parent_id").createOrReplaceTempView("treelake_edges")
-    return spark.sql(
-        f"""with recursive walk(node_id, depth) as (
-              select node_id, 0 from treelake_edges where parent_id is null
-              union all select e.node_id, w.depth + 1 from walk w join treelake_edges e on e.parent_id = w.node_id)
-            select node_id, depth from walk limit {limit}"""
-    )
+#: Rows of a parent/child table up to which one recursive query walks it.
+SMALL_TABLE = 100_000
+
+
+def walk(spark, edges: DataFrame, small: int = SMALL_TABLE) -> DataFrame:
+    """Depth of every node that a root reaches in a parent/child table: small ones by a recursive query, large ones by staged joins, one a level."""
+    edges = stage(edges.select("node_id", "parent_id"), "walk-edges")
+    rows = edges.count()
+    if rows <= small:
+        # a path longer than the table has a cycle: the query then fails, as the loop below does
+        return spark.sql(
+            f"""with recursive walk(node_id, depth) max recursion level {rows + 1} as (
+                  select node_id, 0 from {{e}} where parent_id is null
+                  union all select e.node_id, w.depth + 1 from walk w join {{e}} e on e.parent_id = w.node_id)
+                select node_id, depth from walk""",
+            e=edges,
+        )
+    out = level = edges.where("parent_id is null").select("node_id", F.lit(0).alias("depth"))
+    for depth in range(1, rows + 1):
+        above = level.select(F.col("node_id").alias("parent_id"))
+        level = stage(edges.join(above, "parent_id").select("node_id", F.lit(depth).alias("depth")), "walk-level")
+        if level.isEmpty():
+            return out
+        out = out.unionByName(level)
+    raise ValueError("the links form a cycle")
 
 
 def top_children(nodes: DataFrame, k: int) -> DataFrame:

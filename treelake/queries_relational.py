@@ -197,7 +197,8 @@ query("unpivot_part_numbers", "select p_partkey, 'p_size' as name, p_size::doubl
 query("texts_posexplode", "select doc_id, (generate_subscripts(string_split(text, chr(10)), 1) - 1)::int as line_no, unnest(string_split(text, chr(10))) as line from documents")(
     lambda spark, d: load(spark, d, "documents").select("doc_id", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
 )
-query("recursive_depths", f"{_N} select depth, count(*) as nodes from n where depth <= 3 group by depth")(lambda spark, d: O.walk(spark, W.sales(spark, d).where("depth <= 3")).groupBy("depth").agg(F.count("*").alias("nodes")))
+query("recursive_depths", f"{_N} select depth, count(*) as nodes from n where depth <= 3 group by depth")(lambda spark, d: O.walk(spark, W.sales(spark, d)).where("depth <= 3").groupBy("depth").agg(F.count("*").alias("nodes")))
+query("recursive_depths_all", f"{_N} select depth, count(*) as nodes from n group by depth")(lambda spark, d: O.walk(spark, W.sales(spark, d)).groupBy("depth").agg(F.count("*").alias("nodes")))
 query("subquery_above_sibling_mean", "select o_orderkey from orders o where o_totalprice::decimal(18,2) > (select avg(o_totalprice::decimal(18,2)::double) from orders i where i.o_custkey = o.o_custkey)")(
     lambda spark, d: spark.sql("select o_orderkey from {o} o where cast(o_totalprice as decimal(18,2)) > (select avg(cast(cast(o_totalprice as decimal(18,2)) as double)) from {o} i where i.o_custkey = o.o_custkey)", o=load(spark, d, "orders"))
 )
