@@ -219,6 +219,20 @@ def test_html_boilerplate_without_articles(spark):
     assert html_extract.extract_pages(pages).count() == 7 and html_extract.extract_pages(pages.where("false")).count() == 0
 
 
+def test_html_shards_change_nothing(spark):
+    rnd = random.Random(5)
+    words = [f"w{i}" for i in range(400)]
+    passages = [" ".join(rnd.choices(words, k=rnd.randint(8, 30))) for _ in range(12)]
+    rows = []
+    for i in range(60):
+        parts = [f"<div>{rnd.choice(passages)}</div>" if rnd.random() < 0.4 else f"<p>{' '.join(rnd.choices(words, k=rnd.randint(1, 20)))}</p>" for _ in range(6)]
+        rows.append((i, f"http://{'a.example' if i % 3 else 'b.example'}/{i}", "".join(parts)))
+    rows += [(90, "http://a.example/c", rows[1][2]), (91, "http://a.example/e", ""), (92, None, None), (92, None, None), (93, "http://a.example/f", None)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    whole, *dealt = [sorted((tuple(r) for r in html_extract.extract_pages(pages, shard_pages=n).collect()), key=str) for n in (256, 2, 7, 1)]
+    assert any(r[5] for r in whole) and all(d == whole for d in dealt)
+
+
 # --- urls --------------------------------------------------------------------
 
 

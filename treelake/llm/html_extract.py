@@ -15,8 +15,11 @@ blocks there too.
 
 Pages are grouped by host; a host of over SHARD_PAGES pages is dealt to several shards by
 a hash of the page, each with a suffix array of its own, so no task grows with a host.
-The table of such hosts is broadcast only up to MAX_BROADCAST rows and joined by a
-shuffle beyond.
+Runs that stand in several shards are found by 64-bit keys of all their runs of RUN
+tokens: the keys are dealt to buckets, each shard gets back those of its own that another
+shard has too, and counts them as repeated with what its array finds. So shards change no
+result. The table of such hosts is broadcast only up to MAX_BROADCAST rows and joined by
+a shuffle beyond.
 
 Results: one row for each row. A null html is empty and gives an empty text; pages with a
 null url, or one without ``://``, share the empty host. An unclosed comment, script or
@@ -33,7 +36,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .minhash import word_hashes
+from .minhash import mix64, word_hashes
 from .url_filter import split_url
 
 #: Tokens of the shortest run that counts as repeated.
@@ -42,6 +45,9 @@ RUN = 8
 COVERED = 0.7
 SHARD_PAGES = 256
 MAX_BROADCAST = 100_000
+#: Run keys that a task holds before it sends them to their buckets, and pages it parses at once.
+KEYS = 1 << 21
+PARSED = 256
 
 RAW = {"script", "style", "template", "noscript", "iframe", "object", "svg", "canvas", "math", "audio", "video"}
 #: Parts within a line that are left out up to their end tag, without ending the block.
@@ -171,22 +177,44 @@ class HostSuffixArray:
         heads = np.flatnonzero(np.diff(self.rank[order], prepend=-1))
         pages = self.page[order]
         shared = np.minimum.reduceat(pages, heads) != np.maximum.reduceat(pages, heads)
-        starts = order[np.repeat(shared, np.diff(np.append(heads, len(order))))]
-        change = np.zeros(n + 1, np.int64)
-        change[starts] += 1
-        np.add.at(change, starts + RUN, -1)
-        return np.cumsum(change[:-1]) > 0
+        return _spread(order[np.repeat(shared, np.diff(np.append(heads, len(order))))], n)
 
 
-def extract(pages: list[str | None], strict: bool = False) -> list[tuple[str, int, int]]:
-    """(text, tokens of the page, repeated tokens) of each of the pages of a host."""
+def _spread(starts: np.ndarray, n: int) -> np.ndarray:
+    """Whether each of n tokens lies in one of the runs of RUN tokens that begin at starts."""
+    change = np.zeros(n + 1, np.int64)
+    np.add.at(change, starts, 1)
+    np.add.at(change, starts + RUN, -1)
+    return np.cumsum(change[:-1]) > 0
+
+
+def run_keys(tokens: np.ndarray, page: np.ndarray, seed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where the runs of RUN tokens within one page begin, and 64-bit keys of them and of the seed of their page."""
+    starts = np.flatnonzero(page[RUN - 1 :] == page[: max(0, len(page) - RUN + 1)])
+    keys = seed[page[starts]]
+    for i in range(RUN):
+        keys = mix64(keys + tokens[starts + i])
+    return starts, keys
+
+
+def _tokenized(pages: list[str | None]):
+    """Blocks of each page, all tokens end to end, the page of each token and where each block's tokens begin."""
     parsed = [blocks_of(p) if p else [] for p in pages]
     texts = [t.encode("utf-8", "replace") for blocks in parsed for _, t in blocks]
     owner = np.repeat(np.arange(len(parsed)), [len(b) for b in parsed])
     raw = np.frombuffer(b"".join(texts), np.uint8)
     at = np.cumsum([0, *map(len, texts)]).astype(np.int64)
     tokens, cut = word_hashes(raw, at)
-    covered = HostSuffixArray(tokens, np.repeat(owner, np.diff(cut))).covered()
+    return parsed, tokens, np.repeat(owner, np.diff(cut)), cut
+
+
+def extract(pages: list[str | None], strict: bool = False, seed: int = 0, known: np.ndarray | None = None) -> list[tuple[str, int, int]]:
+    """(text, tokens of the page, repeated tokens) of each of the pages of a host; known are keys of runs that other shards of it have."""
+    parsed, tokens, page, cut = _tokenized(pages)
+    covered = HostSuffixArray(tokens, page).covered()
+    if known is not None and len(known):
+        starts, keys = run_keys(tokens, page, np.full(len(pages), seed, np.uint64))
+        covered |= _spread(starts[np.isin(keys, known)], len(tokens))
     total = np.concatenate([[0], np.cumsum(covered)])
     out, b = [], 0
     for blocks in parsed:
@@ -203,6 +231,59 @@ def extract(pages: list[str | None], strict: bool = False) -> list[tuple[str, in
     return out
 
 
+def shared_runs(pages: DataFrame, buckets: int) -> DataFrame:
+    """For pages (seed, gid, html), by gid: keys of the runs that another gid has too, as bytes, in one or more rows."""
+    import pandas as pd
+
+    def packed(gid: np.ndarray, keys: np.ndarray):
+        bucket = (keys >> np.uint64(32)).astype(np.int64) % buckets
+        order = np.lexsort((gid, bucket))
+        gid, keys, bucket = gid[order], keys[order], bucket[order]
+        cuts = np.flatnonzero(np.diff(bucket, prepend=-1))
+        ends = np.append(cuts[1:], len(bucket))
+        return pd.DataFrame({"bucket": bucket[cuts], "gids": [gid[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)], "keys": [keys[a:b].tobytes() for a, b in zip(cuts, ends, strict=True)]})
+
+    def emit(batches):
+        held, size = [], 0
+        for pdf in batches:
+            for lo in range(0, len(pdf), PARSED):
+                part = pdf.iloc[lo : lo + PARSED]
+                _, tokens, page, _ = _tokenized([x if isinstance(x, str) else None for x in part["html"]])
+                starts, keys = run_keys(tokens, page, part["seed"].to_numpy(np.int64).view(np.uint64))
+                held.append(_distinct(part["gid"].to_numpy(np.int64)[page[starts]], keys))
+                size += len(held[-1][0])
+                if size >= KEYS:
+                    yield packed(*_distinct(*map(np.concatenate, zip(*held, strict=True))))
+                    held, size = [], 0
+        if size:
+            yield packed(*_distinct(*map(np.concatenate, zip(*held, strict=True))))
+
+    def meet(pdf):
+        gid, keys = _distinct(np.frombuffer(b"".join(pdf["gids"]), np.int64), np.frombuffer(b"".join(pdf["keys"]), np.uint64))
+        same = keys[1:] == keys[:-1]
+        more = np.zeros(len(keys), bool)
+        more[1:] |= same
+        more[:-1] |= same
+        gid, keys = gid[more], keys[more]
+        order = np.argsort(gid, kind="stable")
+        gid, keys = gid[order], keys[order]
+        cuts = np.flatnonzero(np.diff(gid, prepend=gid[:1] - 1)) if len(gid) else np.empty(0, np.int64)
+        ends = np.append(cuts[1:], len(gid))
+        return pd.DataFrame({"gid": gid[cuts].astype(np.int64), "keys": [keys[a:b].tobytes() for a, b in zip(cuts, ends, strict=False)]})
+
+    dealt = pages.select("seed", "gid", "html").mapInPandas(emit, "bucket long, gids binary, keys binary")
+    return dealt.groupBy("bucket").applyInPandas(meet, "gid long, keys binary")
+
+
+def _distinct(gid: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs without repeats, by key and gid."""
+    order = np.lexsort((gid, keys))
+    gid, keys = gid[order], keys[order]
+    fresh = np.ones(len(keys), bool)
+    fresh[1:] = (keys[1:] != keys[:-1]) | (gid[1:] != gid[:-1])
+    return gid[fresh], keys[fresh]
+
+
 def extract_pages(pages: DataFrame, key: str = "page_id", url: str = "url", html: str = "html", strict: bool = False, shard_pages: int = SHARD_PAGES) -> DataFrame:
     """page id, url, text, n_chars (code points), n_tokens and n_repeated of every page."""
     import pandas as pd
@@ -210,15 +291,31 @@ def extract_pages(pages: DataFrame, key: str = "page_id", url: str = "url", html
     rows = pages.select(F.col(key).alias("page_id"), F.col(url).alias("url"), F.col(html).alias("html"), split_url(F.col(url))[0].alias("host"))
     hosts = pages.select(split_url(F.col(url))[0].alias("host")).groupBy("host").agg(F.count("*").alias("size"))
     large = hosts.where(F.col("size") > shard_pages).select("host", F.ceil(F.col("size") / shard_pages).cast("int").alias("parts"))
-    if large.limit(MAX_BROADCAST + 1).count() <= MAX_BROADCAST:
+    count, buckets = large.agg(F.count("*"), F.sum("parts")).first()
+    if count <= MAX_BROADCAST:
         large = F.broadcast(large)
     shard = F.when(F.col("parts").isNotNull(), F.pmod(F.xxhash64("page_id", "url"), F.col("parts"))).otherwise(0)
-    placed = rows.join(large, "host", "left").select("page_id", "url", "html", "host", shard.cast("int").alias("shard"))
+    placed = rows.join(large, "host", "left").select("page_id", "url", "html", "host", "parts", shard.cast("int").alias("shard"))
 
-    def run(pdf):
-        found = extract([x if isinstance(x, str) else None for x in pdf["html"]], strict)
+    def found(pdf, seed, known):
+        found = extract([x if isinstance(x, str) else None for x in pdf["html"]], strict, seed, known)
         return pd.DataFrame({"page_id": pdf["page_id"], "url": pdf["url"], "text": [t for t, _, _ in found], "n_tokens": [n for _, n, _ in found], "n_repeated": [n for _, _, n in found]})
 
+    def run(pdf):
+        return found(pdf, 0, None)
+
+    def run_known(pdf, shared):
+        known = np.unique(np.frombuffer(b"".join(shared["keys"]), np.uint64))
+        # a gid is a hash, which two hosts or shards may have in common
+        parts = [found(part, int(seed) % (1 << 64), known) for (_, _, seed), part in pdf.groupby(["host", "shard", "seed"], sort=False)]
+        return pd.concat(parts) if parts else found(pdf, 0, None)
+
     kind = pages.schema[key].dataType.simpleString()
-    out = placed.groupBy("host", "shard").applyInPandas(run, f"page_id {kind}, url string, text string, n_tokens long, n_repeated long")
+    out = f"page_id {kind}, url string, text string, n_tokens long, n_repeated long"
+    if count:
+        placed = placed.withColumns({"seed": F.xxhash64("host"), "gid": F.xxhash64("host", "shard")})
+        shared = shared_runs(placed.where("parts is not null"), int(buckets))
+        out = placed.drop("parts").groupBy("gid").cogroup(shared.groupBy("gid")).applyInPandas(run_known, out)
+    else:
+        out = placed.drop("parts").groupBy("host", "shard").applyInPandas(run, out)
     return out.select(F.col("page_id").alias(key), F.col("url").alias(url), "text", F.length("text").cast("long").alias("n_chars"), "n_tokens", "n_repeated")
