@@ -103,6 +103,15 @@ def test_recursive_depths_match_sql(spark, duck, name, monkeypatch):
         assert rows_of(QUERIES[name](spark, SMOKE).toPandas()) == rows_of(duck.execute(ORACLE[name]).df())
 
 
+def test_json_nested_deep(spark):
+    deep = 40
+    rows = spark.createDataFrame([(1, '{"k":' * deep + "7" + "}" * deep), (2, "[[]]"), (3, None)], "id long, props string")
+    out = M.from_json_tree(rows, "id", "props")
+    last = out.where("tree_id = '1'").orderBy("depth", ascending=False).first()
+    assert (last["depth"], last["path"], last["value"]) == (deep, "$" + "/k" * deep, "7")
+    assert out.where("tree_id = '1'").count() == deep + 1
+
+
 def test_strategy_choice(spark):
     assert S.choose_strategy(W.bench_items(spark, SMOKE).where("depth = 0")) == "path"
     assert S.choose_strategy(W.sales(spark, SMOKE, key_pad=180)) == "rank"

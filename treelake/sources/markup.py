@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.encode import enc_int, local_key, unkeyed_key
+from ..plans.staging import stage
 
 VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "source", "track", "wbr"}
 RAW = {"script", "style"}
@@ -170,8 +171,8 @@ def _write(series):
 def from_json_tree(rows: DataFrame, id: str, column: str) -> DataFrame:
     """Members of JSON objects and arrays as nodes (tree_id, path, type, value), read as variant, level by level."""
     step = rows.select(F.col(id).cast("string").alias("tree_id"), F.lit("$").alias("path"), F.lit(0).alias("depth"), F.try_parse_json(F.col(column)).alias("v"))
-    out = None
-    for _ in range(32):
+    out, deep = None, 0
+    while True:
         level = step.select("tree_id", "path", "depth", F.schema_of_variant("v").alias("type"), F.when(~F.schema_of_variant("v").rlike("^(OBJECT|ARRAY)"), F.try_variant_get("v", "$", "string")).alias("value"))
         out = level if out is None else out.unionByName(level)
         nested = step.where(F.schema_of_variant("v").rlike("^(OBJECT|ARRAY)"))
@@ -179,7 +180,9 @@ def from_json_tree(rows: DataFrame, id: str, column: str) -> DataFrame:
             return out
         nested.createOrReplaceTempView("treelake_variants")
         step = rows.sparkSession.sql("select tree_id, concat(path, '/', coalesce(key, cast(pos as string))) as path, depth + 1 as depth, value as v from treelake_variants, lateral variant_explode(v)")
-    return out
+        deep += 1
+        if deep % 8 == 0:  # plans of deep values do not grow without end
+            step = stage(step, "json-level")
 
 
 def chunk_summaries(tags: DataFrame) -> DataFrame:
