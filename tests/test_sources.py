@@ -112,6 +112,20 @@ def test_json_nested_deep(spark):
     assert out.where("tree_id = '1'").count() == deep + 1
 
 
+def test_long_paths_keep_their_tail(spark, duck, tmp_path):
+    from conftest import rows_of
+
+    import treelake.queries_relational  # noqa: F401
+    from treelake.queries import ORACLE, QUERIES
+
+    urls = ["http://h.example/" + "/".join(f"s{i}" for i in range(n)) for n in (0, 1, 99, 100, 150)]
+    spark.createDataFrame(list(enumerate(urls)), "page_id long, url string").write.parquet(f"{tmp_path}/pages.parquet")
+    cursor = duck.cursor()
+    cursor.execute("create schema if not exists long_paths; set schema = 'long_paths'")
+    cursor.execute(f"create or replace view long_paths.pages as select * from '{tmp_path}/pages.parquet/*.parquet'")
+    assert rows_of(QUERIES["fn_arrays_paths"](spark, str(tmp_path)).toPandas()) == rows_of(cursor.execute(ORACLE["fn_arrays_paths"]).df())
+
+
 def test_strategy_choice(spark):
     assert S.choose_strategy(W.bench_items(spark, SMOKE).where("depth = 0")) == "path"
     assert S.choose_strategy(W.sales(spark, SMOKE, key_pad=180)) == "rank"

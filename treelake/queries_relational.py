@@ -218,7 +218,7 @@ query("fn_math_logs", "select p_partkey, round(ln(p_retailprice), 6) as ln_price
     lambda spark, d: load(spark, d, "part").select("p_partkey", F.round(F.log("p_retailprice"), 6).alias("ln_price"), F.ceil(F.col("p_retailprice") / 100).cast("long").alias("hundreds"), F.pmod("p_partkey", F.lit(7)).alias("m"), F.expr("shiftleft(1L, p_size % 20)").alias("shifted"))
 )
 query("fn_arrays_paths", "select page_id, string_split(url, '/')[3] as host, array_to_string(string_split(url, '/')[4:], '>') as rest, len(string_split(url, '/'))::int as steps, array_to_string(list_transform(string_split(url, '/'), lambda x: length(x)::varchar), ',') as sizes from pages")(
-    lambda spark, d: load(spark, d, "pages").select("page_id", F.element_at(F.split("url", "/"), 3).alias("host"), F.array_join(F.slice(F.split("url", "/"), 4, 100), ">").alias("rest"), F.size(F.split("url", "/")).alias("steps"), F.array_join(F.transform(F.split("url", "/"), lambda x: F.length(x).cast("string")), ",").alias("sizes"))
+    lambda spark, d: load(spark, d, "pages").select("page_id", F.element_at(F.split("url", "/"), 3).alias("host"), F.array_join(F.slice(F.split("url", "/"), F.lit(4), F.size(F.split("url", "/"))), ">").alias("rest"), F.size(F.split("url", "/")).alias("steps"), F.array_join(F.transform(F.split("url", "/"), lambda x: F.length(x).cast("string")), ",").alias("sizes"))
 )
 query("fn_maps_attrs", "select p_partkey, p_brand as brand, 2::int as n from part")(
     lambda spark, d: load(spark, d, "part").select("p_partkey", F.map_from_entries(F.array(F.struct(F.lit("brand").alias("k"), F.col("p_brand").alias("v")), F.struct(F.lit("type").alias("k"), F.col("p_type").alias("v")))).alias("attrs")).select("p_partkey", F.col("attrs")["brand"].alias("brand"), F.size("attrs").alias("n"))
