@@ -2,12 +2,15 @@
 
 import random
 
+from conftest import SMOKE
 from pyspark.sql import functions as F
 
 from treelake.functions.encode import local_key, unkeyed_key
 from treelake.functions.timeset import ts_text
 from treelake.operators import archive as A
 from treelake.operators.baselines import diff_local
+from treelake.plans import workloads as W
+from treelake.queries import QUERIES
 from treelake.streaming import events as E
 from treelake.streaming.versions import ArchiveStore, stream_versions
 
@@ -113,3 +116,17 @@ def test_event_streams_match_batch(spark, tmp_path):
     q.awaitTermination()
     assert sorted(map(tuple, spark.table("hourly_events").collect())) == sorted(map(tuple, E.hourly(events).collect()))
     assert E.sessions(events).agg(F.sum("events")).first()[0] == 200
+
+
+def test_key_nodes_are_built_and_dropped(spark, monkeypatch):
+    nodes = W.catalog(spark, SMOKE)
+    spread = A.expand_keys(nodes).cache()
+    again = A.compact_keys(spread, ["#key"])
+    cols = ["node_id", "parent_id", "abs_key", "value"]
+    assert spread.count() == 2 * nodes.count() - 1
+    assert again.select(*cols).exceptAll(nodes.select(*cols)).count() == nodes.select(*cols).exceptAll(again.select(*cols)).count() == 0
+    assert spread.groupBy("abs_key").count().where("count > 1").count() == 0
+    compact, seen = A.compact_keys, []
+    monkeypatch.setattr(A, "compact_keys", lambda n, types: seen.append(types) or compact(n, types))
+    row = QUERIES["key_subtree_saving"](spark, SMOKE).first()
+    assert seen and row["with_key_nodes"] == 2 * row["nodes"] - 1

@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.encode import enc_int, upper_bound
+from ..functions.encode import enc_int, local_key, upper_bound
 from ..functions.timeset import TYPE, ts_add, ts_close, ts_contains, ts_one
 from ..plans.staging import stage
 
@@ -158,6 +158,17 @@ def history(archive: DataFrame, prefix: bytes | Column) -> DataFrame:
     return archive.where((F.col("abs_key") >= lo) & (F.col("abs_key") < upper_bound(lo)))
 
 
+def expand_keys(nodes: DataFrame, key_type: str = "#key") -> DataFrame:
+    """The tree with the keys as nodes: each node but the root gets a first child that repeats its local key."""
+    local = F.element_at("keys", -1)
+    mark = local_key([])
+    child = nodes.where("parent_id is not null").withColumns({
+        "parent_id": F.col("node_id"), "node_id": F.concat(F.lit("#"), "node_id"), "depth": F.col("depth") + 1, "type": F.lit(key_type), "label": F.lit("key"), "value": F.hex(local),
+        "pos": F.lit(-1).cast("long"), "keys": F.concat("keys", F.array(mark)), "abs_key": F.concat("abs_key", mark), "doc_key": F.concat("doc_key", mark),
+    })
+    return nodes.unionByName(child)
+
+
 def compact_keys(nodes: DataFrame, key_types: list[str]) -> DataFrame:
     """Drop nodes that only repeat their parent's key; keys hold their values already."""
     return nodes.where(~F.col("type").isin(key_types))

@@ -409,10 +409,17 @@ query("archive_merge_unsorted", f"with {_SETS} select id as node_id, eff from no
     ).select("node_id", ts.ts_text(F.col("eff")).alias("eff"))
 )
 query("archive_topmost_changes")(lambda spark, d: A.topmost(A.diff_versions(W.sales_version(spark, d, 4), W.sales_version(spark, d, 5))).groupBy("op", "type").count())
-query(
+
+
+@query(
     "key_subtree_saving",
     f"with {TIED}, {SALES_ROWS} select count(*) as nodes, count(*) + count(*) filter (depth > 0) as with_key_nodes from n",
-)(lambda spark, d: W.sales(spark, d).agg(F.count("*").alias("nodes"), (F.count("*") + F.count(F.when(F.col("depth") > 0, 1))).alias("with_key_nodes")))
+)
+def key_subtree_saving(spark: SparkSession, d: str) -> DataFrame:
+    """Nodes of the tree with its keys as nodes, and of what is left of it when they are stored once."""
+    spread = A.expand_keys(W.sales(spark, d))
+    kept = A.compact_keys(spread, ["#key"]).agg(F.count("*").alias("nodes"))
+    return kept.join(F.broadcast(spread.agg(F.count("*").alias("with_key_nodes"))))
 
 
 # --- markup ------------------------------------------------------------------
