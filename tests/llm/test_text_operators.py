@@ -219,6 +219,15 @@ def test_html_boilerplate_without_articles(spark):
     assert html_extract.extract_pages(pages).count() == 7 and html_extract.extract_pages(pages.where("false")).count() == 0
 
 
+def test_html_open_blocks_lose_runs_and_keep_the_rest():
+    notice = "this long notice stands on every page of the host and says nothing new at all"
+    pages = [f"<div>{notice} but {i} is new</div><div>{'x%d ' % i * 20}{notice} y{i}</div>" for i in (1, 2)]
+    for i, (text, seen, repeated) in zip((1, 2), html_extract.extract(pages), strict=True):
+        first, second = text.split("\n")
+        assert first.endswith(f"{i} is new") and "notice" not in text
+        assert second == " ".join([f"x{i}"] * 20 + [f"y{i}"]) and seen > repeated
+
+
 def test_html_shards_change_nothing(spark):
     rnd = random.Random(5)
     words = [f"w{i}" for i in range(400)]

@@ -5,11 +5,11 @@ part named as something else (menus, headers, footers, sidebars, notices, advert
 comments; by tag, role, class or id), or in neither. The token streams of a host's pages
 are laid end to end; a suffix array over them, sorted by the first RUN tokens through
 prefix doubling, brings equal runs together, and every run that stands in two or more
-pages is repeated. Blocks outside articles that are mostly covered by repeated runs are
-boilerplate.
+pages is repeated and boilerplate outside articles.
 
 The text of a page is its article's blocks, or, where no article has text, its blocks in
-neither part that keep unique tokens. Blocks within an article stay even where other
+neither part without their repeated runs. Pages of one host that are whole copies and have
+no article come out empty. Blocks within an article stay even where other
 pages repeat them, for two pages may carry one article: ``strict=True`` removes repeated
 blocks there too.
 
@@ -41,7 +41,7 @@ from .url_filter import split_url
 
 #: Tokens of the shortest run that counts as repeated.
 RUN = 8
-#: Share of a block's tokens that makes it boilerplate when repeated.
+#: Share of an article block's tokens that makes it boilerplate when repeated (strict).
 COVERED = 0.7
 SHARD_PAGES = 256
 MAX_BROADCAST = 100_000
@@ -188,6 +188,21 @@ def _spread(starts: np.ndarray, n: int) -> np.ndarray:
     return np.cumsum(change[:-1]) > 0
 
 
+def _unique(text: str, covered: np.ndarray) -> str:
+    """A block's text without its repeated runs: those of RUN tokens or more within it, or all of it.
+
+    Shorter ones at a block's ends belong to a run that began or goes on in another block, and stay.
+    """
+    if covered.all():
+        return "" if len(covered) else text
+    words = text.split(" ")
+    edges = np.flatnonzero(np.diff(np.concatenate([[False], covered, [False]]).astype(np.int8)))
+    for a, b in zip(edges[-2::-2], edges[::-2], strict=True):
+        if b - a >= RUN:
+            del words[a:b]
+    return " ".join(words)
+
+
 def run_keys(tokens: np.ndarray, page: np.ndarray, seed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Where the runs of RUN tokens within one page begin, and 64-bit keys of them and of the seed of their page."""
     starts = np.flatnonzero(page[RUN - 1 :] == page[: max(0, len(page) - RUN + 1)])
@@ -225,8 +240,10 @@ def extract(pages: list[str | None], strict: bool = False, seed: int = 0, known:
             boiler = common >= COVERED * size and common > 0
             if part == "main" and not (strict and boiler):
                 main.append(text)
-            elif part == "open" and not boiler:
-                free.append(text)
+            elif part == "open":
+                left = _unique(text, covered[cut[b - 1] : cut[b]])
+                if left:
+                    free.append(left)
         out.append(("\n".join(main or free), seen, repeated))
     return out
 
