@@ -4,7 +4,7 @@ import random
 
 import pytest
 
-from treelake.operators.runs import form_local, merge_groups
+from treelake.operators.runs import Tally, form_local, merge_groups
 from treelake.plans.cost import io_model, log_outcomes, log_outcomes_flat, merge_levels
 
 TRACED = [(0, 0), (1, 8), (2, 12), (3, 23), (3, 17), (2, 9), (2, 3), (2, 1), (1, 5), (2, 20), (2, 11)]
@@ -78,9 +78,23 @@ def test_run_length_is_twice_the_memory():
 
 
 def test_single_node_and_chain():
-    assert form_local([(0, b"x")], 2) == [(0, 0, True)]
+    assert form_local([(0, b"x")], 2) == [(0, 0, False)]  # open to the end: more may follow in another segment
     chain = [(d, b"k") for d in range(200)]
     assert [i for _, i, _ in form_local(chain, 202)] == list(range(200))
+    deep = [(d, b"k") for d in range(5000)] + [(2000 + d, b"l") for d in range(3000)]
+    for policy in ("replace", "fill"):
+        assert {i for _, i, _ in form_local(deep, 5500, policy=policy)} == set(range(8000))
+
+
+def test_comparisons_stay_among_siblings():
+    rnd = random.Random(8)
+    for _ in range(50):
+        rows, tally = random_tree(rnd, 4), Tally()
+        assert form_local(rows, 8, tally=tally) == form_local(rows, 8)
+        assert tally.cross == 0
+    flat, tally = [(0, b"")] + [(1, rnd.randbytes(4)) for _ in range(4000)], Tally()
+    form_local(flat, 64, tally=tally)
+    assert 4000 < tally.sibling < 4000 * 3 * 7
 
 
 def test_cost_model():

@@ -41,6 +41,19 @@ def test_generated_tree_by_runs(spark):
         assert segments > 1 or gaps.count() == 0
 
 
+@pytest.mark.parametrize("memory", [12, 40, 100_000])
+@pytest.mark.parametrize("segments", [1, 3, 7])
+def test_runs_by_one_exchange(spark, segments, memory):
+    """Segments begin below open ancestors and end within open ones: every node comes out once, with its payload."""
+    nodes = W.generate_tree(spark, depth=5, max_fanout=6, key_len=12, seed=7, min_fanout=1).withColumn("value", F.col("node_id"))
+    want = {(r[0], r[0], r[1]) for r in S.sort_tree(nodes, "path").select("node_id", "seq").collect()}
+    for whole in (True, False):
+        got = [tuple(r) for r in R.run_sort(nodes, mem_nodes=memory, segments=segments, whole_subtree=whole)[0].select("node_id", "value", "seq").collect()]
+        assert len(got) == len(want) and set(got) == want
+    counts = R.run_counters(nodes, memory, segments=segments).agg(F.sum("arrived"), F.sum("cross_cmp"), F.max("most_resident"), F.sum("seeds")).first()
+    assert counts[0] == len(want) and counts[1] == 0 and counts[2] <= memory and (counts[3] > 0) == (segments > 1)
+
+
 def test_no_python_and_no_single_partition_in_production_plans(spark):
     nodes = W.sales(spark, SMOKE)
     plan = nodes.repartitionByRange("abs_key").sortWithinPartitions("abs_key")._jdf.queryExecution().executedPlan().toString()

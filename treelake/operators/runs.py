@@ -26,16 +26,20 @@ from pyspark.sql import functions as F
 from ..plans.staging import number_rows, stage
 
 
-@dataclass
+@dataclass(slots=True)
 class _Node:
     key: bytes
     order: int
-    payload: int | None
+    payload: tuple | int | None
     parent: _Node | None
     depth: int
     heap: list = field(default_factory=list)
     later: list = field(default_factory=list)
+    #: Children in memory that are finished.
+    done: int = 0
     complete: bool = False
+    entered: bool = False
+    #: Not all of the subtree comes in one piece. What lies above a split node is split, too.
     split: bool = False
     written: int = -1
     last: tuple | None = None
@@ -43,23 +47,51 @@ class _Node:
     def sort_key(self) -> tuple:
         return (self.key, self.order)
 
-    def children(self) -> list[_Node]:
-        """All resident children, those for the next run included."""
-        return [c for _, _, c in self.heap] + [c for _, _, c in self.later]
+
+class Tally:
+    """Comparisons within sibling lists, and those between nodes of different parents (none)."""
+
+    def __init__(self) -> None:
+        self.sibling = self.cross = 0
+
+    def item(self, node: _Node) -> tuple:
+        return _Counted((node.key, node.order, node, self))
+
+
+class _Counted(tuple):
+    __slots__ = ()
+
+    def __lt__(self, other) -> bool:
+        tally = self[3]
+        if self[2].parent is other[2].parent:
+            tally.sibling += 1
+        else:
+            tally.cross += 1
+        return self[:2] < other[:2]
+
+
+def _item(node: _Node) -> tuple:
+    return (node.key, node.order, node)
 
 
 class RunFormer:
-    """Forms the runs of one segment. emit(run, node, whole) is called in the order of the run."""
+    """Forms the runs of one segment. emit(run, node, whole) is called in the order of the run.
 
-    def __init__(self, mem_nodes: int, emit, whole_subtree: bool = True, policy: str = "replace") -> None:
+    A node that has no payload is a seed: an ancestor from before the segment. tally
+    counts comparisons. Every open node lies on one path, so only that path is walked
+    to find out whether something below it can be written.
+    """
+
+    def __init__(self, mem_nodes: int, emit, whole_subtree: bool = True, policy: str = "replace", tally: Tally | None = None) -> None:
         self.room, self.emit, self.mark, self.policy = mem_nodes, emit, whole_subtree, policy
-        self.count = self.run = self.arrived = 0
+        self.item = _item if tally is None else tally.item
+        self.count = self.run = self.arrived = self.fresh = 0
         self.root: _Node | None = None
         self.open: list[_Node] = []
+        self.open_keys: list[bytes] = []
         self.path: list[_Node] = []
-        self.comparisons = 0
 
-    def start(self, key: bytes, payload: int | None) -> None:
+    def start(self, key: bytes, payload) -> None:
         """A start tag: the node is a child of the innermost open node."""
         if self.policy == "fill":
             if self.count >= self.room:
@@ -68,49 +100,62 @@ class RunFormer:
             while self.count >= self.room:
                 self._evict()
         parent = self.open[-1] if self.open else None
-        node = _Node(key, self.arrived, payload, parent, len(self.open))
+        node = _Node(key, self.arrived, payload, parent, len(self.open), split=payload is None)
         self.arrived += 1
+        self.fresh += 1
         self.count += 1
         if parent is None:
             self.root = node
         else:
-            self.comparisons += 1
-            late = parent.written == self.run and parent.last is not None and node.sort_key() < parent.last
+            now = parent.written == self.run
+            late = now and parent.last is not None and self._before(node, parent.last)
             # below a node that has been left in this run everything waits
-            left = parent.written == self.run and parent not in self.path
-            if late or left:
-                parent.later.append((key, node.order, node))
+            if late or now and not parent.entered:
+                parent.later.append(self.item(node))
             else:
-                heapq.heappush(parent.heap, (key, node.order, node))
+                heapq.heappush(parent.heap, self.item(node))
         self.open.append(node)
+        self.open_keys.append(key)
+
+    def _before(self, node: _Node, last: tuple) -> bool:
+        return self.item(node) < last
 
     def end(self) -> None:
-        self.open.pop().complete = True
+        node = self.open.pop()
+        self.open_keys.pop()
+        node.complete = True
+        if node.parent is not None and not node.entered:
+            node.parent.done += 1
 
     def _first(self, node: _Node) -> _Node | None:
         """The child to write next: least key of this run that holds something finished."""
         while node.heap:
-            child = heapq.heappop(node.heap)[2]
-            if child.complete or self._has_victim(child):
+            item = heapq.heappop(node.heap)
+            child = item[2]
+            if child.complete:
+                node.done -= 1
                 return child
-            node.later.append((child.key, child.order, child))
+            if self._has_victim(child):
+                return child
+            node.later.append(item)
         return None
 
     def _has_victim(self, node: _Node) -> bool:
-        return any(child.complete or self._has_victim(child) for child in node.children())
+        """Whether an open node holds something finished: some node of the open path from it on has a finished child."""
+        return any(n.done for n in self.open[node.depth :])
 
     def _enter(self, node: _Node) -> None:
         """Write an unfinished node on the way down; what waited below it is of this run now."""
         node.heap = node.heap + node.later
         node.later = []
         heapq.heapify(node.heap)
-        node.written, node.last, node.split = self.run, None, True
+        node.written, node.last, node.split, node.entered = self.run, None, True, True
         self.emit(self.run, node, False)
         self.path.append(node)
 
     def _evict(self) -> None:
         """Write one finished subtree; frees its nodes."""
-        if self.root is None or self.root.complete and not self.root.children() and len(self.path) < 2:
+        if self.root is None or self.root.complete and not (self.root.heap or self.root.later) and len(self.path) < 2:
             return
         fresh = 0
         while True:
@@ -120,6 +165,7 @@ class RunFormer:
             child = self._first(node)
             if child is None:
                 self.path.pop()
+                node.entered = False
                 if node is self.root:
                     fresh += 1
                     if fresh > 1 or not node.later:
@@ -133,63 +179,57 @@ class RunFormer:
                     if self.count < self.room:
                         return
                 else:
-                    node.parent.later.append((node.key, node.order, node))
+                    node.parent.later.append(self.item(node))
+                    node.parent.done += node.complete
                 continue
-            node.last = child.sort_key()
-            self.comparisons += 1
+            node.last = self.item(child)
             if child.complete:
                 self._write(child)
                 return
             self._enter(child)
 
-    def _is_whole(self, node: _Node) -> bool:
-        return not node.split and all(map(self._is_whole, node.children()))
-
     def _write(self, node: _Node) -> None:
         """Write a finished subtree, root first, children by key."""
-        todo = [(node, self.mark and self._is_whole(node))]
+        todo = [node]
         while todo:
-            n, whole = todo.pop()
-            self.emit(self.run, n, whole)
+            n = todo.pop()
+            self.emit(self.run, n, self.mark and not n.split)
             self.count -= 1
-            todo += [(c, whole) for c in sorted(n.children(), key=_Node.sort_key, reverse=True)]
+            todo += [x[2] for x in reversed(sorted(n.heap + n.later))]
 
     def _flush_all(self) -> None:
-        """Instead of replacement selection: write all that is in memory as one run."""
-        live = {id(n) for n in self.open}
-
-        def visit(n: _Node) -> None:
+        """Instead of replacement selection: write all that is in memory as one run; the open path stays."""
+        todo = [self.root]
+        while todo:
+            n = todo.pop()
             self.emit(self.run, n, False)
-            stay = []
-            for c in sorted(n.children(), key=_Node.sort_key):
-                visit(c)
-                if id(c) in live:
-                    stay.append(c)
-                else:
-                    self.count -= 1
-            n.heap = [(c.key, c.order, c) for c in stay]
-
-        visit(self.root)
+            todo += [x[2] for x in reversed(sorted(n.heap + n.later))]
+        for i, n in enumerate(self.open):
+            n.heap = [self.item(below) for below in self.open[i + 1 : i + 2]]
         self.run += 1
+        self.fresh, self.count = 0, len(self.open)
         if self.count >= self.room:
             raise ValueError("memory holds an open path alone: mem_nodes must exceed the depth by two at least")
 
     def drain(self) -> None:
-        """After the last node: finish this run and, for what is marked, one more."""
-        for n in self.open:
-            n.complete = True
-        self.open.clear()
+        """After the last node: finish this run and, for what is marked, one more.
+
+        What is still open may go on in the next segment, so it is no whole subtree.
+        """
+        while self.open:
+            self.open[-1].split = True
+            self.end()
         if self.root is None:
             return
         if self.policy == "fill":
-            if self.root.heap or not self.run:
+            if self.fresh or not self.run:
                 self.room += 1 << 62
                 self._flush_all()
             return
-        if not self.root.children() and self.root.written < 0:
-            self.emit(self.run, self.root, self.mark)
+        if not (self.root.heap or self.root.later) and self.root.written < 0:
+            self.emit(self.run, self.root, False)
             return
-        while self.root.children() or len(self.path) > 1:
+        while self.root.heap or self.root.later or len(self.path) > 1:
             self._evict()
 
 
@@ -206,61 +246,106 @@ def form_local(rows: list[tuple[int, bytes]], mem_nodes: int, **options) -> list
 
 
 RUN_SCHEMA = "segment_id int, run_id int, seq long, depth int, node_id string, parent_id string, type string, label string, value string, keys array<binary>, abs_key binary, whole_subtree boolean, seed boolean"
+COUNTER_SCHEMA = "segment_id int, arrived long, seeds long, written long, runs long, most_resident long, sibling_cmp long, cross_cmp long"
+#: Rows of runs that a task holds before it hands them on.
+HELD = 8192
+
+
+def _feed(former: RunFormer, path: list[bytes], payload: tuple) -> int:
+    """Hand the former a node by the local keys from the root on: closes what does not lie above it; gives the number of seeds started."""
+    last = len(path) - 1
+    while len(former.open) > last or former.open_keys != path[: len(former.open)]:
+        former.end()
+    seeds = 0
+    while len(former.open) < last:
+        former.start(path[len(former.open)], None)
+        seeds += 1
+    former.start(path[last], payload)
+    return seeds
+
+
+def _segments(nodes: DataFrame, segments: int | None, columns: list[str]) -> DataFrame:
+    dealt = nodes.repartitionByRange(segments, "doc_key") if segments else nodes.repartitionByRange("doc_key")
+    return dealt.sortWithinPartitions("doc_key").select(*columns, F.spark_partition_id().alias("segment_id"))
 
 
 def form_runs(nodes: DataFrame, mem_nodes: int, whole_subtree: bool = True, policy: str = "replace", segments: int | None = None) -> DataFrame:
     """Run table of nodes in document order (doc_key): one row for each node and run it stands in.
 
     policy "fill" sorts each memory load whole instead (runs of length m, not about 2m).
+    A task holds mem_nodes nodes with their payload, one batch of input and a few rows of output.
     """
-    columns = ["depth", "node_id", "parent_id", "type", "label", "value", "keys", "abs_key"]
-    n = segments or 0
-    dealt = nodes.repartitionByRange(n, "doc_key") if n else nodes.repartitionByRange("doc_key")
-    ordered = dealt.sortWithinPartitions("doc_key").select(*columns, F.spark_partition_id().alias("segment_id"))
+    payload = ["node_id", "parent_id", "type", "label", "value"]
+    ordered = _segments(nodes, segments, ["keys", *payload])
 
-    def run(frames):
-        import pandas as pd
+    def run(batches):
+        import pyarrow as pa
 
-        rows: list[dict] = []
-        store: list[tuple | None] = []
-        place: dict[tuple[int, int], int] = {}
-        segment = 0
+        fields = [("segment_id", pa.int32()), ("run_id", pa.int32()), ("seq", pa.int64()), ("depth", pa.int32()), *[(c, pa.string()) for c in payload], ("keys", pa.list_(pa.binary())), ("abs_key", pa.binary()), ("whole_subtree", pa.bool_()), ("seed", pa.bool_())]
+        schema = pa.schema(fields)
+        rows: list[tuple] = []
+        nothing = (None,) * len(payload)
+        segment, seq, current = 0, -1, -1
 
         def emit(run_id, node, whole):
-            seq = place[segment, run_id] = place.get((segment, run_id), -1) + 1
+            nonlocal seq, current
+            seq, current = (seq + 1, current) if run_id == current else (0, run_id)
             path, at = [], node
             while at is not None:
                 path.append(at.key)
                 at = at.parent
             path.reverse()
-            known = store[node.payload] if node.payload is not None else (None, None, None, None, None)
-            rows.append((segment, run_id, seq, node.depth, *known, path, b"".join(path), whole, node.payload is None))
-            if node.payload is not None and whole:
-                store[node.payload] = None
+            rows.append((segment, run_id, seq, node.depth, *(node.payload or nothing), path, b"".join(path), whole, node.payload is None))
+
+        def handed_on():
+            columns = list(zip(*rows, strict=True))
+            rows.clear()
+            return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
 
         former = RunFormer(mem_nodes, emit, whole_subtree, policy)
-        names = [c.split()[0] for c in RUN_SCHEMA.split(", ")]
-        for pdf in frames:
-            for r in pdf.itertuples(index=False):
-                segment = int(r.segment_id)
-                keys = [bytes(k) for k in r.keys]
-                if former.root is None:
-                    for k in keys[:-1]:  # the ancestors that were open where this segment starts
-                        former.start(k, None)
-                while len(former.open) > len(keys) - 1 or former.open and [x.key for x in former.open] != keys[: len(former.open)]:
-                    former.end()
-                while len(former.open) < len(keys) - 1:
-                    former.start(keys[len(former.open)], None)
-                store.append((r.node_id, r.parent_id, r.type, r.label, r.value))
-                former.start(keys[-1], len(store) - 1)
-            if len(rows) > 20_000:
-                yield pd.DataFrame(rows, columns=names)
-                rows.clear()
+        for batch in batches:
+            columns = [c.to_pylist() for c in batch.columns]
+            segment = columns[-1][0] if len(columns[-1]) else segment
+            for path, *rest in zip(*columns[:-1], strict=True):
+                _feed(former, path, tuple(rest))
+                if len(rows) >= HELD:
+                    yield handed_on()
         former.drain()
         if rows:
-            yield pd.DataFrame(rows, columns=names)
+            yield handed_on()
+
+    return ordered.mapInArrow(run, RUN_SCHEMA)
+
+
+def run_counters(nodes: DataFrame, mem_nodes: int, whole_subtree: bool = True, policy: str = "replace", segments: int | None = None) -> DataFrame:
+    """What forming runs costs, a row for each segment: nodes read, seeds, rows written, runs, most nodes in memory, comparisons of siblings and of others."""
+    ordered = _segments(nodes, segments, ["keys"])
+
+    def run(batches):
+        import pyarrow as pa
+
+        tally = Tally()
+        written = seeds = arrived = most = 0
+        segment = -1
+
+        def emit(run_id, node, whole):
+            nonlocal written
+            written += 1
+
+        former = RunFormer(mem_nodes, emit, whole_subtree, policy, tally)
+        for batch in batches:
+            if batch.num_rows:
+                segment = batch.column(1)[0].as_py()
+            for path in batch.column(0).to_pylist():
+                seeds += _feed(former, path, ())
+                arrived += 1
+                most = max(most, former.count)
+        former.drain()
+        if arrived:
+            runs = former.run + (policy != "fill")
+            yield pa.RecordBatch.from_pydict(dict(zip([c.split()[0] for c in COUNTER_SCHEMA.split(", ")], ([x] for x in (segment, arrived, seeds, written, runs, most, tally.sibling, tally.cross)), strict=True)), schema=pa.schema([("segment_id", pa.int32()), *[(c.split()[0], pa.int64()) for c in COUNTER_SCHEMA.split(", ")[1:]]]))
 
-    return ordered.mapInPandas(run, RUN_SCHEMA)
+    return ordered.mapInArrow(run, COUNTER_SCHEMA)
 
 
 def run_stats(runs: DataFrame) -> DataFrame:
