@@ -130,4 +130,4 @@ def test_long_paths_keep_their_tail(spark, duck, tmp_path):
 def test_strategy_choice(spark):
     assert S.choose_strategy(W.bench_items(spark, SMOKE).where("depth = 0")) == "path"
     assert S.choose_strategy(W.sales(spark, SMOKE, key_pad=180)) == "rank"
-    assert S.cut_depth(W.catalog(spark, SMOKE), pack_rows=100) >= 1
+    assert S.large_subtrees(W.catalog(spark, SMOKE), pack_rows=100)[1] >= 0

@@ -54,6 +54,31 @@ def test_runs_by_one_exchange(spark, segments, memory):
     assert counts[0] == len(want) and counts[1] == 0 and counts[2] <= memory and (counts[3] > 0) == (segments > 1)
 
 
+def test_pack_splits_no_subtree_within_the_budget(spark):
+    nodes = W.generate_tree(spark, depth=5, max_fanout=6, key_len=12, seed=7, min_fanout=1)
+    n = nodes.count()
+    rows = [(bytes(r[0]), bytes(r[1])) for r in S.cut_prefix(nodes, 40).select("abs_key", "cut__").collect()]
+    keys = sorted(k for k, _ in rows)
+    size = {k: sum(x.startswith(k) for x in keys) for k in keys}
+    assert len(rows) == n and len({c for _, c in rows}) > 5
+    for key, cut in rows:
+        assert key.startswith(cut) and (size[cut] <= 40 or cut == key)
+        above = [k for k in keys if k != cut and cut.startswith(k)]
+        assert all(size[k] > 40 for k in above)
+    want = [(i, k) for i, k in enumerate(keys)]
+    for strategy in ("path", "rank", "pack", "auto"):
+        for payload in ("inline", "side"):
+            got = S.sort_tree(nodes, strategy, keep=["abs_key"], payload=payload, pack_rows=40).collect()
+            assert sorted((r["seq"], bytes(r["abs_key"])) for r in got) == want
+
+
+def test_sibling_ranks(spark):
+    nodes = W.catalog(spark, SMOKE)
+    got = {(r["parent_id"], r["rank"]): bytes(r["abs_key"]) for r in S.sibling_ranks(nodes).collect()}
+    assert len(got) == nodes.count()
+    assert all(got[p, r - 1] < k for (p, r), k in got.items() if r)
+
+
 def test_no_python_and_no_single_partition_in_production_plans(spark):
     nodes = W.sales(spark, SMOKE)
     plan = nodes.repartitionByRange("abs_key").sortWithinPartitions("abs_key")._jdf.queryExecution().executedPlan().toString()

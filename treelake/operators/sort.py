@@ -1,9 +1,9 @@
 """Sorting trees: several plans for one preorder numbering.
 
 path   range exchange on the whole absolute key
-rank   local keys become 8-byte ranks among siblings; the exchange carries rank paths
-pack   range exchange on a prefix of the key, so that no subtree below a cut level is
-       split; the rest is ordered inside the partition
+rank   local keys become 8-byte places among all siblings; the exchange carries their paths
+pack   range exchange on the prefixes of the widest subtrees within a budget, so that none
+       of them is split; the rest is ordered inside the partition
 local  recursive sort on the driver, for small trees: the yardstick of the tests
 The sorters by runs and by stacks are in runs and baselines.
 """
@@ -14,9 +14,13 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.encode import enc_int
-from ..plans.staging import number_rows, stage
+from ..plans.staging import drop_staged, number_rows, settle, stage
 
+#: Most nodes of a subtree that pack keeps in one piece.
 PACK_ROWS = 500_000
+#: Large subtrees whose prefixes are broadcast; beyond that they are joined by a shuffle.
+MAX_BROADCAST = 100_000
+RUN_COLUMNS = {"depth", "node_id", "parent_id", "type", "label", "value", "keys", "abs_key"}
 
 
 def key_prefix(keys: str | Column, depth: int | Column) -> Column:
@@ -25,31 +29,65 @@ def key_prefix(keys: str | Column, depth: int | Column) -> Column:
     return F.aggregate(cut, F.unhex(F.lit("")), lambda a, k: F.concat(a, k))
 
 
-def cut_depth(nodes: DataFrame, pack_rows: int = PACK_ROWS) -> int:
-    """The least depth at which no subtree has more than pack_rows nodes: one aggregation a level, one number each to the driver."""
-    deepest = nodes.agg(F.max("depth")).first()[0] or 0
+def large_subtrees(nodes: DataFrame, pack_rows: int | None = None) -> tuple[DataFrame, int]:
+    """Prefixes (depth, prefix) of the subtrees of more than pack_rows nodes, staged, and their greatest depth; -1: none.
+
+    One aggregation over the ancestors of all nodes, whose counts meet on the map side.
+    Without a budget it is PACK_ROWS, or less where the tree would fall into fewer
+    pieces than four times the shuffle partitions.
+    """
+    spark = nodes.sparkSession
+    above = nodes.where(F.size("keys") > 1).select(F.explode(F.transform(F.sequence(F.lit(0), F.size("keys") - 2), lambda d: F.struct(d.alias("depth"), key_prefix("keys", d).alias("prefix")))).alias("p"))
+    counts = stage(above.groupBy("p.depth", "p.prefix").agg((F.count("*") + 1).alias("size")), "subtree-sizes")
+    if pack_rows is None:
+        whole = counts.where("depth = 0").agg(F.max("size")).first()[0] or 0
+        pack_rows = max(1, min(PACK_ROWS, whole // (4 * int(spark.conf.get("spark.sql.shuffle.partitions")))))
+    large = stage(counts.where(F.col("size") > pack_rows).select("depth", "prefix"), "large-subtrees")
+    drop_staged(counts)
+    deepest = large.agg(F.max("depth")).first()[0]
+    return large, -1 if deepest is None else deepest
+
+
+def cut_prefix(nodes: DataFrame, pack_rows: int | None = None, name: str = "cut__") -> DataFrame:
+    """nodes with the prefix of the widest subtree within the budget that they lie in; an ancestor of such subtrees has its own key."""
+    large, deepest = large_subtrees(nodes, pack_rows)
+    small = large.count() <= MAX_BROADCAST
+    rows = nodes.withColumn("cut_depth__", F.lit(0))
     for d in range(deepest + 1):
-        most = nodes.where(F.col("depth") >= d).groupBy(key_prefix("keys", d)).count().agg(F.max("count")).first()[0]
-        if (most or 0) <= pack_rows:
-            return d
-    return deepest
+        mine = large.where(F.col("depth") == d).select(F.col("prefix").alias("at__"), F.lit(1).alias("more__"))
+        rows = rows.withColumn("at__", F.when((F.col("cut_depth__") == d) & (F.size("keys") > d), key_prefix("keys", d)))
+        rows = rows.join(F.broadcast(mine) if small else mine, "at__", "left").withColumn("cut_depth__", F.col("cut_depth__") + F.coalesce("more__", F.lit(0))).drop("at__", "more__")
+    return rows.withColumn(name, key_prefix("keys", F.col("cut_depth__"))).drop("cut_depth__")
 
 
 def sibling_ranks(nodes: DataFrame, name: str = "rank") -> DataFrame:
-    """Place (from 0) of each node among its siblings."""
-    w = Window.partitionBy("parent_id").orderBy(F.element_at("keys", -1), "node_id")
-    return nodes.withColumn(name, (F.row_number().over(w) - 1).cast("long"))
+    """Place (from 0) of each node among its siblings: its place among all nodes by parent and key, less that of its parent's first child.
+
+    No window: the children of one parent may lie in many partitions.
+    """
+    thin = nodes.select("node_id", "parent_id", F.element_at("keys", -1).alias("key"))
+    placed = number_rows(thin, [F.col("parent_id"), F.col("key"), F.col("node_id")], name="place__", keep=["node_id", "parent_id"])
+    first = placed.groupBy("parent_id").agg(F.min("place__").alias("first__"))
+    found = placed.join(first, placed["parent_id"].eqNullSafe(first["parent_id"])).select("node_id", (F.col("place__") - F.col("first__")).alias(name))
+    return nodes.join(found, "node_id")
 
 
 def rank_paths(nodes: DataFrame) -> DataFrame:
-    """nodes with rank_path: 8 bytes a level; thin joins, level by level, on ids."""
-    ranked = stage(sibling_ranks(nodes.select("node_id", "parent_id", "depth", "keys")).select("node_id", "parent_id", "depth", "rank"), "ranks")
+    """nodes with rank_path: 8 bytes a level; thin joins, level by level, on ids.
+
+    The rank of a node is its place among all nodes by parent and key, which orders
+    siblings as their keys do; it need not begin at 0.
+    """
+    thin = nodes.select("node_id", "parent_id", "depth", F.element_at("keys", -1).alias("key"))
+    ranked = number_rows(thin, [F.col("parent_id"), F.col("key"), F.col("node_id")], name="rank", keep=["node_id", "parent_id", "depth"])
     deepest = ranked.agg(F.max("depth")).first()[0] or 0
     level = ranked.where("depth = 0").select("node_id", enc_int(F.col("rank")).alias("rank_path"))
     done = level
     for d in range(1, deepest + 1):
         above = level.select(F.col("node_id").alias("parent_id"), F.col("rank_path").alias("up"))
         level = ranked.where(F.col("depth") == d).join(above, "parent_id").select("node_id", F.concat("up", enc_int(F.col("rank"))).alias("rank_path"))
+        if d < deepest:
+            level = stage(level, "rank-level")  # each level is joined once, not again below every deeper one
         done = done.unionByName(level)
     return nodes.join(done, "node_id")
 
@@ -62,33 +100,42 @@ def choose_strategy(nodes: DataFrame) -> str:
     return "rank" if (depth or 0) <= 12 else "pack"
 
 
-def sort_tree(nodes: DataFrame, strategy: str = "auto", limit: int | None = None) -> DataFrame:
-    """nodes with seq, their place in preorder; limit keeps the first rows of that order alone."""
+def sort_tree(nodes: DataFrame, strategy: str = "auto", limit: int | None = None, keep: list[str] | None = None, payload: str = "inline", pack_rows: int | None = None) -> DataFrame:
+    """nodes with seq, their place in preorder.
+
+    limit keeps the first rows of that order alone. keep names the columns that come out
+    (and are carried through the sort); by default all but doc_key. payload "side" sorts
+    ids and keys alone and joins the other columns afterwards: for wide payloads.
+    """
+    if payload not in ("inline", "side"):
+        raise ValueError(payload)
     if limit is not None:
         top = nodes.orderBy("abs_key").limit(limit)
         return top.withColumn("seq", (F.row_number().over(Window.orderBy("abs_key")) - 1).cast("long"))
+    keep = keep or [c for c in nodes.columns if c != "doc_key"]  # input order is of no use behind the sort
+    if payload == "side":
+        thin = nodes.select("node_id", "parent_id", "depth", "keys", "abs_key")
+        return sort_tree(thin, strategy, keep=["node_id"], pack_rows=pack_rows).join(nodes.select(*{"node_id": 0, **dict.fromkeys(keep)}), "node_id").select(*keep, "seq")
+    if strategy in ("auto", "rank", "pack"):
+        nodes = settle(nodes.select(*{**dict.fromkeys(keep), **dict.fromkeys(["node_id", "parent_id", "depth", "keys", "abs_key"])}), "tree")
     if strategy == "auto":
         strategy = choose_strategy(nodes)
-    if strategy in ("path", "rank", "pack"):
-        nodes = nodes.drop("doc_key")  # input order is of no use behind the sort
     if strategy == "path":
-        return number_rows(nodes, [F.col("abs_key")])
+        return number_rows(nodes.select(*dict.fromkeys([*keep, "abs_key"])), [F.col("abs_key")], keep=keep)
     if strategy == "rank":
-        return number_rows(rank_paths(nodes), [F.col("rank_path")]).drop("rank_path")
+        return number_rows(rank_paths(nodes), [F.col("rank_path")], keep=keep)
     if strategy == "pack":
-        cut = cut_depth(nodes)
-        prefix = nodes.withColumn("cut__", key_prefix("keys", cut))
-        return number_rows(prefix, [F.col("cut__"), F.col("abs_key")], [F.col("cut__")]).drop("cut__")
+        return number_rows(cut_prefix(nodes, pack_rows), [F.col("cut__"), F.col("abs_key")], [F.col("cut__")], keep=keep)
     if strategy == "runs":
         from .runs import run_sort
 
-        return run_sort(nodes)[0]
+        return run_sort(nodes)[0].select(*keep, "seq") if set(keep) <= RUN_COLUMNS else run_sort(nodes)[0].select("node_id", "seq").join(nodes.select(*{"node_id": 0, **dict.fromkeys(keep)}), "node_id").select(*keep, "seq")
     if strategy == "stack":
         from .baselines import stack_sort
 
-        return stack_sort(nodes)
+        return stack_sort(nodes).select(*keep, "seq")
     if strategy == "local":
-        return local_sort(nodes)
+        return local_sort(nodes).select(*keep, "seq")
     raise ValueError(strategy)
 
 

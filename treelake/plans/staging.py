@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -15,9 +16,12 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
+    """The folder all executors share, as the session names it; on one machine without such a setting a temporary one."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir names no folder: executors on several machines need a shared one")
     kept = getattr(spark, "_treelake_shared", None)
     if kept is None:
         kept = spark._treelake_shared = "file://" + tempfile.mkdtemp(prefix="treelake-")
@@ -29,21 +33,47 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._treelake_path = path
+    return out
 
 
-def number_rows(df: DataFrame, order: list[Column], exchange: list[Column] | None = None, name: str = "seq", partitions: int | None = None) -> DataFrame:
+def drop_staged(*frames: DataFrame) -> None:
+    """Remove staged tables that no later plan reads."""
+    for df in frames:
+        path = getattr(df, "_treelake_path", None)
+        if path:
+            jvm = df.sparkSession._jvm
+            p = jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(p, True)
+
+
+#: Operators whose repeated evaluation costs more than writing their rows once.
+DERIVED = re.compile(r"\b(Join|Aggregate|Window|Generate|Distinct|Deduplicate|MapInArrow|MapInPandas|FlatMapGroups\w*|RepartitionByExpression)\b")
+
+
+def settle(df: DataFrame, name: str = "settled") -> DataFrame:
+    """df, staged if it is more than a scan: a range exchange reads its input twice, once for bounds."""
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    return stage(df, name) if DERIVED.search(plan) else df
+
+
+def number_rows(df: DataFrame, order: list[Column], exchange: list[Column] | None = None, name: str = "seq", partitions: int | None = None, keep: list[str] | None = None) -> DataFrame:
     """Rows with their place (from 0) in the total order, without a one-task window.
 
     The rows are range-partitioned (by exchange, a prefix of the order, if given), sorted
     inside partitions and staged with their partition and place; the driver collects one
-    count a partition and adds offsets.
+    count a partition and adds offsets. keep names the columns that are staged and come
+    out; the order's columns need not be among them.
     """
+    given, df = df, settle(df, "unsorted")
     by = exchange or order
     dealt = df.repartitionByRange(partitions, *by) if partitions else df.repartitionByRange(*by)
-    sorted_rows = dealt.sortWithinPartitions(*order)
+    sorted_rows = dealt.sortWithinPartitions(*order).select(*(keep or df.columns))
     marked = sorted_rows.withColumn("mid__", F.monotonically_increasing_id())
     placed = stage(marked.withColumn("pid__", F.shiftright("mid__", 33).cast("int")).withColumn("mid__", F.col("mid__").bitwiseAND((1 << 33) - 1)), "sorted")
+    if df is not given:
+        drop_staged(df)
     counts = sorted(placed.groupBy("pid__").count().collect())
     offsets, total = {}, 0
     for pid, n in counts:

@@ -32,8 +32,11 @@ def query(name: str, sql: str | None = None):
     return add
 
 
+SHOWN = ["depth", "type", "label"]
+
+
 def shown(rows: DataFrame) -> DataFrame:
-    return rows.select("depth", "type", "label", "seq")
+    return rows.select(*SHOWN, "seq")
 
 
 # --- SQL fragments -----------------------------------------------------------
@@ -58,9 +61,10 @@ def preorder_sql(levels: str, keys: int) -> str:
 # --- sorting -----------------------------------------------------------------
 
 for _strategy in ("path", "rank", "pack", "runs", "stack"):
-    query(f"sort_sales_{_strategy}", SALES_SORTED)(lambda spark, d, s=_strategy: shown(S.sort_tree(W.sales(spark, d), s)))
+    query(f"sort_sales_{_strategy}", SALES_SORTED)(lambda spark, d, s=_strategy: S.sort_tree(W.sales(spark, d), s, keep=SHOWN))
 
-query("sort_sales_auto", SALES_SORTED)(lambda spark, d: shown(S.sort_tree(W.sales(spark, d), "auto")))
+query("sort_sales_auto", SALES_SORTED)(lambda spark, d: S.sort_tree(W.sales(spark, d), "auto", keep=SHOWN))
+query("sort_sales_side_payload", SALES_SORTED)(lambda spark, d: S.sort_tree(W.sales(spark, d), "path", keep=SHOWN, payload="side"))
 query("flat_path_sort_sales", SALES_SORTED)(lambda spark, d: shown(B.flat_path_sort(W.sales(spark, d))))
 query("run_sort_levelled", SALES_SORTED)(lambda spark, d: shown(R.run_sort(W.sales(spark, d), mem_nodes=4096, fan_in=4)[0]))
 query("run_sort_grouped", SALES_SORTED)(lambda spark, d: shown(R.merge_runs(stage(R.form_runs(W.sales(spark, d), 512, segments=1), "grouped"), "levelled", 3, group_merge=True)[0]))
@@ -75,7 +79,7 @@ query(
         union all select distinct 3, 'size', p_size::varchar, p_brand, p_type, p_size, null from part union all select 4, 'part', p_partkey::varchar, p_brand, p_type, p_size, p_partkey from part""",
         4,
     ),
-)(lambda spark, d: shown(S.sort_tree(W.catalog(spark, d), "pack")))
+)(lambda spark, d: S.sort_tree(W.catalog(spark, d), "pack", keep=SHOWN))
 query(
     "sort_catalog_complex_key",
     preorder_sql(
@@ -83,7 +87,7 @@ query(
         union all select distinct 1, 'line', p_brand || '|' || p_type, p_brand, p_type, null from part union all select 2, 'part', p_partkey::varchar, p_brand, p_type, p_partkey from part""",
         3,
     ),
-)(lambda spark, d: shown(S.sort_tree(W.catalog(spark, d, complex_key=True), "path")))
+)(lambda spark, d: S.sort_tree(W.catalog(spark, d, complex_key=True), "path", keep=SHOWN))
 query(
     "sort_supply_mixed_types",
     preorder_sql(
@@ -95,7 +99,7 @@ query(
         union all select distinct 4, 'part', l_partkey::varchar, r_name, n_name, 2, s_suppkey, l_partkey from lineitem join supplier on l_suppkey = s_suppkey join nation on s_nationkey = n_nationkey join region on n_regionkey = r_regionkey""",
         5,
     ),
-)(lambda spark, d: shown(S.sort_tree(W.supply(spark, d), "path")))
+)(lambda spark, d: S.sort_tree(W.supply(spark, d), "path", keep=SHOWN))
 query(
     "sort_texts_unkeyed",
     """with l as (select doc_id, lang, source, unnest(string_split(text, chr(10))) as line, generate_subscripts(string_split(text, chr(10)), 1) as no from documents),
@@ -110,14 +114,14 @@ query(
     n as (select 0 as depth, 'dialogues' as type, 'root' as label, null::varchar as k1, null::bigint as k2, null::bigint as k3
       union all select 1, 'conversation', conv_id::varchar, k, conv_id, null from s union all select 2, 'turn', turn::varchar, k, conv_id, turn from conversations join s using (conv_id))
     select depth, type, label, row_number() over (order by k1 nulls first, k2 nulls first, k3 nulls first) - 1 as seq from n""",
-)(lambda spark, d: shown(S.sort_tree(W.dialogues(spark, d), "path")))
+)(lambda spark, d: S.sort_tree(W.dialogues(spark, d), "path", keep=SHOWN))
 query(
     "sort_urls",
     """with p as (select list_filter(list_concat(list_reverse(string_split(string_split(rest, '/')[1], '.')), string_split(rest, '/')[2:]), lambda x: x <> '') as path
       from (select regexp_extract(url, '^[^:]*://([^?#]*)', 1) as rest from pages)),
     n as (select distinct path[1:i] as pre, i as depth from (select path, unnest(generate_series(0, len(path))) as i from p))
     select depth::int as depth, case when depth = 0 then 'urls' else 'step' end as type, case when depth = 0 then 'root' else pre[-1] end as label, row_number() over (order by pre) - 1 as seq from n""",
-)(lambda spark, d: shown(S.sort_tree(W.urls(spark, d), "path")))
+)(lambda spark, d: S.sort_tree(W.urls(spark, d), "path", keep=SHOWN))
 query(
     "sort_events_presorted",
     """with e as (select event_id, user_id, ts, ts::date as day, hour(ts) as h from events),
@@ -125,7 +129,7 @@ query(
       union all select distinct 1, 'user', user_id::varchar, user_id, null, null, null, null from e union all select distinct 2, 'day', day::varchar, user_id, day, null, null, null from e
       union all select distinct 3, 'hour', h::varchar, user_id, day, h, null, null from e union all select 4, 'event', event_id::varchar, user_id, day, h, ts, event_id from e)
     select depth, type, label, row_number() over (order by k1 nulls first, k2 nulls first, k3 nulls first, k4 nulls first, k5 nulls first) - 1 as seq from n""",
-)(lambda spark, d: shown(S.sort_tree(W.events(spark, d), "path")))
+)(lambda spark, d: S.sort_tree(W.events(spark, d), "path", keep=SHOWN))
 
 
 @query(
@@ -145,7 +149,7 @@ query(
     "sort_bench_flat",
     """with n as (select 0 as depth, 'items' as type, 'root' as label, null::varchar as k1, null::bigint as k2 union all select 1, 'item', item_id::varchar, text, item_id from benchmark)
     select depth, type, label, row_number() over (order by k1 nulls first, k2 nulls first) - 1 as seq from n""",
-)(lambda spark, d: shown(S.sort_tree(W.bench_items(spark, d), "path")))
+)(lambda spark, d: S.sort_tree(W.bench_items(spark, d), "path", keep=SHOWN))
 
 
 @query("flat_run_sort_bench", "select item_id::varchar as label, row_number() over (order by text, item_id) - 1 as seq from benchmark")
@@ -155,8 +159,8 @@ def flat_run_sort_bench(spark: SparkSession, d: str) -> DataFrame:
 
 
 for _len in (5, 10, 20, 45, 90, 180):
-    query(f"sort_key_len_{_len}", SALES_SORTED)(lambda spark, d, n=_len: shown(S.sort_tree(W.sales(spark, d, key_pad=n), "path")))
-query("sort_key_len_180_rank", SALES_SORTED)(lambda spark, d: shown(S.sort_tree(W.sales(spark, d, key_pad=180), "rank")))
+    query(f"sort_key_len_{_len}", SALES_SORTED)(lambda spark, d, n=_len: S.sort_tree(W.sales(spark, d, key_pad=n), "path", keep=SHOWN))
+query("sort_key_len_180_rank", SALES_SORTED)(lambda spark, d: S.sort_tree(W.sales(spark, d, key_pad=180), "rank", keep=SHOWN))
 
 
 def _depth_sql(depth: int) -> str:
@@ -175,7 +179,7 @@ def _depth_sql(depth: int) -> str:
 
 
 for _depth in (3, 5, 7, 9):
-    query(f"sort_depth_{_depth}", _depth_sql(_depth))(lambda spark, d, n=_depth: shown(S.sort_tree(W.depths(spark, d, n), "path")))
+    query(f"sort_depth_{_depth}", _depth_sql(_depth))(lambda spark, d, n=_depth: S.sort_tree(W.depths(spark, d, n), "path", keep=SHOWN))
 
 query("topk_tree_order", f"select * from ({SALES_SORTED}) where seq < 100")(lambda spark, d: shown(S.sort_tree(W.sales(spark, d), limit=100)))
 query(
