@@ -9,6 +9,7 @@ from treelake.functions.encode import local_key, unkeyed_key
 from treelake.functions.timeset import ts_text
 from treelake.operators import archive as A
 from treelake.operators.baselines import diff_local
+from treelake.operators.runs import form_runs
 from treelake.plans import workloads as W
 from treelake.queries import QUERIES
 from treelake.streaming import events as E
@@ -66,6 +67,29 @@ def test_vanished_and_back_and_empty(spark):
     assert {r[0] for r in gone.select(ts_text(F.col("eff"))).collect()} == {"1-1"}
 
 
+def test_changed_contents_are_alternatives(spark):
+    vs = {t: tree(spark, [(["r"], "0"), (["r", "a"], v), (["r", "a", "x"], "1")] + ([(["r", "b"], None)] if t != 2 else [])) for t, v in enumerate(["old", "new", "old", None], 1)}
+    for how in ("join", "scan"):
+        archive = A.build_archive(vs, exec=how)
+        for t, v in vs.items():
+            assert sorted(map(str, A.retrieve(archive, t).select("label", "value").collect())) == sorted(map(str, v.select("label", "value").collect()))
+        sets = {(r[0], r[1]): r[2] for r in archive.select("label", "value", ts_text(F.col("eff"))).collect()}
+        assert sets == {("r", "0"): "1-", ("a", "old"): "1-1,3-3", ("a", "new"): "2-2", ("a", None): "4-", ("x", "1"): "1-", ("b", None): "1-1,3-"}
+        own = {(r[0], r[1]): r[2] for r in A.own_times(archive).select("label", "value", ts_text(F.col("own"))).collect()}
+        assert own["x", "1"] is None and own["a", "new"] == "2-2"
+        first = A.build_archive(vs, exec=how, frontier="keep")
+        assert {r[0]: r[1] for r in first.select("label", "value").collect()} == {"r": "0", "a": "old", "x": "1", "b": None}
+
+
+def test_runs_merge_into_an_archive(spark):
+    v1, v2 = (W.catalog(spark, SMOKE).where((F.col("depth") < 4) | (F.xxhash64("label") % 5 != k)) for k in (1, 2))
+    base = A.build_archive({1: v1})
+    want = sorted(map(str, A.merge_version(base, v2, 2).select("abs_key", "eff").collect()))
+    runs = form_runs(v2, 64, segments=3)
+    for fuse in (True, False):
+        assert sorted(map(str, A.merge_runs_into(base, runs, 2, fuse).select("abs_key", "eff").collect())) == want
+
+
 def test_unkeyed_append_and_by_value(spark):
     def version(values):
         base = simple(spark, [""])

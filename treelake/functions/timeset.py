@@ -59,6 +59,20 @@ def ts_of(versions: Column, now: Column) -> Column:
     return F.transform(closed, lambda i: F.struct(i["from_v"].alias("from_v"), F.when(i["to_v"] == now, F.lit(None)).otherwise(i["to_v"]).cast("int").alias("to_v")))
 
 
+def ts_merge(intervals: Column) -> Column:
+    """The set of an array of intervals in any order: sorted, those that touch or overlap made one."""
+    far = F.lit((1 << 31) - 2)
+    closed = F.array_sort(F.transform(intervals, lambda i: F.struct(i["from_v"].alias("from_v"), F.coalesce(i["to_v"], far).alias("to_v"))))
+
+    def add(acc, i):
+        last = F.try_element_at(acc, F.lit(-1))
+        grown = F.concat(F.slice(acc, 1, F.greatest(F.size(acc) - 1, F.lit(0))), F.array(F.struct(last["from_v"].alias("from_v"), F.greatest(last["to_v"], i["to_v"]).alias("to_v"))))
+        return F.when(F.coalesce(last["to_v"] >= i["from_v"] - 1, F.lit(False)), grown).otherwise(F.concat(acc, F.array(i)))
+
+    merged = F.aggregate(closed, F.array().cast(TYPE), add)
+    return F.transform(merged, lambda i: F.struct(i["from_v"].alias("from_v"), F.when(i["to_v"] == far, F.lit(None)).otherwise(i["to_v"]).cast("int").alias("to_v")))
+
+
 def ts_union(a: Column, b: Column, now: Column) -> Column:
     return ts_of(F.concat(ts_versions(a, now), ts_versions(b, now)), now)
 

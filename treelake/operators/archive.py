@@ -4,11 +4,14 @@ A node's effective set is all versions it stands in; a node whose set equals its
 parent's stores none of its own. Sets are intervals, open while the node is present, so
 that an unchanged node's row says the same in the next version.
 
-merge_version joins a sorted archive and a sorted version on the absolute key, once over
-both. Below the frontier (the deepest keyed nodes) ``frontier="keep"`` holds on to the content
-first archived, ``"compare"`` keeps every alternative with versions of its own. Unkeyed
-siblings above it are appended as new nodes by every version (``unkeyed="append"``) or
-matched by value (``"by_value"``, with an occurrence number for repeats).
+merge_version brings a sorted archive and a sorted version together by absolute key, once
+over both. With ``frontier="compare"`` a node whose content (type, label, value) changes
+becomes an alternative: a second row of the same key with a set of its own, so every
+version is read back with its contents. With ``frontier="keep"`` the content that was
+archived first stays; given a frontier_type, the type of the deepest keyed nodes, all that
+lies below a matching one stays as it was archived. Unkeyed siblings above the frontier are
+appended as new nodes by every version (``unkeyed="append"``) or matched by value
+(``"by_value"``, with an occurrence number for repeats).
 """
 
 from __future__ import annotations
@@ -17,7 +20,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.encode import enc_int, local_key, upper_bound
-from ..functions.timeset import TYPE, ts_add, ts_close, ts_contains, ts_one
+from ..functions.timeset import TYPE, ts_add, ts_close, ts_contains, ts_merge, ts_one
 from ..plans.staging import stage
 
 PAYLOAD = ["node_id", "parent_id", "depth", "type", "label", "value", "keys"]
@@ -28,65 +31,37 @@ def empty_archive(nodes: DataFrame) -> DataFrame:
     return nodes.select(*PAYLOAD, "abs_key").where(F.lit(False)).withColumn("eff", F.array().cast(TYPE))
 
 
-def join_versions(archive: DataFrame, version: DataFrame, t: int) -> DataFrame:
-    """Full outer join of an archive and version t: extended, ended and new sets; the archive's payload wins."""
-    new = version.select("abs_key", *[F.col(c).alias(f"new_{c}") for c in PAYLOAD], F.lit(True).alias("here"))
-    both = archive.join(new, "abs_key", "full_outer")
+#: What makes two nodes of one key the same alternative.
+CONTENT = ["type", "label", "value"]
+
+
+def join_versions(archive: DataFrame, version: DataFrame, t: int, content: bool = True) -> DataFrame:
+    """Full outer join of an archive and version t: extended, ended and new sets. content: nodes must agree in it, too; else the archive's wins."""
+    new = version.select(F.col("abs_key").alias("new_key"), *[F.col(c).alias(f"new_{c}") for c in PAYLOAD], F.lit(True).alias("here"))
+    same = F.col("abs_key") == F.col("new_key")
+    if content:
+        for c in CONTENT:
+            same &= F.col(c).eqNullSafe(F.col(f"new_{c}"))
+    both = archive.join(new, same, "full_outer")
     now = F.lit(t)
     eff = F.when(F.col("here") & F.col("eff").isNotNull(), ts_add(F.col("eff"), now)).when(F.col("here"), ts_one(t)).otherwise(ts_close(F.col("eff"), now))
     old = F.col("eff").isNotNull()
-    return both.select(*[F.when(old, F.col(c)).otherwise(F.col(f"new_{c}")).alias(c) for c in PAYLOAD], "abs_key", eff.alias("eff"))
-
-
-def _scan(archive: DataFrame, version: DataFrame, t: int) -> DataFrame:
-    """The same by one pass over both, sorted together: each key's rows stand side by side."""
-    names = COLUMNS
-    both = archive.select(*names, F.lit(0).alias("side")).unionByName(version.select(*PAYLOAD, "abs_key", F.lit(None).cast(TYPE).alias("eff"), F.lit(1).alias("side")))
-    dealt = both.repartitionByRange("abs_key").sortWithinPartitions("abs_key", "side")
-    schema = archive.select(*names).schema
-
-    def run(batches):
-        import pyarrow as pa
-
-        held = None
-
-        def closed(row):
-            row["eff"] = [{"from_v": i["from_v"], "to_v": t - 1 if i["to_v"] is None else i["to_v"]} for i in row["eff"]]
-            return row
-
-        def merged(row):
-            last = row["eff"][-1]
-            if last["to_v"] is not None:
-                if last["to_v"] >= t - 1:
-                    last["to_v"] = None
-                else:
-                    row["eff"].append({"from_v": t, "to_v": None})
-            return row
-
-        for batch in batches:
-            out = []
-            for row in batch.to_pylist():
-                side = row.pop("side")
-                if side == 0:
-                    if held is not None:
-                        out.append(closed(held))
-                    held = row
-                elif held is not None and held["abs_key"] == row["abs_key"]:
-                    out.append(merged(held))
-                    held = None
-                else:
-                    if held is not None:
-                        out.append(closed(held))
-                        held = None
-                    row["eff"] = [{"from_v": t, "to_v": None}]
-                    out.append(row)
-            if out:
-                yield pa.RecordBatch.from_pylist(out, schema=pa.schema([f for f in batch.schema if f.name != "side"]))
-            arrow = pa.schema([f for f in batch.schema if f.name != "side"])
-        if held is not None:
-            yield pa.RecordBatch.from_pylist([closed(held)], schema=arrow)
-
-    return dealt.mapInArrow(run, schema)
+    return both.select(*[F.when(old, F.col(c)).otherwise(F.col(f"new_{c}")).alias(c) for c in PAYLOAD], F.coalesce("abs_key", "new_key").alias("abs_key"), eff.alias("eff"))
+
+
+def scan_versions(archive: DataFrame, version: DataFrame, t: int, content: bool = True) -> DataFrame:
+    """The same by one pass over both, range-partitioned and sorted together: each node's two rows stand side by side.
+
+    The range exchange already keeps a key's rows in one partition, so the windows add no
+    exchange, and the result stays sorted by key.
+    """
+    both = archive.select(*COLUMNS, F.lit(0).alias("side")).unionByName(version.select(*PAYLOAD, "abs_key", F.lit(None).cast(TYPE).alias("eff"), F.lit(1).alias("side")))
+    dealt = both.repartitionByRange("abs_key")
+    w = Window.partitionBy("abs_key", *(CONTENT if content else [])).orderBy("side")
+    beside = dealt.withColumns({"ahead__": F.lead("side").over(w), "behind__": F.lag("side").over(w)})
+    now = F.lit(t)
+    eff = F.when(F.col("side") == 1, ts_one(t)).when(F.col("ahead__") == 1, ts_add(F.col("eff"), now)).otherwise(ts_close(F.col("eff"), now))
+    return beside.where("side = 0 or behind__ is null or behind__ = 1").select(*PAYLOAD, "abs_key", eff.alias("eff"))
 
 
 def with_unkeyed(version: DataFrame, unkeyed_types: list[str], mode: str, t: int) -> DataFrame:
@@ -111,23 +86,37 @@ def with_unkeyed(version: DataFrame, unkeyed_types: list[str], mode: str, t: int
 def merge_version(archive: DataFrame, version: DataFrame, t: int, frontier: str = "compare", frontier_type: str | None = None, unkeyed: str = "append", unkeyed_types: list[str] | None = None, exec: str = "join") -> DataFrame:
     """The archive after version t. t must be above all versions in the archive.
 
-    frontier_type names the type of the frontier nodes; their unkeyed content goes by
-    frontier: "keep" drops what a later version brings below a node already archived and
-    gives kept content its frontier node's set; "compare" matches content by value.
+    frontier "compare" keeps every alternative content with a set of its own. "keep" keeps
+    the content archived first; with frontier_type (the type of the frontier nodes), what a
+    later version brings below a node already archived is dropped, and kept content has its
+    frontier node's set.
     """
+    if frontier not in ("compare", "keep") or exec not in ("join", "scan"):
+        raise ValueError(f"{frontier}, {exec}")
     version = with_unkeyed(version, unkeyed_types or [], unkeyed, t)
+    merged_by = scan_versions if exec == "scan" else join_versions
     if frontier == "keep" and frontier_type:
         fixed = archive.where(F.col("type") == frontier_type)
         below = version.join(fixed.select(F.col("node_id").alias("parent_id")), "parent_id", "left_semi")
         fresh = version.join(below.select("abs_key"), "abs_key", "left_anti")
         kept = archive.join(fixed.select(F.col("node_id").alias("parent_id")), "parent_id", "left_semi")
         rest = archive.join(kept.select("abs_key"), "abs_key", "left_anti")
-        merged = stage(join_versions(rest, fresh, t), "archive-upper")
+        merged = stage(merged_by(rest, fresh, t, False), "archive-upper")
         own = merged.where(F.col("type") == frontier_type).select(F.col("node_id").alias("parent_id"), F.col("eff").alias("up"))
         return merged.unionByName(kept.join(own, "parent_id").withColumn("eff", F.col("up")).select(*COLUMNS))
-    if exec == "scan":
-        return _scan(archive, version, t)
-    return join_versions(archive, version, t)
+    return merged_by(archive, version, t, frontier == "compare")
+
+
+def merge_runs_into(archive: DataFrame, runs: DataFrame, t: int, fuse: bool = True, **options) -> DataFrame:
+    """Merge the runs of version t into the archive.
+
+    fuse: the last merge of the runs and the archive's are one, so the sorted version is
+    never written and read again; else it is.
+    """
+    from .runs import collapse_runs, merge_runs
+
+    version = collapse_runs(runs) if fuse else merge_runs(runs)[0].drop("seq")
+    return merge_version(archive, version, t, **options)
 
 
 def build_archive(versions: dict[int, DataFrame], **options) -> DataFrame:
@@ -140,9 +129,14 @@ def build_archive(versions: dict[int, DataFrame], **options) -> DataFrame:
     return archive
 
 
+def presence(archive: DataFrame) -> DataFrame:
+    """node_id and up: the versions in which the node stands with any content."""
+    return archive.groupBy("node_id").agg(ts_merge(F.flatten(F.collect_list("eff"))).alias("up"))
+
+
 def own_times(archive: DataFrame) -> DataFrame:
-    """archive with own: the effective set where it differs from the parent's, else null."""
-    up = archive.select(F.col("node_id").alias("parent_id"), F.col("eff").alias("up"))
+    """archive with own: the effective set where it differs from that of the parent, else null."""
+    up = presence(archive).withColumnRenamed("node_id", "parent_id")
     joined = archive.join(up, "parent_id", "left")
     return joined.withColumn("own", F.when(F.col("up").isNull() | (F.col("up") != F.col("eff")), F.col("eff"))).drop("up")
 

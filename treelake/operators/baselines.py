@@ -82,11 +82,11 @@ def stack_sort(nodes: DataFrame, threshold_bytes: int = THRESHOLD_BYTES) -> Data
     return number_rows(done.join(nodes, "node_id"), [F.col("place")]).drop("place")
 
 
-def merge_version_unsorted(archive: DataFrame, version: DataFrame, t: int) -> DataFrame:
+def merge_version_unsorted(archive: DataFrame, version: DataFrame, t: int, content: bool = True) -> DataFrame:
     """Archive merge on unsorted inputs: a hash join, no order kept."""
     from .archive import join_versions
 
-    return join_versions(archive, version.hint("shuffle_hash"), t)
+    return join_versions(archive, version.hint("shuffle_hash"), t, content)
 
 
 def diff_local(a: list[tuple], b: list[tuple]) -> list[tuple]:

@@ -405,6 +405,11 @@ def _collapse(rows: DataFrame, by: list[str]) -> DataFrame:
     return once.unionByName(inner)
 
 
+def collapse_runs(runs: DataFrame) -> DataFrame:
+    """The nodes of a run table, each once, in no order: what a last merge hands on."""
+    return _collapse(runs, [])
+
+
 def merge_groups(n_runs: int, spans: list[tuple[int, int]], fan_in: int) -> list[int]:
     """Group of each run in a first merge level that brings sibling groups together.
 

@@ -52,9 +52,10 @@ def sales(spark: SparkSession, sf_dir: str, **options) -> DataFrame:
 
 
 def version_orders(spark: SparkSession, sf_dir: str, v: int) -> DataFrame:
-    """Orders of version v: those before a date that moves on, without every eleventh."""
+    """Orders of version v: those before a date that moves on, without every eleventh; the status of some changes."""
     until = F.date_add(F.lit(EPOCH).cast("date"), DAYS_PER_VERSION * v)
-    return load(spark, sf_dir, "orders").where((F.col("o_orderdate") < until) & (F.col("o_orderkey") % 11 != v))
+    rows = load(spark, sf_dir, "orders").where((F.col("o_orderdate") < until) & (F.col("o_orderkey") % 11 != v))
+    return rows.withColumn("o_orderstatus", F.when((F.col("o_orderkey") % 13).between(1, v), F.concat("o_orderstatus", F.lit("+"))).otherwise(F.col("o_orderstatus")))
 
 
 def sales_version(spark: SparkSession, sf_dir: str, v: int) -> DataFrame:

@@ -292,62 +292,98 @@ def memory_sweep(spark: SparkSession, d: str) -> DataFrame:
 # --- archives ----------------------------------------------------------------
 
 
-def sales_archive(spark: SparkSession, d: str) -> DataFrame:
-    """Ten versions merged one after another; built once a session."""
+def sales_archive(spark: SparkSession, d: str, upto: int = W.VERSIONS) -> DataFrame:
+    """Versions 1 to upto merged one after another; built once a session and input."""
     kept = spark.__dict__.setdefault("_treelake_archives", {})
-    if d not in kept:
-        kept[d] = A.build_archive({v: W.sales_version(spark, d, v) for v in range(1, W.VERSIONS + 1)})
-    return kept[d]
+    if (d, upto) not in kept:
+        before = sales_archive(spark, d, upto - 1) if upto > 1 else None
+        v = W.sales_version(spark, d, upto)
+        kept[d, upto] = stage(A.merge_version(A.empty_archive(v) if before is None else before, v, upto).select(*A.COLUMNS), f"archive-v{upto}")
+    return kept[d, upto]
 
 
-_PRESENT = f"""v as (select unnest(generate_series(1, 10)) as v),
-  vo as (select v, o_orderkey, o_custkey from v join orders on o_orderdate < date '1995-01-01' + (240 * v)::int and o_orderkey % 11 <> v),
+def _present(versions: int = 10, orders: str = "true") -> str:
+    """Nodes of each of the versions 1 to versions, below the orders that fit."""
+    return f"""v as (select unnest(generate_series(1, {versions})) as v),
+  vo as (select v, o_orderkey, o_custkey, o_orderstatus || case when o_orderkey % 13 between 1 and v then '+' else '' end as status from v join orders on o_orderdate < date '1995-01-01' + (240 * v)::int and o_orderkey % 11 <> v where {orders}),
   {TIED},
   p as (
-    select distinct v, 0 as depth, 'sales' as type, 'root' as id, null::varchar as up, 'root' as label from vo
-    union all select distinct v, 1, 'region', '1r:' || r_regionkey, 'root', r_name from vo join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey
-    union all select distinct v, 2, 'nation', '2n:' || n_nationkey, '1r:' || n_regionkey, n_name from vo join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey
-    union all select distinct v, 3, 'customer', '3c:' || o_custkey, '2n:' || c_nationkey, o_custkey::varchar from vo join customer on o_custkey = c_custkey
-    union all select v, 4, 'order', '4o:' || o_orderkey, '3c:' || o_custkey, o_orderkey::varchar from vo
-    union all select v, 5, 'lineitem', '5l:' || l_orderkey || ':' || l_linenumber || ':' || tie, '4o:' || o_orderkey, l_linenumber || ':' || tie from vo join li on l_orderkey = o_orderkey)"""
-_SETS = f"""{_PRESENT},
-  isl as (select *, v - row_number() over (partition by id order by v) as grp from p),
-  iv as (select id, min(v) as a, max(v) as b from isl group by id, grp),
-  sets as (select id, string_agg(a || '-' || case when b = 10 then '' else b::varchar end, ',' order by a) as eff from iv group by id),
-  nodes as (select distinct depth, type, id, up, label from p)"""
-
-query("archive_ten_versions", f"with {_SETS} select depth, type, id as node_id, eff from nodes join sets using (id)")(
-    lambda spark, d: sales_archive(spark, d).select("depth", "type", "node_id", ts.ts_text(F.col("eff")).alias("eff"))
-)
+    select distinct v, 0 as depth, 'sales' as type, 'root' as id, null::varchar as up, 'root' as label, null::varchar as value from vo
+    union all select distinct v, 1, 'region', '1r:' || r_regionkey, 'root', r_name, null from vo join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey
+    union all select distinct v, 2, 'nation', '2n:' || n_nationkey, '1r:' || n_regionkey, n_name, null from vo join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey
+    union all select distinct v, 3, 'customer', '3c:' || o_custkey, '2n:' || c_nationkey, o_custkey::varchar, c_name from vo join customer on o_custkey = c_custkey
+    union all select v, 4, 'order', '4o:' || o_orderkey, '3c:' || o_custkey, o_orderkey::varchar, status from vo
+    union all select v, 5, 'lineitem', '5l:' || l_orderkey || ':' || l_linenumber || ':' || tie, '4o:' || o_orderkey, l_linenumber || ':' || tie, l_partkey::varchar from vo join li on l_orderkey = o_orderkey)"""
+
+
+def _sets(versions: int = 10, orders: str = "true") -> str:
+    """Sets of versions of each node with each content (sets) and of each node (whole)."""
+    text = f"string_agg(a || '-' || case when b = {versions} then '' else b::varchar end, ',' order by a)"
+    return f"""{_present(versions, orders)},
+  isl as (select *, v - row_number() over (partition by id, value order by v) as grp from p),
+  iv as (select id, value, min(v) as a, max(v) as b from isl group by id, value, grp),
+  sets as (select id, value, {text} as eff from iv group by id, value),
+  wisl as (select id, v, v - row_number() over (partition by id order by v) as grp from (select distinct id, v from p)),
+  wiv as (select id, min(v) as a, max(v) as b from wisl group by id, grp),
+  whole as (select id, {text} as eff from wiv group by id),
+  nodes as (select distinct depth, type, id, up, label, value from p)"""
+
+
+_EFF = "select depth, type, n.id as node_id, n.value, eff from nodes n join sets s on s.id = n.id and s.value is not distinct from n.value"
+
+
+def _eff(archive: DataFrame) -> DataFrame:
+    return archive.select("depth", "type", "node_id", "value", ts.ts_text(F.col("eff")).alias("eff"))
+
+
+query("archive_ten_versions", f"with {_sets()} {_EFF}")(lambda spark, d: _eff(sales_archive(spark, d)))
 query(
     "archive_own_times",
-    f"with {_SETS} select n.id as node_id, case when u.eff is null or s.eff <> u.eff then s.eff end as own from nodes n join sets s on s.id = n.id left join sets u on u.id = n.up",
-)(lambda spark, d: A.own_times(sales_archive(spark, d)).select("node_id", ts.ts_text(F.col("own")).alias("own")))
-query("archive_retrieve_v5", f"with {_PRESENT} select depth, type, label, id as node_id from p where v = 5")(lambda spark, d: A.retrieve(sales_archive(spark, d), 5).select("depth", "type", "label", "node_id"))
+    f"with {_sets()} select n.id as node_id, n.value, case when u.eff is null or s.eff <> u.eff then s.eff end as own from nodes n join sets s on s.id = n.id and s.value is not distinct from n.value left join whole u on u.id = n.up",
+)(lambda spark, d: A.own_times(sales_archive(spark, d)).select("node_id", "value", ts.ts_text(F.col("own")).alias("own")))
+for _v in (1, 5, 10):
+    query(f"archive_retrieve_v{_v}", f"with {_present()} select depth, type, label, value, id as node_id from p where v = {_v}")(
+        lambda spark, d, v=_v: A.retrieve(sales_archive(spark, d), v).select("depth", "type", "label", "value", "node_id")
+    )
 
 
-@query("archive_history_customer", f"with {_SETS} select n.id as node_id, s.eff from nodes n join sets s on s.id = n.id where n.id = '3c:7' or n.up = '3c:7' or n.up in (select id from nodes where up = '3c:7')")
+@query("archive_history_customer", f"with {_sets(10, 'o_custkey = 7')} {_EFF} where n.depth >= 3")
 def archive_history_customer(spark: SparkSession, d: str) -> DataFrame:
     """Sets of one customer and all below it: a key range."""
     a = sales_archive(spark, d)
     key = a.where("node_id = '3c:7'").select("abs_key").first()
-    return A.history(a, bytes(key[0]) if key else b"\xff").select("node_id", ts.ts_text(F.col("eff")).alias("eff"))
+    return _eff(A.history(a, bytes(key[0]) if key else b"\xff"))
 
 
-@query("archive_sizes", f"with {_PRESENT} select count(distinct id) as archive_nodes, count(*) as snapshot_nodes from p")
+@query("archive_sizes", f"with {_present()} select count(distinct (id, coalesce(value, ''))) as archive_nodes, count(*) as snapshot_nodes from p")
 def archive_sizes(spark: SparkSession, d: str) -> DataFrame:
     """Nodes of the archive against those of keeping every version."""
-    a = sales_archive(spark, d)
-    return a.agg(F.count("*").alias("archive_nodes"), F.sum(ts.ts_len(F.col("eff"), F.lit(W.VERSIONS))).cast("long").alias("snapshot_nodes"))
+    snapshots = B.snapshots_size([W.sales_version(spark, d, v) for v in range(1, W.VERSIONS + 1)])
+    return sales_archive(spark, d).agg(F.count("*").alias("archive_nodes"), F.lit(snapshots).cast("long").alias("snapshot_nodes"))
 
 
-@query("archive_scan", f"with {_SETS} select id as node_id, eff from nodes join sets using (id) where false")
+@query("archive_scan", f"with {_sets(3)} {_EFF}")
 def archive_scan(spark: SparkSession, d: str) -> DataFrame:
-    """Rows in which a single scan and the join disagree over versions 1 to 3: none."""
-    versions = {v: W.sales_version(spark, d, v) for v in (1, 2, 3)}
-    text = lambda a: a.select("node_id", ts.ts_text(F.col("eff")).alias("eff"))
-    x, y = text(A.build_archive(versions, exec="scan")), text(A.build_archive(versions))
-    return x.exceptAll(y).unionByName(y.exceptAll(x))
+    """Versions 1 to 3 merged by a single scan of archive and version."""
+    return _eff(A.build_archive({v: W.sales_version(spark, d, v) for v in (1, 2, 3)}, exec="scan"))
+
+
+query("archive_merge_unsorted", f"with {_sets()} {_EFF}")(lambda spark, d: _eff(B.merge_version_unsorted(sales_archive(spark, d, 9), W.sales_version(spark, d, 10), 10)))
+
+
+def _from_runs(spark: SparkSession, d: str, fuse: bool) -> DataFrame:
+    runs = stage(R.form_runs(W.sales_version(spark, d, 10), 4096), "version-runs")
+    return _eff(A.merge_runs_into(sales_archive(spark, d, 9), runs, 10, fuse))
+
+
+query("archive_fused_merge", f"with {_sets()} {_EFF}")(lambda spark, d: _from_runs(spark, d, True))
+query("archive_unfused_merge", f"with {_sets()} {_EFF}")(lambda spark, d: _from_runs(spark, d, False))
+
+
+@query("archive_first_content", f"with {_sets(3)} select n.depth, n.type, n.id as node_id, min_by(n.value, n.v) as value, any_value(w.eff) as eff from p n join whole w on w.id = n.id group by n.depth, n.type, n.id")
+def archive_first_content(spark: SparkSession, d: str) -> DataFrame:
+    """Versions 1 to 3, a changed node keeping the content that was archived first."""
+    return _eff(A.build_archive({v: W.sales_version(spark, d, v) for v in (1, 2, 3)}, frontier="keep"))
 
 
 def _text_version(spark: SparkSession, d: str, v: int) -> DataFrame:
@@ -396,23 +432,35 @@ query(
     f"with {_PROFILE}, g as (select *, v - row_number() over (partition by node_id, value order by v) as grp from p), i as (select node_id, value, min(v) as a, max(v) as b from g group by node_id, value, grp) select node_id, value, string_agg(a || '-' || case when b = 3 then '' else b::varchar end, ',' order by a) as eff from i group by node_id, value",
 )(lambda spark, d: _profiles(spark, d, "by_value"))
 
-_DIFF = f"with {_PRESENT} select a.type, a.label, a.id as node_id, 'delete' as op from p a where a.v = 4 and a.id not in (select id from p where v = 5) union all select b.type, b.label, b.id, 'insert' from p b where b.v = 5 and b.id not in (select id from p where v = 4)"
+_CHANGES = f"""{_present(5)}, a as (select * from p where v = 4), b as (select * from p where v = 5),
+  changes as (select coalesce(a.type, b.type) as type, coalesce(a.label, b.label) as label, coalesce(a.id, b.id) as id, coalesce(a.up, b.up) as up, a.value as old_value, b.value as new_value,
+      case when b.id is null then 'delete' when a.id is null then 'insert' else 'change' end as op
+    from a full join b on a.id = b.id where a.id is null or b.id is null or a.value is distinct from b.value)"""
+_DIFF = f"with {_CHANGES} select type, label, id as node_id, op, old_value, new_value from changes"
 
 
 def _diff(spark: SparkSession, d: str, prune: int | None) -> DataFrame:
     a, b = W.sales_version(spark, d, 4), W.sales_version(spark, d, 5)
     ids = a.select("abs_key", "node_id").unionByName(b.select("abs_key", "node_id")).dropDuplicates(["abs_key"])
-    return A.diff_versions(a, b, prune).join(ids, "abs_key").select("type", "label", "node_id", "op")
+    return A.diff_versions(a, b, prune).join(ids, "abs_key").select("type", "label", "node_id", "op", "old_value", "new_value")
 
 
 query("diff_v4_v5", _DIFF)(lambda spark, d: _diff(spark, d, 3))
-query("diff_unsorted_v4_v5", _DIFF)(lambda spark, d: _diff(spark, d, None))
-query("archive_merge_unsorted", f"with {_SETS} select id as node_id, eff from nodes join sets using (id)")(
-    lambda spark, d: B.merge_version_unsorted(
-        stage(sales_archive(spark, d).withColumn("eff", F.transform("eff", lambda i: i)), "copy"), W.sales_version(spark, d, 10), 10
-    ).select("node_id", ts.ts_text(F.col("eff")).alias("eff"))
+query("diff_unpruned_v4_v5", _DIFF)(lambda spark, d: _diff(spark, d, None))
+
+
+@query("diff_unsorted_v4_v5", _DIFF)
+def diff_unsorted_v4_v5(spark: SparkSession, d: str) -> DataFrame:
+    """The baseline in memory: both versions on the driver, in dictionaries."""
+    rows = [{r["node_id"]: r for r in W.sales_version(spark, d, v).select("node_id", "type", "label", "value").toLocalIterator()} for v in (4, 5)]
+    found = B.diff_local(*[[(k, r["value"]) for k, r in side.items()] for side in rows])
+    out = [((rows[0].get(k) or rows[1][k])["type"], (rows[0].get(k) or rows[1][k])["label"], k, op, old, new) for k, op, old, new in found]
+    return spark.createDataFrame(out, "type string, label string, node_id string, op string, old_value string, new_value string")
+
+
+query("archive_topmost_changes", f"with {_CHANGES} select op, type, count(*) as count from changes c where op = 'change' or not exists (select 1 from changes u where u.id = c.up and u.op = c.op) group by op, type")(
+    lambda spark, d: A.topmost(A.diff_versions(W.sales_version(spark, d, 4), W.sales_version(spark, d, 5))).groupBy("op", "type").count()
 )
-query("archive_topmost_changes")(lambda spark, d: A.topmost(A.diff_versions(W.sales_version(spark, d, 4), W.sales_version(spark, d, 5))).groupBy("op", "type").count())
 
 
 @query(
