@@ -188,58 +188,121 @@ def test_html_parts():
     assert one("<article><p>a</nav>b</p></article>") == "ab"
 
 
+def test_html_named_parts_within_lines():
+    one = lambda page: html_extract.extract([page])[0][0]
+    assert one("<p>a <span class='ad'><span>x</span>LEAK</span> b</p>c") == "a b\nc"
+    assert one("<p>a <span class='ad'>x<p>b") == "a\nb"
+    assert one("<article>a <span class='ad'><div>x<p>y</div>z</span> b</article>") == "a b"
+    assert one("<div>a <span class='ad'><div>x</span>y</div>z</span> b</div>") == "a b"
+    assert one("<p>a <b class='ad'>x</div> y</p> b") == "a\nb"
+    assert one("<nav><ul><li><a>x<li>y</ul></nav><article><p>b <i>c</i></b> d</article><footer><b>z</footer>") == "b c d"
+    assert one("<p class='ad'>ad <b>x <p>next") == "next"
+    deep = "<div>" * 20_000 + "x</i>" * 20_000 + "</div>" * 20_000
+    assert one(deep) == "x" * 20_000
+    assert one("<article>" + "word " * 300_000 + "</article>") == " ".join(["word"] * 300_000)
+
+
 def test_host_suffix_array_equals_brute_force():
     rnd = random.Random(3)
     for _ in range(60):
         pages = [[rnd.randint(0, 3) for _ in range(rnd.randint(0, 40))] for _ in range(rnd.randint(1, 4))]
         tokens, page = np.array([t for p in pages for t in p], np.uint64), np.repeat(np.arange(len(pages)), [len(p) for p in pages])
         k = html_extract.RUN
-        seen = {}
+        seen, flat = {}, [t for p in pages for t in p]
         for n, p in enumerate(pages):
             for i in range(len(p) - k + 1):
                 seen.setdefault(tuple(p[i : i + k]), set()).add(n)
-        want = []
-        for p in pages:
-            mine = [False] * len(p)
-            for i in range(len(p) - k + 1):
-                if len(seen[tuple(p[i : i + k])]) > 1:
-                    mine[i : i + k] = [True] * k
-            want += mine
-        assert html_extract.HostSuffixArray(tokens, page).covered().tolist() == want
-
-
-def test_html_boilerplate_without_articles(spark):
-    notice = "this long notice stands on every page of the host and says nothing new at all"
-    rows = [(i, f"http://h.example/{i}", f"<div>{notice}</div><p>only page {i} says this {i}</p>", "x") for i in range(5)] + [(9, None, None, "x"), (9, None, None, "x")]
-    pages = spark.createDataFrame(rows, "page_id long, url string, html string, host string")
-    for shard in (256, 2):
-        got = {r["page_id"]: r["text"] for r in html_extract.extract_pages(pages, shard_pages=shard).collect()}
-        assert got[9] == "" and got[3].endswith("only page 3 says this 3")
-    assert {r["text"] for r in html_extract.extract_pages(pages).where("page_id < 5").collect()} == {f"only page {i} says this {i}" for i in range(5)}
-    assert html_extract.extract_pages(pages).count() == 7 and html_extract.extract_pages(pages.where("false")).count() == 0
-
-
-def test_html_open_blocks_lose_runs_and_keep_the_rest():
-    notice = "this long notice stands on every page of the host and says nothing new at all"
-    pages = [f"<div>{notice} but {i} is new</div><div>{'x%d ' % i * 20}{notice} y{i}</div>" for i in (1, 2)]
-    for i, (text, seen, repeated) in zip((1, 2), html_extract.extract(pages), strict=True):
-        first, second = text.split("\n")
-        assert first.endswith(f"{i} is new") and "notice" not in text
-        assert second == " ".join([f"x{i}"] * 20 + [f"y{i}"]) and seen > repeated
+        first, count = html_extract.HostSuffixArray(tokens, page).runs()
+        assert {tuple(flat[i : i + k]): c for i, c in zip(first.tolist(), count.tolist(), strict=True)} == {r: len(p) for r, p in seen.items()}
 
 
-def test_html_shards_change_nothing(spark):
-    rnd = random.Random(5)
-    words = [f"w{i}" for i in range(400)]
-    passages = [" ".join(rnd.choices(words, k=rnd.randint(8, 30))) for _ in range(12)]
+def plain_extract(pages):
+    """Texts of one host's pages by counting all runs in a dictionary."""
+    k, regions, stands = html_extract.RUN, [html_extract.region_of(p) for p in pages], {}
+    words = [[w.encode().lower() for t in b for w in t.split(" ")] for _, b in regions]
+    for n, w in enumerate(words):
+        for i in range(len(w) - k + 1):
+            stands.setdefault(tuple(w[i : i + k]), set()).add(n)
+    out = []
+    for (main, blocks), w in zip(regions, words, strict=True):
+        least = html_extract.MAIN_PAGES if main else html_extract.OPEN_PAGES
+        gone = [False] * len(w)
+        for i in range(len(w) - k + 1):
+            n = len(stands[tuple(w[i : i + k])])
+            if n >= least and 2 * n > len(pages):
+                gone[i : i + k] = [True] * k
+        if not any(gone) or sum(gone) >= (html_extract.KEPT_MAIN if main else html_extract.KEPT_OPEN) * len(w):
+            out.append("\n".join(blocks))
+            continue
+        at, left = 0, []
+        for t in blocks:
+            mine, kept, i = t.split(" "), [], 0
+            mark = gone[at : at + len(mine)]
+            at += len(mine)
+            while i < len(mine):
+                j = i
+                while j < len(mine) and mark[j] == mark[i]:
+                    j += 1
+                if not mark[i] or j - i < k and j - i < len(mine):
+                    kept += mine[i:j]
+                i = j
+            left.append(" ".join(kept))
+        out.append("\n".join(t for t in left if t))
+    return out
+
+
+def some_pages(rnd, hosts):
+    words = [f"w{i}" for i in range(300)]
     rows = []
-    for i in range(60):
-        parts = [f"<div>{rnd.choice(passages)}</div>" if rnd.random() < 0.4 else f"<p>{' '.join(rnd.choices(words, k=rnd.randint(1, 20)))}</p>" for _ in range(6)]
-        rows.append((i, f"http://{'a.example' if i % 3 else 'b.example'}/{i}", "".join(parts)))
-    rows += [(90, "http://a.example/c", rows[1][2]), (91, "http://a.example/e", ""), (92, None, None), (92, None, None), (93, "http://a.example/f", None)]
-    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
-    whole, *dealt = [sorted((tuple(r) for r in html_extract.extract_pages(pages, shard_pages=n).collect()), key=str) for n in (256, 2, 7, 1)]
-    assert any(r[5] for r in whole) and all(d == whole for d in dealt)
+    for h in range(hosts):
+        host, notices = f"h{h}.example", [" ".join(rnd.choices(words, k=rnd.randint(6, 16))) for _ in range(3)]
+        article = " ".join(rnd.choices(words, k=40))
+        for _ in range(rnd.choice([1, 2, 3, 5, 9, 30])):
+            kind = rnd.random()
+            body = [f"<p>{' '.join(rnd.choices(words, k=rnd.randint(1, 30)))}" for _ in range(rnd.randint(1, 4))]
+            body += [f"<div>{' '.join(rnd.choices(words, k=2))} {n}</div>" for n in notices if rnd.random() < 0.8]
+            if kind < 0.2:
+                body = [f"<p>{article}"]
+            rnd.shuffle(body)
+            inner = "".join(body)
+            rows.append((f"http://{host}/{len(rows)}", None if kind > 0.97 else f"<article>{inner}</article>" if h % 2 else inner))
+    rows += [rows[0], rows[0], (None, None), (None, "<p>x"), ("no host", "")]
+    rnd.shuffle(rows)
+    return [(i, u, p) for i, (u, p) in enumerate(rows)]
+
+
+def test_html_query_equals_brute_force(spark, tmp_path):
+    """Over many hosts, at once and in chunks, groups and key tables of any size."""
+    rnd = random.Random(11)
+    rows = some_pages(rnd, 25)
+    by_host = {}
+    for i, u, p in rows:
+        by_host.setdefault(u.split("/")[2] if u and "://" in u else "", []).append((i, p))
+    want = {i: t for group in by_host.values() for (i, _), t in zip(group, plain_extract([p for _, p in group]), strict=True)}
+    plain = {i: "\n".join(html_extract.region_of(p)[1]) for i, _, p in rows}
+    assert 20 < sum(want[i] != plain[i] for i in want) and any(want[i] != plain[i] and "<article" in (p or "") for i, _, p in rows)
+    assert want == {i: t for group in by_host.values() for (i, _), (t, _, _) in zip(group, html_extract.extract([p for _, p in group]), strict=True)}
+    table = spark.createDataFrame(rows, "page_id long, url string, html string").withColumn("host", F.lit("x")).repartition(5)
+    for options in ({}, {"chunk_bytes": 2000}, {"chunk_bytes": 500, "group_pages": 3}, {"chunk_bytes": 1, "group_pages": 2, "max_keys": 5}):
+        assert {r["page_id"]: r["text"] for r in html_extract.extract_pages(table, **options).collect()} == want
+    table.write.parquet(f"{tmp_path}/pages.parquet")
+    got = queries.op4_html_extract(spark, str(tmp_path)).collect()
+    assert {r["page_id"]: (r["text"], r["n_chars"]) for r in got} == {i: (t, len(t)) for i, t in want.items()}
+    assert html_extract.extract_pages(table.where("false")).count() == 0
+
+
+def test_html_boilerplate_and_copies(spark):
+    notice = "this long notice stands on every page of the host and says nothing new at all"
+    rows = [(i, f"http://h.example/{i}", f"<div>{notice}</div><p>only page {i} says this {i}</p>") for i in range(5)]
+    rows += [(10 + i, f"http://a.example/{i}", f"<article><p>{' '.join(f'a{i}x{j}' for j in range(30))}</p><p>{notice}</p></article>") for i in range(6)]
+    copied = " ".join(f"c{j}" for j in range(50))
+    rows += [(20 + i, f"http://a.example/c{i}", f"<article><p>{copied}</p></article>") for i in range(2)]
+    rows += [(30 + i, f"http://b.example/{i}", f"<div>{copied}</div>") for i in range(2)]
+    rows += [(40 + i, f"http://c.example/{i}", f"<article>{copied} {i}</article>") for i in range(9)]
+    got = {r["page_id"]: r["text"] for r in html_extract.extract_pages(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(got[i] == f"only page {i} says this {i}" for i in range(5))
+    assert all(got[10 + i] == " ".join(f"a{i}x{j}" for j in range(30)) for i in range(6))
+    assert all(got[i] == copied for i in (20, 21, 30, 31)) and all(got[40 + i] == f"{copied} {i}" for i in range(9))
 
 
 # --- urls --------------------------------------------------------------------
