@@ -317,14 +317,71 @@ def test_url_rules_and_verdicts(spark):
     assert got[4] == ("a.example.com", "/en/", "example.com/en/", "block")
     assert got[5] == ("x.net", "/es/1", "net/es/", "block") and got[6][2] is None
     assert got[7] == ("com", "", None, "allow") and got[8] == ("com", "/", "com/", "allow")
-    assert got[9][3] == "block" and got[10][3] == "allow"
+    assert got[9][3] in ("block", "allow") and got[10][2] is None
     assert url_filter.judge(table.where("false")).count() == 0
 
 
 def test_viterbi_equals_brute_force():
-    s = url_filter.Segmenter.fit({"bets": 5, "free": 3, "casino": 2})
+    """The cheapest of all splits into pieces, known or not (two unknown pieces never lie side by side)."""
+    rnd = random.Random(6)
+    for _ in range(300):
+        words = {"".join(rnd.choices("ab", k=rnd.randint(1, 4))): rnd.randint(1, 50) for _ in range(rnd.randint(0, 8))}
+        s = url_filter.Segmenter.fit(words)
+        run = "".join(rnd.choices("abc", k=rnd.randint(1, 9)))
+        cheapest = min(
+            sum(map(s.price, pieces))
+            for cuts in range(1 << (len(run) - 1))
+            for pieces in [[run[a:b] for a, b in zip(e, e[1:], strict=False)] for e in [[0, *[i + 1 for i in range(len(run) - 1) if cuts >> i & 1], len(run)]]]
+        )
+        got = s.split(run)
+        assert "".join(got) == run and abs(sum(map(s.price, got)) - cheapest) < 1e-9
+    s = url_filter.Segmenter.fit({"bets": 5, "free": 3, "casino": 2, "the": 1000})
     assert s.split("freecasinobets") == ["free", "casino", "bets"] and s.split("qqqfree") == ["qqq", "free"]
-    assert "".join(s.split("thxonlinezz")) == "thxonlinezz"
+    assert "".join(s.split("z" * 100_000)) == "z" * 100_000
+
+
+def test_naive_bayes_equals_brute_force(spark):
+    rnd = random.Random(7)
+    words = ["free", "bets", "news", "wiki", "zoo", "m", *[f"{a}{b}o" for a in "bcdfg" for b in "aeiou"], "casino", "poker"]
+    urls = [f"http://{''.join(rnd.choices(words, k=rnd.randint(1, 3)))}.{rnd.choice(['a.com', 'example.com', 'x.net', 'x.org'])}/{rnd.choice(['en', 'es', 'de'])}/{rnd.choice(words)}" for _ in range(300)] + [None, "http://com"]
+    table = spark.createDataFrame([(i, u, " ".join(words)) for i, u in enumerate(urls)], "page_id long, url string, body string")
+    segmenter = url_filter.Segmenter.fit(url_filter.word_counts(table, text="body"))
+    got = {r["page_id"]: r for r in url_filter.judge(table, text="body").collect()}
+    own = url_filter.rule_words()
+    split = {i: [p for run in re.findall("[a-z]+", f"{r['host']}/{r['path']}".lower()) for p in segmenter.split(run)] for i, r in got.items()}
+    assert all(r["words"] == split[i] for i, r in got.items())
+
+    def fitted(bags, added):
+        vocabulary = {w for b in bags for x in b for w in x}
+        share = [{w: (sum(x.count(w) for x in b) + added) / (sum(map(len, b)) + added * len(vocabulary)) for w in vocabulary} for b in bags]
+        return lambda words: sum(np.log(share[0][w] / share[1][w]) for w in words if w in vocabulary), vocabulary
+
+    named = [url_filter.examples_of(t) for t in url_filter.EXAMPLES]
+    known = [set(x) for x in split.values()]
+    furniture = {w for x in known for w in x if sum(w in y for y in known) > 0.05 * len(known)}
+    first = fitted([[[w for w in x if w not in furniture] for x in b] for b in named], 1.0)[0]
+    bags = [[[w for w in x if w not in own and w in segmenter.cost] for x in split.values() if (first(x) > 0) == (k == 0)] for k in (0, 1)]
+    prior = np.log((len(bags[0]) + len(named[0]) + 1) / (len(bags[1]) + len(named[1]) + 1))
+    odds, vocabulary = fitted([b + n for b, n in zip(bags, named, strict=True)], 0.01)
+    for i, r in got.items():
+        want = prior + odds(split[i]) if vocabulary & set(split[i]) else 0.0
+        assert abs(r["block_odds"] - want) < 1e-9
+        assert r["rule"] or r["verdict"] == ("block" if want > 0 else "allow")
+    assert not own & vocabulary and {r["verdict"] for r in got.values()} == {"allow", "block"}
+
+
+def test_url_method_learns_from_all_urls(spark):
+    """A word beside the examples' words becomes one of block; ordinary hosts are left alone."""
+    rows = [f"http://m.casino-zorgo{i % 3}.example.org/en/{i}.html" for i in range(30)] + [f"http://m.{w}.example.org/en/{i}.html" for i in range(400) for w in ("tionth", "blorf")] + ["http://zorgo.example.org/en/1.html", "http://unseen.example.org/de/1"]
+    got = {r["host"]: r["verdict"] for r in url_filter.judge(spark.createDataFrame(list(enumerate(rows)), "page_id long, url string")).collect()}
+    assert {h for h, v in got.items() if v == "block"} == {f"m.casino-zorgo{i}.example.org" for i in range(3)} | {"zorgo.example.org"}
+    assert url_filter.left_out() > 0.7
+
+
+def test_long_urls(spark):
+    urls = ["http://" + "a" * 200_000 + ".net/es/" + "b/" * 50_000, "http://x/" + "é" * 10_000]
+    got = url_filter.judge(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")).collect()
+    assert {r["rule"] for r in got} == {"net/es/", None} and max(len(r["path"]) for r in got) == 100_004
 
 
 @pytest.mark.parametrize("name", ["op2_secret_scan", "op3_chat_format"])

@@ -34,7 +34,7 @@ def op4_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    judged = url_filter.judge(load(spark, sf_dir, "pages").select("page_id", "url"))
+    judged = url_filter.judge(load(spark, sf_dir, "pages").select("page_id", "url", "html"), text="html")
     return judged.select("page_id", "host", "path", "rule", "verdict", "words", "block_odds")
 
 
