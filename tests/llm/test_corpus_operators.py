@@ -175,6 +175,7 @@ def test_graph_search_recall(spark):
         found.setdefault(r["query_id"], []).append(r)
     assert set(found) == set(range(0, 3000, 20))
     hits = 0
+    assert len(index.cells[32].centres) == 3 and 1 <= index.probes[32] <= 3
     for q, rs in found.items():
         rs.sort(key=lambda r: r["rank"])
         assert [r["rank"] for r in rs] == list(range(1, 21)) and q not in {r["vec_id"] for r in rs}
@@ -186,6 +187,46 @@ def test_graph_search_recall(spark):
     assert hits / (20 * len(found)) >= 0.9
 
 
+def test_graph_recall_on_clusters_and_copies(spark):
+    """At the query's own settings; a query visits a few of many cells, and equal vectors come out by id."""
+    rng = np.random.default_rng(9)
+    centres = rng.normal(size=(60, 24)) * 3
+    x = np.round((centres[rng.integers(0, 60, 6000)] + rng.normal(size=(6000, 24))), 2)
+    x[1000:3000] = np.round(1.5 * x[1000], 2)
+    x[3000:3030] = x[1000] + 0.5
+    rows = [(int(i), [float(v) for v in r]) for i, r in enumerate(x)]
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    index = hnsw.build_index(table, shard_rows=200)
+    out = hnsw.search_index(index, table.where("vec_id % 20 = 0"), 20).collect()
+    assert len(index.cells[24].centres) >= 20 and index.probes[24] < len(index.cells[24].centres)
+    found = {}
+    for r in sorted(out, key=lambda r: r["rank"]):
+        found.setdefault(r["query_id"], []).append(r["vec_id"])
+    assert set(found) == set(range(0, 6000, 20)) and all(len(set(v)) == 20 for v in found.values())
+    hits = seen = 0
+    for q, got in found.items():
+        s = np.einsum("ij,j->i", x, x[q])
+        order = [i for i in np.lexsort((np.arange(len(x)), -s)).tolist() if i != q][:20]
+        least = s[order[-1]]
+        hits += sum(s[i] >= least - 1e-9 for i in got)
+        copies = [i for i in got if 1000 <= i < 3000]
+        assert copies == [i for i in range(1000, 3000) if i != q][: len(copies)]
+        seen += len(copies)
+    assert hits / (20 * len(found)) >= 0.9 and seen > 1000
+
+
+def test_graph_repeated_query_ids(spark):
+    rng = np.random.default_rng(2)
+    rows = [(i, [float(v) for v in rng.normal(size=4)]) for i in range(1, 60)]
+    rows += [(100, [1.0, 0.0, 0.0, 0.0]), (100, [0.0, 1.0, 0.0, 0.0]), (100, [0.0, 1.0, 0.0, 0.0]), (None, [1.0] * 4)]
+    got = hnsw.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), every=100).collect()
+    assert len(got) == 40 and sorted(r["rank"] for r in got) == sorted(2 * list(range(1, 21)))
+    x = np.array([v for _, v in rows[:59]])
+    for axis in (0, 1):
+        best = [int(i) + 1 for i in np.argsort(-x[:, axis])[:20]]
+        assert set(best) <= {r["vec_id"] for r in got}
+
+
 def test_graph_small_and_tied(spark):
     table = spark.createDataFrame([(0, [1.0, 0.0]), (20, [1.0, 0.0]), (7, [1.0, 0.0]), (3, [-1.0, 0.5])], "vec_id long, embedding array<double>")
     got = sorted((r["query_id"], r["rank"], r["vec_id"]) for r in hnsw.nearest(table).collect())

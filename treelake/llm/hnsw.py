@@ -1,21 +1,27 @@
 """Approximate nearest neighbours by one small-world graph per shard.
 
-Rows are dealt to shards by a hash of their id; a shard holds about SHARD_ROWS vectors.
-Each shard's hierarchical navigable small-world graph is stored as flat neighbour arrays:
-nodes are numbered by falling level, so a layer's nodes are a prefix and its links one
-int32 matrix. Insertion and search are numpy over many nodes at once: a batch of new
-nodes searches the graph built so far, is linked to a diverse choice of what it finds
-(batch mates included), and the links back are pruned alike. Every shard answers every
-query block; the shards' results are scored anew in double precision on the original
-vectors and merged.
+Equal vectors are one node, which stands for its smallest ids. A coarse k-means on a
+bounded sample cuts the space into cells of about SHARD_ROWS vectors; a large cell is
+dealt to several shards by a hash. Each shard's hierarchical navigable small-world graph
+is stored as flat neighbour arrays: nodes are numbered by falling level, so a layer's
+nodes are a prefix and its links one int32 matrix. A batch of new nodes is linked to a
+diverse choice of the nearest nodes before them and among them, and the links back are
+pruned alike. The walk of a search is numpy over many queries at once.
+
+A query visits the shards of its nearest cells alone. How many cells is measured: some
+vectors are searched by brute force over all rows, and the number is the least whose cells
+hold COVERED of what was found. On vectors without clusters that is most cells, on
+clustered ones a few. Queries go to shards, in blocks; the shards' results are scored anew
+in double precision on the original vectors and merged.
 
 The measure is the largest inner product. For it, vectors get one more component that
-makes their norms equal, so that nearness in the graph is Euclidean.
+makes their norms equal, so that nearness is Euclidean.
 
 Results: vectors that are null, empty, zero, or hold null or non-finite components take
 no part; neither does a row without an id. Vectors meet only vectors of their own
-length. Ties go to the smaller id. A query's own id is no candidate. Rows of one id
-are separate candidates. An empty table gives an empty result.
+length. Ties go to the smaller id, equal vectors included. A query's own id is no
+candidate. Rows of one id are separate candidates; queries of one id are answered each
+for itself, but once if their vectors are equal too. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -30,15 +36,25 @@ from .common import stage, usable_vector
 
 #: Vectors in a shard, about; queries in a block, about.
 SHARD_ROWS = 8192
-BLOCK_ROWS = 2048
+BLOCK_ROWS = 8192
+#: Most cells of the coarse cut, and rows of the sample it is fitted on (64 a cell, at most).
+MAX_CELLS = 4096
+SAMPLE_ROWS = 1 << 17
+#: Lengths of vectors that get cells of their own; rarer ones have one cell.
+MAX_DIMS = 8
+#: Vectors whose neighbours are found by brute force, and the share of them that the visited cells must hold.
+PROBES = 128
+COVERED = 0.98
 
 
 @dataclass(frozen=True)
 class Settings:
     links: int = 16
     build_width: int = 48
-    search_width: int = 128
+    search_width: int = 96
     batch: int = 512
+    #: Smallest ids that are kept of equal vectors: more than any k.
+    ties: int = 101
 
 
 def _width(s: Settings, layer: int) -> int:
@@ -84,7 +100,7 @@ class Graph:
         far[:, : first.shape[1]] = np.where(first >= 0, self._far(q, np.maximum(first, 0)), np.inf)
         seen[np.broadcast_to(rows, first.shape)[first >= 0], first[first >= 0]] = True
         closed = np.zeros((m, width), bool)
-        step = 1 if width == 1 else 4
+        step = 1 if width == 1 else 8
         live = np.arange(m)
         while len(live):
             key = np.where(closed[live], np.inf, far[live])
@@ -138,24 +154,23 @@ class Graph:
         return np.take_along_axis(ids, pick, 1)
 
     def _insert(self, lo: int, hi: int, level: int) -> None:
+        """Link the nodes lo to hi to a diverse choice of the nearest nodes before them and among them.
+
+        A shard is small, so one matrix product finds the nearest exactly, and faster than
+        walks through the graph would.
+        """
         q = self.x[lo:hi]
-        entry = np.zeros((hi - lo, 1), np.int64)
-        mates = self.half[None, lo:hi] - q @ q.T
-        np.fill_diagonal(mates, np.inf)
-        for layer in range(self.top, -1, -1):
-            limit = min(lo, self.size[layer])
-            if layer > level:
-                entry = self._layer(q, entry, layer, 1, limit)[0]
+        for layer in range(min(self.top, level), -1, -1):
+            limit = min(hi, self.size[layer])
+            far = self.half[None, :limit] - q @ self.x[:limit].T
+            far[np.arange(hi - lo), np.arange(lo, hi)] = np.inf
+            width = min(self.s.build_width, limit - 1)
+            if width <= 0:
                 continue
-            width = self.s.build_width
-            ids, far = self._layer(q, entry, layer, width, limit)
-            entry = ids
-            near = np.argsort(mates, axis=1)[:, :width]
-            both_far = np.concatenate([far, np.take_along_axis(mates, near, 1)], axis=1)
-            both = np.concatenate([ids, near + lo], axis=1)
-            order = np.argsort(both_far, axis=1, kind="stable")[:, :width]
-            both = np.where(np.isfinite(np.take_along_axis(both_far, order, 1)), np.take_along_axis(both, order, 1), -1)
-            chosen = self._choose(q, both, self.s.links)
+            near = np.argpartition(far, width - 1, axis=1)[:, :width]
+            score = np.take_along_axis(far, near, 1)
+            near = np.take_along_axis(near, np.argsort(score, axis=1, kind="stable"), 1)
+            chosen = self._choose(q, near, self.s.links)
             self.links[layer][lo:hi, : chosen.shape[1]] = chosen
             self._link_back(layer, np.arange(lo, hi), chosen)
 
@@ -203,13 +218,14 @@ class Graph:
     # flat form
 
     def pack(self) -> dict[str, bytes]:
-        return {"order": self.order.astype(np.int64).tobytes(), "vectors": self.x.tobytes(), "links": b"".join(x.tobytes() for x in self.links), "sizes": np.array(self.size, np.int64).tobytes()}
+        return {"order": self.order.astype(np.int32).tobytes(), "links": b"".join(x.tobytes() for x in self.links), "sizes": np.array(self.size, np.int64).tobytes()}
 
     @staticmethod
-    def unpack(row: dict[str, bytes], s: Settings) -> Graph:
+    def unpack(row, x: np.ndarray, s: Settings) -> Graph:
+        """The graph of a packed row over the rows x it was built of."""
         g = Graph.__new__(Graph)
-        g.s, g.order = s, np.frombuffer(row["order"], np.int64)
-        g.x = np.frombuffer(row["vectors"], np.float32).reshape(len(g.order), -1)
+        g.s, g.order = s, np.frombuffer(row["order"], np.int32).astype(np.int64)
+        g.x = np.ascontiguousarray(x[g.order], np.float32)
         g.half = 0.5 * np.einsum("ij,ij->i", g.x, g.x)
         g.size = np.frombuffer(row["sizes"], np.int64).tolist()
         g.top, g.links, flat, at = len(g.size) - 1, [], np.frombuffer(row["links"], np.int32), 0
@@ -220,74 +236,233 @@ class Graph:
         return g
 
 
+def _even(x: np.ndarray, norm: float) -> np.ndarray:
+    """Rows with one more component, which makes their norms equal."""
+    return np.column_stack([x, np.sqrt(np.maximum(norm * norm - np.einsum("ij,ij->i", x, x), 0))])
+
+
 def usable(vectors: DataFrame, key: str, vector: str) -> DataFrame:
     """Rows (id, v array<double>, dim) whose vectors can take part."""
     rows = vectors.select(F.col(key).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v")).where("id is not null and v is not null")
     return rows.where(usable_vector("v")).withColumn("dim", F.size("v"))
 
 
-def build_index(vectors: DataFrame, key: str = "vec_id", vector: str = "embedding", settings: Settings = Settings(), shard_rows: int = SHARD_ROWS) -> DataFrame:
-    """One row a shard: dim, shard, ids and originals (binary), and the graph's flat arrays."""
+# --- cells -------------------------------------------------------------------
+
+
+@dataclass
+class Cells:
+    """Centres of the coarse cut for vectors of one length, and the greatest norm."""
+
+    norm: float
+    centres: np.ndarray
+
+    @staticmethod
+    def fit(sample: np.ndarray, norm: float, count: int, rounds: int = 8) -> Cells:
+        """Lloyd's rounds from evenly drawn rows; a centre without rows stays where it is."""
+        x = _even(sample, norm).astype(np.float32)
+        c = x[np.linspace(0, len(x) - 1, min(count, len(x))).astype(np.int64)].copy()
+        for _ in range(rounds if len(c) > 1 else 0):
+            own = Cells._nearest(x, c, 1)[:, 0]
+            total = np.zeros_like(c)
+            np.add.at(total, own, x)
+            n = np.bincount(own, minlength=len(c))
+            c[n > 0] = total[n > 0] / n[n > 0][:, None]
+        return Cells(norm, c)
+
+    @staticmethod
+    def _nearest(x: np.ndarray, c: np.ndarray, k: int) -> np.ndarray:
+        out, half = np.empty((len(x), k), np.int64), 0.5 * np.einsum("ij,ij->i", c, c)
+        for lo in range(0, len(x), 4096):
+            far = half - x[lo : lo + 4096] @ c.T
+            out[lo : lo + 4096] = np.argsort(far, axis=1, kind="stable")[:, :k] if k > 1 else far.argmin(axis=1)[:, None]
+        return out
+
+    def of(self, x: np.ndarray) -> np.ndarray:
+        """The cell of each row."""
+        return self._nearest(_even(x, self.norm).astype(np.float32), self.centres, 1)[:, 0]
+
+    def near(self, q: np.ndarray, k: int) -> np.ndarray:
+        """The k cells nearest to each query, scaled to the rows' norm: its length does not change what is nearest."""
+        q = q * (self.norm / np.sqrt(np.einsum("ij,ij->i", q, q)))[:, None]
+        return self._nearest(np.column_stack([q, np.zeros(len(q))]).astype(np.float32), self.centres, min(k, len(self.centres)))
+
+
+def fit_cells(classes: DataFrame, shard_rows: int) -> dict[int, Cells]:
+    """Cells of the commonest lengths of vectors (dim, v)."""
+    norm = F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))
+    dims = classes.groupBy("dim").agg(F.count("*").alias("n"), F.max(norm).alias("norm")).orderBy(F.desc("n"), "dim").limit(MAX_DIMS).collect()
+    out = {}
+    for r in dims:
+        count = min(MAX_CELLS, -(-r["n"] // shard_rows))
+        if count > 1:
+            rows = min(SAMPLE_ROWS, 64 * count)
+            drawn = F.pmod(F.xxhash64("v", F.lit(7)), F.lit(1 << 30)) < int(min(1.0, 2.0 * rows / r["n"]) * (1 << 30))
+            sample = classes.where((F.col("dim") == r["dim"]) & drawn).select("v").limit(rows).collect()
+            if sample:
+                out[r["dim"]] = Cells.fit(np.array(sorted(x["v"] for x in sample)), r["norm"], count)
+    return out
+
+
+def _placed(rows: DataFrame, cells: dict[int, Cells], probes: dict[int, int] | None = None) -> DataFrame:
+    """rows (dim and v among their columns, v last) with the list of their cells: their own, or the nearest for queries."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            dims = batch.column(batch.schema.get_field_index("dim")).to_numpy()
+            found: list[list[int]] = [[0]] * batch.num_rows
+            for dim in np.unique(dims).tolist():
+                if dim in cells:
+                    mine = np.flatnonzero(dims == dim)
+                    x = np.array(batch.column(batch.num_columns - 1).take(pa.array(mine)).to_pylist(), np.float64)
+                    at = cells[dim].of(x)[:, None] if probes is None else cells[dim].near(x, probes[dim])
+                    for i, c in zip(mine.tolist(), at.tolist(), strict=True):
+                        found[i] = c
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(found, pa.list_(pa.int32()))], names=[*batch.schema.names, "cells"])
+
+    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields] + ["cells array<int>"])
+    return rows.mapInArrow(run, schema)
+
+
+def probe_counts(classes: DataFrame, cells: dict[int, Cells], k: int, covered: float = COVERED) -> dict[int, int]:
+    """Cells a query must visit, by length: brute force of PROBES vectors over all classes (rep, dim, v, cell)."""
+    out = {}
+    for dim, c in cells.items():
+        rows = classes.where(F.col("dim") == dim)
+        drawn = rows.select("rep", "v").orderBy(F.xxhash64("rep", F.lit(11)), "rep").limit(PROBES).collect()
+        asked, own = np.array([r["v"] for r in drawn]), np.array([r["rep"] for r in drawn])
+
+        def best(batches, asked=asked, own=own):
+            import pyarrow as pa
+
+            score, cell = np.full((len(asked), 0), -np.inf), np.zeros((len(asked), 0), np.int64)
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                x = np.array(batch.column(2).to_pylist(), np.float64)
+                mine = np.where(own[:, None] == batch.column(1).to_numpy()[None, :], -np.inf, asked @ x.T)
+                score = np.concatenate([score, mine], axis=1)
+                cell = np.concatenate([cell, np.broadcast_to(batch.column(0).to_numpy(), mine.shape)], axis=1)
+                top = np.argsort(-score, axis=1)[:, :k]
+                score, cell = np.take_along_axis(score, top, 1), np.take_along_axis(cell, top, 1)
+            q = np.repeat(np.arange(len(asked)), score.shape[1])
+            yield pa.RecordBatch.from_arrays([pa.array(q), pa.array(cell.ravel()), pa.array(score.ravel())], names=["q", "cell", "score"])
+
+        found = rows.select(F.col("cell").cast("long").alias("cell"), "rep", "v").mapInArrow(best, "q long, cell long, score double")
+        place = F.row_number().over(Window.partitionBy("q").orderBy(F.desc("score"), "cell"))
+        top = found.where("score > double('-infinity')").withColumn("place", place).where(F.col("place") <= k).select("q", "cell").collect()
+        rank = np.argsort(c.near(asked, len(c.centres)), axis=1)
+        need = np.sort([rank[r["q"], r["cell"]] + 1 for r in top])
+        out[dim] = int(need[min(len(need) - 1, int(np.ceil(covered * len(need))) - 1)]) if len(need) else 1
+    return out
+
+
+# --- index -------------------------------------------------------------------
+
+
+@dataclass
+class Index:
+    """The shards' graphs (a staged table), the classes of equal vectors, the cells, and how many shards each cell has."""
+
+    table: DataFrame
+    classes: DataFrame
+    cells: dict[int, Cells]
+    settings: Settings
+    probes: dict[int, int] | None = None
+
+
+def build_index(vectors: DataFrame, key: str = "vec_id", vector: str = "embedding", settings: Settings = Settings(), shard_rows: int = SHARD_ROWS) -> Index:
+    """One row a shard: dim, cell, sub, ids and originals (binary), and the graph's flat arrays."""
     import pandas as pd
 
-    rows = usable(vectors, key, vector)
-    shards = max(1, -(-rows.count() // shard_rows))
+    place = F.row_number().over(Window.partitionBy("v").orderBy("id"))
+    few = usable(vectors, key, vector).withColumn("place", place).where(F.col("place") <= settings.ties)
+    classes = few.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids")).select(F.col("ids")[0].alias("rep"), "ids", F.size("v").alias("dim"), "v")
+    classes = stage(classes, "hnsw-classes")
+    cells = fit_cells(classes, shard_rows)
+    rows = _placed(classes, cells).withColumn("cell", F.col("cells")[0]).drop("cells")
+    rows = stage(rows, "hnsw-cells") if cells else rows
+    sizes = rows.groupBy("dim", "cell").agg(F.ceil(F.count("*") / shard_rows).cast("int").alias("subs"))
 
     def build(pdf):
-        ids = pdf["id"].to_numpy(np.int64)
+        lists = pdf["ids"].tolist()
         x = np.stack(pdf["v"].to_numpy()).astype(np.float64)
-        norm = np.einsum("ij,ij->i", x, x)
-        extra = np.sqrt(np.maximum(norm.max() - norm, 0))
-        seed = (np.argsort(np.argsort(ids, kind="stable")).astype(np.uint64) * np.uint64(2654435761) + np.uint64(12345)) & np.uint64(0xFFFFFFFF)
-        graph = Graph(np.column_stack([x, extra]), seed.astype(np.int64), settings)
-        return pd.DataFrame([{"dim": int(pdf["dim"].iloc[0]), "shard": int(pdf["shard"].iloc[0]), "ids": ids.tobytes(), "originals": x.tobytes()} | graph.pack()])
+        rep = pdf["rep"].to_numpy(np.int64)
+        seed = (np.argsort(np.argsort(rep, kind="stable")).astype(np.uint64) * np.uint64(2654435761) + np.uint64(12345)) & np.uint64(0xFFFFFFFF)
+        graph = Graph(_even(x, np.sqrt(np.einsum("ij,ij->i", x, x).max())), seed.astype(np.int64), settings)
+        ends = np.cumsum([len(i) for i in lists])
+        head = {c: int(pdf[c].iloc[0]) for c in ("dim", "cell", "sub")}
+        return pd.DataFrame([head | {"ids": np.concatenate(lists).astype(np.int64).tobytes(), "ends": ends.astype(np.int64).tobytes(), "originals": x.tobytes()} | graph.pack()])
 
-    schema = "dim int, shard int, ids binary, originals binary, order binary, vectors binary, links binary, sizes binary"
-    placed = rows.withColumn("shard", F.pmod(F.xxhash64("id"), F.lit(shards)).cast("int"))
-    return placed.groupBy("dim", "shard").applyInPandas(build, schema)
+    schema = "dim int, cell int, sub int, ids binary, ends binary, originals binary, order binary, links binary, sizes binary"
+    dealt = rows.join(sizes, ["dim", "cell"]).withColumn("sub", F.pmod(F.xxhash64("rep"), F.col("subs")).cast("int"))
+    table = stage(dealt.select("dim", "cell", "sub", "rep", "ids", "v").groupBy("dim", "cell", "sub").applyInPandas(build, schema), "hnsw")
+    return Index(table, rows, cells, settings)
 
 
-def search_index(index: DataFrame, queries: DataFrame, k: int, key: str = "vec_id", vector: str = "embedding", settings: Settings = Settings(), block_rows: int = BLOCK_ROWS) -> DataFrame:
+def search_index(index: Index, queries: DataFrame, k: int, key: str = "vec_id", vector: str = "embedding", block_rows: int = BLOCK_ROWS) -> DataFrame:
     """query_id, rank (from 1), vec_id and score (inner product in double) of the k nearest found."""
     import pandas as pd
 
-    asked = usable(queries, key, vector)
-    blocks = max(1, -(-asked.count() // block_rows))
-    asked = asked.withColumn("block", F.pmod(F.xxhash64("id", F.lit(1)), F.lit(blocks)).cast("int"))
-    shards = index.select("dim", "shard")
-    sent = asked.join(shards, "dim")
-    spread = index.select(*[F.col(c).alias(c) for c in index.columns]).withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    settings = index.settings
+    if k >= settings.ties:
+        raise ValueError(f"k must be below {settings.ties}")
+    if index.probes is None:
+        index.probes = probe_counts(index.classes, index.cells, k)
+    asked = usable(queries, key, vector).dropDuplicates(["id", "v"]).select("id", "dim", "v")
+    routed = _placed(asked, index.cells, index.probes).withColumn("cell", F.explode("cells")).drop("cells")
+    routed = stage(routed, "hnsw-queries")
+    load = routed.groupBy("dim", "cell").agg(F.ceil(F.count("*") / block_rows).cast("int").alias("blocks"))
+    shards = index.table.select(*[F.col(c).alias(c) for c in ("dim", "cell", "sub")]).join(load, ["dim", "cell"])
+    sent = routed.join(shards, ["dim", "cell"]).withColumn("block", F.pmod(F.xxhash64("id", "v"), F.col("blocks")).cast("int"))
+    # a shard's graph goes with each block of the queries that visit it
+    graphs = index.table.select(*[F.col(c).alias(c) for c in index.table.columns]).join(load, ["dim", "cell"]).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).drop("blocks")
+    by = ["dim", "cell", "sub", "block"]
 
     def find(left, right):
+        none = pd.DataFrame({"query_id": [], "query": [], "vec_id": [], "score": []})
         if not len(left) or not len(right):
-            return pd.DataFrame({"query_id": [], "vec_id": [], "score": []})
+            return none
         row = right.iloc[0]
-        graph = Graph.unpack(row, settings)
-        ids = np.frombuffer(row["ids"], np.int64)
-        x = np.frombuffer(row["originals"], np.float64).reshape(len(ids), -1)
-        asked_ids = left["id"].to_numpy(np.int64)
+        ids, ends = np.frombuffer(row["ids"], np.int64), np.frombuffer(row["ends"], np.int64)
+        begins = ends - np.diff(ends, prepend=0)
+        x = np.frombuffer(row["originals"], np.float64).reshape(len(ends), -1)
+        graph = Graph.unpack(row, _even(x, np.sqrt(np.einsum("ij,ij->i", x, x).max())), settings)
+        own, number = left["id"].to_numpy(np.int64), left["query"].to_numpy(np.int64)
         q = np.stack(left["v"].to_numpy()).astype(np.float64)
         out = []
-        width = min(max(settings.search_width, 2 * k), len(ids))
+        width = min(max(settings.search_width, 2 * k), len(ends))
         for i in range(0, len(q), 256):
             part = q[i : i + 256]
             found = graph.search(np.column_stack([part, np.zeros(len(part))]), width)
-            own = asked_ids[i : i + 256]
             safe = np.maximum(found, 0)
-            score = np.einsum("qd,qkd->qk", part, x[safe])
-            score = np.where((found >= 0) & (ids[safe] != own[:, None]), score, -np.inf)
-            order = np.lexsort((ids[safe], -score), axis=1)[:, :k]
-            top = np.take_along_axis(score, order, 1)
-            ok = top > -np.inf
-            out.append((np.broadcast_to(own[:, None], top.shape)[ok], np.take_along_axis(ids[safe], order, 1)[ok], top[ok]))
-        return pd.DataFrame({n: np.concatenate([o[j] for o in out]) for j, n in enumerate(("query_id", "vec_id", "score"))})
-
-    hits = sent.groupBy("dim", "shard", "block").cogroup(spread.groupBy("dim", "shard", "block")).applyInPandas(find, "query_id long, vec_id long, score double")
-    place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+            score = np.where(found >= 0, np.einsum("qd,qkd->qk", part, x[safe]), -np.inf)
+            # k + 1 classes hold k others than the query's own id; each stands for its ids
+            order = np.lexsort((ids[begins[safe]], -score), axis=1)[:, : k + 1]
+            top, node = np.take_along_axis(score, order, 1).ravel(), np.take_along_axis(safe, order, 1).ravel()
+            who = np.repeat(np.arange(i, i + len(part)), order.shape[1])
+            node, who, top = node[top > -np.inf], who[top > -np.inf], top[top > -np.inf]
+            size = ends[node] - begins[node]
+            at = np.repeat(begins[node], size) + np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+            hit, who, top = ids[at], np.repeat(who, size), np.repeat(top, size)
+            other = hit != own[who]
+            hit, who, top = hit[other], who[other], top[other]
+            order = np.lexsort((hit, -top, who))
+            hit, who, top = hit[order], who[order], top[order]
+            heads = np.flatnonzero(np.diff(who, prepend=-1))
+            nth = np.arange(len(who)) - np.repeat(heads, np.diff(np.append(heads, len(who))))
+            out.append((own[who[nth < k]], number[who[nth < k]], hit[nth < k], top[nth < k]))
+        return pd.DataFrame({n: np.concatenate([o[j] for o in out]) for j, n in enumerate(("query_id", "query", "vec_id", "score"))})
+
+    sent = sent.withColumn("query", F.xxhash64("v")).select(*by, "id", "query", "v")
+    hits = sent.groupBy(*by).cogroup(graphs.groupBy(*by)).applyInPandas(find, "query_id long, query long, vec_id long, score double")
+    place = F.row_number().over(Window.partitionBy("query_id", "query").orderBy(F.desc("score"), "vec_id"))
     return hits.withColumn("rank", place).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
-def nearest(vectors: DataFrame, k: int = 20, every: int = 20, key: str = "vec_id", vector: str = "embedding", settings: Settings = Settings()) -> DataFrame:
+def nearest(vectors: DataFrame, k: int = 20, every: int = 20, key: str = "vec_id", vector: str = "embedding", settings: Settings = Settings(), shard_rows: int = SHARD_ROWS, block_rows: int = BLOCK_ROWS) -> DataFrame:
     """Search the rows whose id is divisible by every among all rows."""
-    index = stage(build_index(vectors, key, vector, settings), "hnsw")
-    return search_index(index, vectors.where(F.col(key) % every == 0), k, key, vector, settings)
+    index = build_index(vectors, key, vector, settings, shard_rows)
+    return search_index(index, vectors.where(F.col(key) % every == 0), k, key, vector, block_rows)
