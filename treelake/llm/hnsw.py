@@ -45,6 +45,8 @@ MAX_DIMS = 8
 #: Vectors whose neighbours are found by brute force, and the share of them that the visited cells must hold.
 PROBES = 128
 COVERED = 0.98
+#: Rows of the tables of cells and shards (a few integers each) that are broadcast.
+MAX_BROADCAST = 100_000
 
 
 @dataclass(frozen=True)
@@ -359,6 +361,11 @@ def probe_counts(classes: DataFrame, cells: dict[int, Cells], k: int, covered: f
     return out
 
 
+def _few(table: DataFrame) -> DataFrame:
+    """A small table, to be broadcast if it has at most MAX_BROADCAST rows: so the rows beside it are not dealt by cell."""
+    return F.broadcast(table) if table.limit(MAX_BROADCAST + 1).count() <= MAX_BROADCAST else table
+
+
 # --- index -------------------------------------------------------------------
 
 
@@ -384,7 +391,7 @@ def build_index(vectors: DataFrame, key: str = "vec_id", vector: str = "embeddin
     cells = fit_cells(classes, shard_rows)
     rows = _placed(classes, cells).withColumn("cell", F.col("cells")[0]).drop("cells")
     rows = stage(rows, "hnsw-cells") if cells else rows
-    sizes = rows.groupBy("dim", "cell").agg(F.ceil(F.count("*") / shard_rows).cast("int").alias("subs"))
+    sizes = _few(rows.groupBy("dim", "cell").agg(F.ceil(F.count("*") / shard_rows).cast("int").alias("subs")))
 
     def build(pdf):
         lists = pdf["ids"].tolist()
@@ -414,8 +421,8 @@ def search_index(index: Index, queries: DataFrame, k: int, key: str = "vec_id",
     asked = usable(queries, key, vector).dropDuplicates(["id", "v"]).select("id", "dim", "v")
     routed = _placed(asked, index.cells, index.probes).withColumn("cell", F.explode("cells")).drop("cells")
     routed = stage(routed, "hnsw-queries")
-    load = routed.groupBy("dim", "cell").agg(F.ceil(F.count("*") / block_rows).cast("int").alias("blocks"))
-    shards = index.table.select(*[F.col(c).alias(c) for c in ("dim", "cell", "sub")]).join(load, ["dim", "cell"])
+    load = _few(routed.groupBy("dim", "cell").agg(F.ceil(F.count("*") / block_rows).cast("int").alias("blocks")))
+    shards = _few(index.table.select(*[F.col(c).alias(c) for c in ("dim", "cell", "sub")]).join(load, ["dim", "cell"]))
     sent = routed.join(shards, ["dim", "cell"]).withColumn("block", F.pmod(F.xxhash64("id", "v"), F.col("blocks")).cast("int"))
     # a shard's graph goes with each block of the queries that visit it
     graphs = index.table.select(*[F.col(c).alias(c) for c in index.table.columns]).join(load, ["dim", "cell"]).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).drop("blocks")

@@ -32,6 +32,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import drop_staged, stage
+
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 #: Share of all urls from which on a word is furniture (blog, html), which the first model leaves out.
@@ -39,7 +41,7 @@ FURNITURE = 0.05
 #: What naive Bayes adds to every count, for the examples and for all urls.
 ADDED, ADDED_ALL = 1.0, 0.01
 #: Words of the unigram model, and letters of the longest of them.
-VOCABULARY = 50_000
+VOCABULARY = 20_000
 LONGEST = 24
 # Examples of either kind. A name is a few words.
 BLOCK_NAMES = """
@@ -159,12 +161,23 @@ def examples_of(text: str) -> list[list[str]]:
 
 
 def word_counts(urls: DataFrame, url: str = "url", text: str | None = None, vocabulary: int = VOCABULARY, examples: tuple[str, str] = EXAMPLES) -> dict[str, int]:
-    """The commonest words of all texts (without markup) and of what stands alone in all urls, and the examples' words, with their counts."""
+    """The commonest words of all texts (without markup) and of what stands alone in all urls, and the examples' words, with their counts.
+
+    Words as common as one that does not fit the vocabulary are left out with it.
+    """
     host, path = split_url(F.col(url))
     parts = [F.concat_ws("/", host, path)] + ([F.regexp_replace(F.col(text).cast("string"), "<[^>]*>", " ")] if text else [])
     words = urls.select(F.explode(F.regexp_extract_all(F.translate(F.concat_ws(" ", *parts), UPPER, LOWER), F.lit(rf"\b[a-z]{{1,{LONGEST}}}\b"), F.lit(0))).alias("word"))
-    rows = words.groupBy("word").count().orderBy(F.desc("count"), "word").limit(vocabulary).collect()
-    counts = Counter({r["word"]: r["count"] for r in rows})
+    tally = stage(words.groupBy("word").count(), "url-words")
+    # how many words have each count: a top-k of the words themselves would send one from every partition
+    room, least = vocabulary, 1
+    for r in tally.groupBy("count").agg(F.count("*").alias("words")).orderBy(F.desc("count")).toLocalIterator():
+        if r["words"] > room:
+            least = r["count"] + 1
+            break
+        room -= r["words"]
+    counts = Counter({r["word"]: r["count"] for r in tally.where(F.col("count") >= least).collect()})
+    drop_staged(tally)
     counts.update(w for text in examples for name in examples_of(text) for w in name)
     return dict(counts)
 
