@@ -144,6 +144,37 @@ def test_cover_tree_dense_group():
     assert (links == 699).all() and len(forest) == 699
 
 
+def test_cover_tree_counts_whole_nodes():
+    """Clusters tight and loose, between two sides and within one: counts and components as by brute force."""
+    rng = np.random.default_rng(8)
+    for trial in range(12):
+        centres = rng.normal(size=(6, 8))
+        x = np.concatenate([c + rng.normal(size=(rng.integers(1, 60), 8)) * rng.choice([0.001, 0.02, 0.1, 0.2]) for c in centres])
+        side = rng.integers(0, 2, len(x)) if trial % 2 else np.zeros(len(x), int)
+        side[:2] = 0, trial % 2
+        n = rng.integers(1, 5, len(x))
+        unit = x / np.linalg.norm(x, axis=1)[:, None]
+        near = (unit @ unit.T >= 0.98) & ~np.eye(len(x), dtype=bool)
+        if trial % 2:
+            near &= side[:, None] != side[None, :]
+        links, forest = cover_tree.link_blocks(np.arange(len(x)), n, x, side, 0.98)
+        assert links.tolist() == (near * n[None, :]).sum(1).tolist()
+        want = brute_groups(len(x), lambda i, j, near=near: near[i, j])
+        have = {frozenset(p) for p in forest}
+        assert brute_groups(len(x), lambda i, j, have=have: frozenset((i, j)) in have) == want
+
+
+def test_cover_tree_cells_lose_no_link():
+    rng = np.random.default_rng(4)
+    for dims in (2, 3, 8):
+        x = rng.normal(size=(600, dims))
+        x = (x / np.linalg.norm(x, axis=1)[:, None]).astype(np.float32)
+        own, visits = cover_tree.cells_and_visits(x, x[rng.choice(600, 12, replace=False)], 0.2)
+        i, j = np.nonzero(x @ x.T >= 0.98)
+        assert all(own[a] == own[b] or own[b] in visits[a] or own[a] in visits[b] for a, b in zip(i.tolist(), j.tolist(), strict=True))
+        assert sum(map(len, visits)) < 600 * 6
+
+
 def test_cover_tree_links_in_any_row_order():
     rng = np.random.default_rng(2)
     angles = [np.array([0, 0.25, 0.10])]

@@ -1,12 +1,17 @@
 """Exact near-duplicate pairs of vectors of one label, by dual traversal of cover trees.
 
 Vectors are scaled to norm one, where cosine >= t is distance <= sqrt(2 - 2t). Equal
-vectors of a label are one class with a count. The classes of a label are dealt to
-blocks of about BLOCK_ROWS; for every pair of a label's blocks one task builds a cover
-tree of each (nested levels of centres with halving radii; every node keeps the greatest
-distance to what hangs below it) and walks both together. A pair of nodes whose centres
-lie further apart than both covering radii and the threshold is dropped with all below
-it. What reaches the leaves is confirmed by cosine in double precision.
+vectors of a label are one class with a count. A label of more than BLOCK_ROWS classes is
+cut into cells around centres drawn from it: a class lies in the cell of its nearest
+centre and visits every later cell that it may have a link into, which is every one whose
+boundary it is not further from than the threshold. So blocks far apart never meet, and no
+link is lost. A cell's own classes and its visitors are dealt to blocks of about
+BLOCK_ROWS, and for each pair of blocks one task builds a cover tree of either (nested
+levels of centres with halving radii; every node keeps the greatest distance to what hangs
+below it) and walks both together. A pair of nodes whose centres lie further apart than
+both covering radii and the threshold is dropped with all below it; a pair that lies
+within the threshold as a whole is counted as a product. What reaches the leaves is
+confirmed by cosine in double precision.
 
 A task gives each class's number of linked vectors and a spanning forest of its links,
 never the pairs, so that a dense group of copies costs rows in proportion to its size.
@@ -24,9 +29,11 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, stage, usable_vector
+from .common import components, drop_staged, stage, usable_vector
 
 BLOCK_ROWS = 2048
+#: Centres in all, about, that are drawn and sent to the tasks; beyond it cells grow and are cut into blocks.
+MAX_CENTRES = 1 << 16
 #: Radius of the widest level; the diameter of the unit sphere is 2.
 WIDEST = 1.0
 LEVELS = 4
@@ -65,6 +72,7 @@ class CoverTree:
         owner_of.append(np.arange(n))
         centres_of.append(np.arange(n))
         self.centres = centres_of
+        self.owner = owner_of
         self.cover = []
         self.children = []
         for level, (owner, centres) in enumerate(zip(owner_of, centres_of, strict=True)):
@@ -88,7 +96,7 @@ def _distance(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 def close_pairs(a: CoverTree, b: CoverTree, limit: float):
-    """Pairs of point numbers (arrays) within limit, or a little beyond, by dual traversal; in pieces."""
+    """Dual traversal, in pieces: (level, i, j), node pairs that lie within limit as a whole, or points (level LEVELS) within it or a little beyond."""
     same = a is b
     tables: dict[int, np.ndarray] = {}
 
@@ -107,6 +115,7 @@ def close_pairs(a: CoverTree, b: CoverTree, limit: float):
             first = last
 
     def keep(level: int, i: np.ndarray, j: np.ndarray, twin: np.ndarray | bool):
+        """The pairs to follow, and those that lie within the limit as a whole."""
         if same:
             # only children of one node come in both orders; (i, j) of two nodes comes once, whichever number is the greater
             ok = (i <= j) | ~np.asarray(twin)
@@ -119,24 +128,65 @@ def close_pairs(a: CoverTree, b: CoverTree, limit: float):
             dot = tables[level][i, j]
         else:
             dot = np.einsum("kd,kd->k", a.x[ca], b.x[cb])
-        ok = np.sqrt(np.maximum(2 - 2 * dot, 0)) <= a.cover[level][i] + b.cover[level][j] + limit + SLACK
-        return i[ok], j[ok]
+        apart, reach = np.sqrt(np.maximum(2 - 2 * dot, 0)), a.cover[level][i] + b.cover[level][j]
+        whole = apart + reach <= limit - SLACK if level < LEVELS else np.zeros(len(i), bool)
+        ok = (apart <= reach + limit + SLACK) & ~whole
+        return (i[ok], j[ok]), (i[whole], j[whole])
 
     def walk(level: int, i: np.ndarray, j: np.ndarray):
         if not len(i):
             return
         if level == LEVELS:
-            yield i, j
+            yield level, i, j
             return
         for x, y, twin in below(level, i, j):
-            yield from walk(level + 1, *keep(level + 1, x, y, twin))
+            more, whole = keep(level + 1, x, y, twin)
+            if len(whole[0]):
+                yield level + 1, *whole
+            yield from walk(level + 1, *more)
 
     tops, others = len(a.centres[0]), len(b.centres[0])
     step = max(1, PAIRS // max(1, others))
     for lo in range(0, tops, step):
         i = np.repeat(np.arange(lo, min(tops, lo + step)), others)
         j = np.tile(np.arange(others), min(tops, lo + step) - lo)
-        yield from walk(0, *keep(0, i, j, True))
+        more, whole = keep(0, i, j, True)
+        if len(whole[0]):
+            yield 0, *whole
+        yield from walk(0, *more)
+
+
+class Forest:
+    """Components of numbered points, and the links that joined them."""
+
+    def __init__(self, n: int) -> None:
+        self.label = np.arange(n)
+        self.links: list[tuple[int, int]] = []
+
+    def join(self, p: np.ndarray, q: np.ndarray) -> None:
+        """Unite the ends of links; only those that join different components are looked at one by one."""
+        lp, lq = self.label[p], self.label[q]
+        new = np.flatnonzero(lp != lq)
+        if not len(new):
+            return
+        pair = np.unique(np.stack([np.minimum(lp, lq)[new], np.maximum(lp, lq)[new]], 1), axis=0, return_index=True)
+        parent: dict[int, int] = {}
+
+        def find(k: int) -> int:
+            while parent.setdefault(k, k) != k:
+                parent[k] = parent[parent[k]]
+                k = parent[k]
+            return k
+
+        for (x, y), at in zip(pair[0].tolist(), new[pair[1]].tolist(), strict=True):
+            rx, ry = find(x), find(y)
+            if rx != ry:
+                parent[max(rx, ry)] = min(rx, ry)
+                self.links.append((int(p[at]), int(q[at])))
+        to = np.arange(len(self.label))
+        for k in list(parent):
+            to[k] = find(k)
+        self.label = to[self.label]
 
 
 def link_blocks(ids: np.ndarray, counts: np.ndarray, x: np.ndarray, side: np.ndarray, threshold: float) -> tuple[np.ndarray, list[tuple[int, int]]]:
@@ -148,16 +198,34 @@ def link_blocks(ids: np.ndarray, counts: np.ndarray, x: np.ndarray, side: np.nda
     b = a if not len(where[1]) else CoverTree(unit[where[1]])
     at_a, at_b = where[0], where[0] if b is a else where[1]
     links = np.zeros(len(ids), np.int64)
-    parent = np.arange(len(ids))
-    forest = []
-
-    def find(k: int) -> int:
-        while parent[k] != k:
-            parent[k] = parent[parent[k]]
-            k = parent[k]
-        return k
-
-    for i, j in close_pairs(a, b, float(np.sqrt(max(2 - 2 * threshold, 0)))):
+    forest = Forest(len(ids))
+    # links counted by node, and nodes whose points are all joined already
+    weight = [[np.bincount(own, counts[at], len(c)).astype(np.int64) for own, c in zip(t.owner, t.centres, strict=True)] for t, at in ((a, at_a), (b, at_b))]
+    more = [[np.zeros(len(c), np.int64) for c in t.centres] for t in (a, b)]
+    joined = [[np.zeros(len(c), bool) for c in t.centres] for t in (a, b)]
+    within = [np.zeros(len(c), bool) for c in a.centres]
+    for level, i, j in close_pairs(a, b, float(np.sqrt(max(2 - 2 * threshold, 0)))):
+        if level < LEVELS:
+            twin = (i == j) & (a is b)
+            within[level][i[twin]] = True
+            np.add.at(more[0][level], i, weight[1][level][j])
+            np.add.at(more[1 if b is not a else 0][level], j[~twin], weight[0][level][i[~twin]])
+            for t, at, k, nodes in ((a, at_a, 0, i), (b, at_b, 1 if b is not a else 0, j)):
+                fresh = np.unique(nodes[~joined[k][level][nodes]])
+                if len(fresh):
+                    joined[k][level][fresh] = True
+                    mine = np.flatnonzero(np.isin(t.owner[level], fresh))
+                    partner = t.owner[level][mine]
+                    if b is a:
+                        forest.join(at[mine], at[t.centres[level][partner]])
+                    else:  # points of one node need not link with each other: each is joined to the other side's centre
+                        first = np.zeros(len(t.centres[level]), np.int64)
+                        far, other = (j, b.centres[level]) if k == 0 else (i, a.centres[level])
+                        first[nodes[::-1]] = other[far[::-1]]
+                        forest.join(at[mine], (at_b if k == 0 else at_a)[first[partner]])
+            keep = ~twin
+            forest.join(at_a[a.centres[level][i[keep]]], at_b[b.centres[level][j[keep]]])
+            continue
         i, j = at_a[i], at_b[j]
         ok = i != j
         i, j = i[ok], j[ok]
@@ -167,30 +235,104 @@ def link_blocks(ids: np.ndarray, counts: np.ndarray, x: np.ndarray, side: np.nda
             p, q = p[ok], q[ok]
             np.add.at(links, p, counts[q])
             np.add.at(links, q, counts[p])
-            for u, v in zip(p.tolist(), q.tolist(), strict=True):
-                ru, rv = find(u), find(v)
-                if ru != rv:
-                    parent[max(ru, rv)] = min(ru, rv)
-                    forest.append((int(ids[u]), int(ids[v])))
-    return links, forest
+            forest.join(p, q)
+    for k, (t, at) in enumerate(((a, at_a), (b, at_b))[: 1 if b is a else 2]):
+        for level, own in enumerate(t.owner[:LEVELS]):
+            links[at] += more[k][level][own]
+            if b is a:  # a node that lies within the limit of itself counted each class as its own partner
+                links[at] -= np.where(within[level][own], counts[at], 0)
+    return links, [(int(ids[u]), int(ids[v])) for u, v in forest.links]
+
+
+def _unit(x: np.ndarray) -> np.ndarray:
+    return (x / np.sqrt(np.einsum("ij,ij->i", x, x))[:, None]).astype(np.float32)
+
+
+def cells_and_visits(x: np.ndarray, centres: np.ndarray, limit: float) -> tuple[np.ndarray, list[list[int]]]:
+    """The cell of each unit vector, and the later cells whose boundary lies within limit of it: only there can it have a link outside its own.
+
+    The signed distance to the plane between two centres changes no faster than the point
+    moves, and is not positive for what lies nearer to the other centre.
+    """
+    square = 2 - 2 * np.minimum(x @ centres.T, 1)
+    own = square.argmin(axis=1)
+    apart = np.sqrt(np.maximum(2 - 2 * (centres[own] @ centres.T), 0))
+    reach = square - square[np.arange(len(x)), own][:, None] <= 2 * apart * (limit + SLACK) + SLACK
+    reach &= np.arange(len(centres))[None, :] > own[:, None]
+    cuts = np.cumsum(reach.sum(axis=1))[:-1]
+    return own, [v.tolist() for v in np.split(np.nonzero(reach)[1], cuts)]
+
+
+def _celled(classes: DataFrame, sizes: DataFrame, limit: float, block_rows: int) -> DataFrame:
+    """classes (label, dim, rep, n, v) with the cell they lie in, and the list of cells they visit."""
+    import pyarrow as pa
+
+    large = sizes.where(F.col("size") > block_rows)
+    total = large.agg(F.sum("size")).first()[0]
+    plain = classes.select("*", F.lit(0).alias("cell"), F.array().cast("array<int>").alias("visits"))
+    if not total:
+        return plain
+    share = min(2.0 / block_rows, MAX_CENTRES / total)
+    drawn = F.pmod(F.xxhash64("rep", F.lit(3)), F.lit(1 << 40)) < int(share * (1 << 40))
+    rows = classes.where(drawn).join(large.select("label", "dim"), ["label", "dim"], "left_semi").select("label", "dim", "rep", "v").limit(2 * MAX_CENTRES).collect()
+    known: dict[tuple[str, int], list] = {}
+    for r in sorted(rows, key=lambda r: r["rep"]):
+        known.setdefault((r["label"], r["dim"]), []).append(r["v"])
+    centres = {k: _unit(np.array(v, np.float64)) for k, v in known.items() if len(v) > 1}
+    place = classes.columns.index("v")
+
+    def run(batches):
+        for whole in batches:
+            for lo in range(0, whole.num_rows, 2048):
+                batch = whole.slice(lo, 2048)
+                cell, visits = np.zeros(batch.num_rows, np.int32), [[]] * batch.num_rows
+                groups: dict[tuple[str, int], list[int]] = {}
+                for i, k in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)):
+                    if k in centres:
+                        groups.setdefault(k, []).append(i)
+                for k, at in groups.items():
+                    flat = batch.column(place).take(pa.array(at)).flatten().to_numpy(zero_copy_only=False).reshape(len(at), -1)
+                    own, beyond = cells_and_visits(_unit(flat), centres[k], limit)
+                    cell[at] = own
+                    for i, b in zip(at, beyond, strict=True):
+                        visits[i] = b
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(cell), pa.array(visits, pa.list_(pa.int32()))], names=[*batch.schema.names, "cell", "visits"])
+
+    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in classes.schema.fields] + ["cell int", "visits array<int>"])
+    return classes.mapInArrow(run, schema) if centres else plain
 
 
-def near_vectors(vectors: DataFrame, threshold: float = 0.98, key: str = "vec_id", vector: str = "embedding", label: str = "label") -> DataFrame:
+def near_vectors(vectors: DataFrame, threshold: float = 0.98, key: str = "vec_id", vector: str = "embedding", label: str = "label", block_rows: int | None = None) -> DataFrame:
     """id, n_links (other vectors linked directly), component_id (least id reachable) and kept."""
     import pandas as pd
 
+    block_rows = block_rows or BLOCK_ROWS
     named = vectors.select(F.col(key).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v"), F.col(label).cast("string").alias("label")).where("id is not null")
     fit = F.col("label").isNotNull() & F.coalesce(usable_vector("v"), F.lit(False))
     rows = named.where(fit).withColumn("dim", F.size("v"))
     same = rows.groupBy("label", "dim", "v").agg(F.min("id").alias("rep"), F.count("*").alias("n"))
-    classes = stage(same, "ct-class")
+    classes = stage(same.select("label", "dim", "rep", "n", "v"), "ct-class")
     sizes = classes.groupBy("label", "dim").agg(F.count("*").alias("size"))
-    blocks = sizes.select("label", "dim", F.ceil(F.col("size") / BLOCK_ROWS).cast("int").alias("blocks"))
-    placed = classes.join(blocks, ["label", "dim"]).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    # a block meets itself and every other block of its label once
-    meets = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(F.least("own", o).alias("a"), F.greatest("own", o).alias("b")))
-    tasks = placed.select("label", "dim", "rep", "n", "v", "own", F.explode(meets).alias("pair")).select(
-        "label", "dim", F.col("pair.a").alias("a"), F.col("pair.b").alias("b"), "rep", "n", "v", (F.col("own") != F.col("pair.a")).cast("int").alias("side")
+    celled = _celled(classes, sizes, float(np.sqrt(max(2 - 2 * threshold, 0))), block_rows)
+    lives = celled.select("label", "dim", "cell", F.lit(0).alias("visitor"), "rep", "n", "v")
+    visits = celled.where(F.size("visits") > 0).select("label", "dim", F.explode("visits").alias("cell"), F.lit(1).alias("visitor"), "rep", "n", "v")
+    met = stage(lives.unionByName(visits), "ct-cells")
+    count = lambda side: F.ceil(F.count(F.when(F.col("visitor") == side, 1)) / block_rows).cast("int")
+    blocks = met.groupBy("label", "dim", "cell").agg(count(0).alias("own_blocks"), count(1).alias("visitor_blocks")).where("own_blocks > 0")
+    if blocks.limit(MAX_CENTRES + 1).count() <= MAX_CENTRES:
+        blocks = F.broadcast(blocks)
+    own_block = F.pmod(F.xxhash64("rep"), F.greatest("own_blocks", F.lit(1))).cast("int")
+    visitor_block = F.pmod(F.xxhash64("rep", F.lit(1)), F.greatest("visitor_blocks", F.lit(1))).cast("int")
+    placed = met.join(blocks, ["label", "dim", "cell"]).withColumn("own", F.when(F.col("visitor") == 0, own_block).otherwise(visitor_block))
+    # an own block meets itself, every other own block once, and every block of visitors
+    span = lambda n: F.slice(F.sequence(F.lit(0), F.greatest(n, F.lit(1))), F.lit(1), n)
+    at_home = F.transform(span(F.col("own_blocks")), lambda o: F.struct(F.least("own", o).alias("a"), F.greatest("own", o).alias("b")))
+    guests = F.transform(span(F.col("visitor_blocks")), lambda w: F.struct(F.col("own").alias("a"), (F.col("own_blocks") + w).alias("b")))
+    abroad = F.transform(span(F.col("own_blocks")), lambda o: F.struct(o.alias("a"), (F.col("own_blocks") + F.col("own")).alias("b")))
+    meets = F.when(F.col("visitor") == 0, F.concat(at_home, guests)).otherwise(abroad)
+    side = F.when(F.col("visitor") == 1, 1).otherwise((F.col("own") != F.col("pair.a")).cast("int"))
+    tasks = placed.select("label", "dim", "cell", "visitor", "rep", "n", "v", "own", F.explode(meets).alias("pair")).select(
+        "label", "dim", "cell", F.col("pair.a").alias("a"), F.col("pair.b").alias("b"), "rep", "n", "v", side.alias("side")
     )
 
     def run(pdf):
@@ -204,7 +346,7 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.98, key: str = "vec_id
         edges = pd.DataFrame({"rep": [u for u, _ in forest], "other": [v for _, v in forest], "links": 0})
         return pd.concat([counted, edges]).astype("int64") if len(some) else empty
 
-    found = stage(tasks.groupBy("label", "dim", "a", "b").applyInPandas(run, "rep long, other long, links long"), "ct-links")
+    found = stage(tasks.groupBy("label", "dim", "cell", "a", "b").applyInPandas(run, "rep long, other long, links long"), "ct-links")
     totals = found.where("links > 0").groupBy("rep").agg(F.sum("links").alias("links"))
     labels = components(found.where("links = 0").select(F.col("rep").alias("a"), F.col("other").alias("b")))
     joined = classes.join(totals, "rep", "left").join(labels.withColumnRenamed("node", "rep"), "rep", "left")
