@@ -127,7 +127,9 @@ def test_language_gradients():
     x, y = rng.integers(0, 256, (4, 40)).astype(np.int16), np.array([0, 1, 1, 0])
     loss = lambda: -np.log(net.probabilities(x)[np.arange(4), y]).mean()
     grads = net.gradients(x, y)
-    for name in ("out", "conv", "bias"):
+    x[0, -5:] = language_id.PAD
+    grads = net.gradients(x, y)
+    for name in ("out", "conv", "bias", "bytes", "base"):
         flat, g = net.p[name].reshape(-1), grads[name].reshape(-1)
         i = int(np.abs(g).argmax())
         old, step = flat[i], 1e-2
@@ -139,6 +141,34 @@ def test_language_gradients():
         assert abs((up - down) / (2 * step) - g[i]) < 0.1 * abs(g[i]) + 1e-3
 
 
+def plain_score(net, text):
+    """Mean probabilities over all windows of a text, byte by byte."""
+    raw, total, span = text.encode(), 0, net.span
+    starts = range(0, len(raw), language_id.WINDOW)
+    for a in starts:
+        window = list(raw[a : a + language_id.WINDOW + span - 1])
+        window += [language_id.PAD] * (language_id.WINDOW + span - 1 - len(window))
+        x = net.p["bytes"][window].astype(np.float64)
+        conv = np.array([sum(x[i + k] @ net.p["conv"][k] for k in range(span)) for i in range(language_id.WINDOW)])
+        z = np.maximum(conv.max(axis=0) + net.p["bias"], 0) @ net.p["out"] + net.p["base"]
+        total = total + np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+    return total / len(starts)
+
+
+def test_language_forward_equals_brute_force(spark):
+    rnd = random.Random(1)
+    net = language_id.ByteNet(["a", "b", "c"], language_id.Settings(filters=3))
+    # one text beyond 64 * 16 windows, with a boundary in each piece; one text a byte longer than a window
+    texts = ["".join(rnd.choices("abcdé ", k=n)) + "x" for n in (1, 200, 255, 256, 600, 300_000)]
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in language_id.predict(docs(spark, texts), net).collect()}
+    for i, t in enumerate(texts):
+        want = plain_score(net, t)
+        assert got[i][0] == net.labels[want.argmax()] and abs(got[i][1] - want.max()) < 1e-4
+    for p in ("out", "base"):
+        net.p[p][:] = 0
+    assert {(r["lang_pred"], round(r["score"], 6)) for r in language_id.predict(docs(spark, texts), net).collect()} == {("a", round(1 / 3, 6))}
+
+
 # --- chat --------------------------------------------------------------------
 
 

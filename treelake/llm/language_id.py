@@ -26,6 +26,8 @@ from pyspark.sql import functions as F
 from .common import letters, tidy, utf8_buffers
 
 WINDOW = 256
+#: Stands behind the end of a text; no byte.
+PAD = 256
 UNKNOWN = "und"
 
 
@@ -104,17 +106,26 @@ class ByteNet:
         return g
 
 
-def windows_of(raw: np.ndarray, at: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray]:
-    """Fixed-length windows (pad 256) of every text, and the text each belongs to."""
-    size = np.diff(at)
-    count = -(-size // WINDOW)
-    owner = np.repeat(np.arange(len(size)), count)
+def window_starts(at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where the windows of texts laid end to end begin, and the text each belongs to."""
+    count = -(-np.diff(at) // WINDOW)
+    owner = np.repeat(np.arange(len(count)), count)
     nth = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-    start = at[owner] + nth * WINDOW
+    return at[owner] + nth * WINDOW, owner
+
+
+def windows_at(raw: np.ndarray, start: np.ndarray, end: np.ndarray, span: int) -> np.ndarray:
+    """Fixed-length windows from start on; what lies behind the end of their text is PAD."""
+    if not len(start):
+        return np.empty((0, WINDOW + span - 1), np.int16)
     where = start[:, None] + np.arange(WINDOW + span - 1)
-    inside = where < at[owner + 1][:, None]
-    out = np.where(inside, raw[np.minimum(where, max(len(raw) - 1, 0))] if len(raw) else 0, 256).astype(np.int16)
-    return out, owner
+    return np.where(where < end[:, None], raw[np.minimum(where, len(raw) - 1)].astype(np.int16), np.int16(PAD))
+
+
+def windows_of(raw: np.ndarray, at: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray]:
+    """The windows of every text, and the text each belongs to."""
+    start, owner = window_starts(at)
+    return windows_at(raw, start, at[owner + 1], span), owner
 
 
 def fit(texts: list[bytes], labels: list[str], settings: Settings) -> ByteNet:
@@ -189,14 +200,10 @@ def predict(docs: DataFrame, net: ByteNet | None, text: str = "text", label: str
                 part = batch.slice(lo, 512)
                 raw, at = utf8_buffers(part.column(place))
                 total = np.zeros((part.num_rows, len(net.labels)))
-                # a few texts at a time, a long text in pieces of its own
-                step = 64 * CHUNK * WINDOW
-                for d0, d1 in _spans(at, step):
-                    for a in range(at[d0], max(at[d1], at[d0] + 1), step) if d1 == d0 + 1 else (at[d0],):
-                        local = np.array([a, min(a + step, at[d1])]) if d1 == d0 + 1 else at[d0 : d1 + 1]
-                        x, owner = windows_of(raw, local, net.span)
-                        for i in range(0, len(x), CHUNK):
-                            np.add.at(total, d0 + owner[i : i + CHUNK], net.probabilities(x[i : i + CHUNK]))
+                start, owner = window_starts(at)
+                for i in range(0, len(start), CHUNK):
+                    x = windows_at(raw, start[i : i + CHUNK], at[owner[i : i + CHUNK] + 1], net.span)
+                    np.add.at(total, owner[i : i + CHUNK], net.probabilities(x))
                 mass = total.sum(axis=1)
                 pick = total.argmax(axis=1)
                 sure = np.where(mass > 0, total[np.arange(len(pick)), pick] / np.maximum(mass, 1e-30), 0.0)
@@ -210,15 +217,6 @@ def predict(docs: DataFrame, net: ByteNet | None, text: str = "text", label: str
     return out.withColumns({label: F.when(known, F.col(label)).otherwise(UNKNOWN), score: F.when(known, F.col(score)).otherwise(0.0)})
 
 
-def _spans(at: np.ndarray, step: int):
-    """Row ranges of about step bytes; a longer text is a range of its own."""
-    d = 0
-    while d < len(at) - 1:
-        e = max(d + 1, int(np.searchsorted(at, at[d] + step, side="right")) - 1)
-        yield d, e
-        d = e
-
-
 def held_out(key: str = "doc_id") -> Column:
     """Whether a row is kept from training: checksum of its key divisible by 5."""
     return F.coalesce(F.crc32(F.col(key).cast("string")) % 5 == 0, F.lit(False))
