@@ -55,6 +55,7 @@ def test_near_duplicates_equal_brute_force(spark, monkeypatch):
     table = spark.createDataFrame([(i, t, 1, "x") for i, t in enumerate(texts)], "doc_id long, text string, n long, bucket string")
     for block, one_task in ((512, 100_000), (16, 0)):
         monkeypatch.setattr(minhash, "BLOCK_CLASSES", block)
+        monkeypatch.setattr(common, "HOT_ROWS", block)
         monkeypatch.setattr(minhash, "components", lambda e, limit=one_task: common.components(e, one_task_edges=limit))
         got = {r["doc_id"]: r for r in minhash.near_duplicates(table).collect()}
         assert [got[i]["component_id"] for i in range(len(texts))] == want
@@ -68,6 +69,17 @@ def test_near_duplicates_odd_tables(spark):
     assert got == [("3", "3"), ("5", "3"), ("5", "3"), ("None", "None"), ("None", "None")]
     assert sorted(str(r[0]) for r in minhash.keep_one(table).select("doc_id").collect()) == ["3", "None", "None"]
     assert minhash.near_duplicates(table.where("false")).count() == 0
+    thrice = spark.createDataFrame([(3, "a b c d", 1), (3, "a b c d", 2), (4, "a b c d", 1), (5, None, 1), (5, "x y z", 1)], "doc_id long, text string, nth__ int")
+    assert sorted((r["doc_id"], r["text"]) for r in minhash.keep_one(thrice).select("doc_id", "text").collect()) == [(3, "a b c d"), (5, None)]
+    assert minhash.keep_one(thrice.where("false")).columns == thrice.columns
+
+
+def test_spread_join(spark):
+    many = spark.range(5000).select(F.when(F.col("id") < 4000, 1).otherwise(F.col("id")).alias("k"), "id")
+    one = spark.createDataFrame([(1, "hot"), (4001, "a"), (9999, "none")], "k long, v string")
+    for how in ("inner", "left"):
+        got = sorted(map(str, common.spread_join(many, one, "k", "id", how, 100).select("k", "id", "v").collect()))
+        assert got == sorted(map(str, many.join(one, "k", how).select("k", "id", "v").collect()))
 
 
 def test_super_minhash_estimates():

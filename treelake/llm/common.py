@@ -21,10 +21,12 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share. A private one is made only where none is named (tests)."""
+    """The folder all executors share. A private one is made only where none is named and all runs on one machine (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir names no folder: executors on several machines need a shared one")
     kept = getattr(spark, "_treelake_shared", None)
     if kept is None:
         kept = spark._treelake_shared = "file://" + tempfile.mkdtemp(prefix="treelake-")
@@ -118,6 +120,34 @@ def letters(c: Column) -> Column:
     return c.rlike(r"\p{L}")
 
 
+# --- hot keys ----------------------------------------------------------------
+
+#: Rows of one key that a join leaves together, and hot keys that are broadcast.
+HOT_ROWS = 512
+MAX_HOT = 100_000
+
+
+def spread_join(many: DataFrame, one: DataFrame, key: str, by: str, how: str = "inner", hot_rows: int | None = None, counted: DataFrame | None = None) -> DataFrame:
+    """many joined with one (a row a key at most) on key, the rows of a hot key dealt to several partitions.
+
+    Keys of more than hot_rows rows get as many salts as they have times that, chosen by a
+    hash of column by; one's row of such a key is repeated for each. counted is a cheaper
+    table with the keys of many. The counts meet on the map side, and each hot key
+    stands for hot_rows rows at least, so their table is small; it is broadcast up to MAX_HOT.
+    """
+    hot_rows = hot_rows or HOT_ROWS
+    hot = (many if counted is None else counted).groupBy(key).agg(F.count("*").alias("hot__")).where(F.col("hot__") > hot_rows).select(key, F.ceil(F.col("hot__") / hot_rows).cast("int").alias("salts__"))
+    hot = stage(hot, "hot-keys")
+    few = hot.limit(MAX_HOT + 1).count()
+    if not few:
+        return many.join(one, key, how)
+    if few <= MAX_HOT:
+        hot = F.broadcast(hot)
+    spread = many.join(hot, key, "left").withColumn("salt__", F.when(F.col("salts__").isNull(), 0).otherwise(F.pmod(F.xxhash64(by, F.lit(5)), F.col("salts__"))).cast("int"))
+    dealt = one.join(hot.withColumnRenamed("salts__", "copies__"), key, "left").withColumn("salt__", F.explode(F.sequence(F.lit(0), F.coalesce("copies__", F.lit(1)) - 1))).drop("copies__")
+    return spread.join(dealt, [key, "salt__"], how).drop("salt__", "salts__")
+
+
 # --- components --------------------------------------------------------------
 
 

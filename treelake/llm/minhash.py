@@ -25,10 +25,10 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import components, mix64, stage, tidy, utf8_buffers, worker_cache
+from .common import components, free_name, mix64, spread_join, stage, tidy, utf8_buffers, worker_cache
 
 GOLD = np.uint64(0x9E3779B97F4A7C15)
 K1, K2, K3 = np.uint64(0xD6E8FEB86659FD93), np.uint64(0xA0761D6478BD642F), np.uint64(0xE7037ED1A0B428DB)
@@ -231,15 +231,15 @@ def full_sets(docs: DataFrame, s: Settings) -> DataFrame:
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b, na, nb) with whether their full sets are similar enough."""
+    """Pairs (a, b, na, nb) with whether their full sets are similar enough; many pairs may share a."""
     left = sets.select(F.col("id").alias("a"), F.col("items").alias("ia"))
     right = sets.select(F.col("id").alias("b"), F.col("items").alias("ib"))
     shared = F.size(F.array_intersect("ia", "ib"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", (100 * shared >= percent * (F.col("na") + F.col("nb") - shared)).alias("linked"))
+    return spread_join(pairs.join(right, "b"), left, "a", "b", counted=pairs).select("a", "b", (100 * shared >= percent * (F.col("na") + F.col("nb") - shared)).alias("linked"))
 
 
 #: Classes in a block of a family, and shingles counted at once.
-BLOCK_CLASSES = 512
+BLOCK_CLASSES = 256
 COLUMNS = 4096
 
 
@@ -298,7 +298,7 @@ def link_blocks(ids: np.ndarray, component: np.ndarray, sets: list[np.ndarray],
 def _family_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Edges (a, b) within families (family, rep, component), block by block."""
     sizes = members.groupBy("family").agg(F.ceil(F.count("*") / BLOCK_CLASSES).cast("int").alias("blocks"))
-    placed = members.join(sizes, "family").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    placed = spread_join(members, sizes, "family", "rep").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
     full = placed.join(sets.withColumnRenamed("id", "rep"), "rep")
     meets = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(F.least("own", o).alias("a"), F.greatest("own", o).alias("b")))
     tasks = full.select("family", "rep", "component", "items", "own", F.explode(meets).alias("pair")).select(
@@ -327,23 +327,22 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", se
     classes = stage(named.groupBy("n", "f1", "f2").agg(F.min("id").alias("rep")), "mh-class")
     reps = named.join(classes.withColumnRenamed("rep", "id"), ["id", "n", "f1", "f2"], "left_semi")
     banded = reps.select(F.col("id").alias("rep"), "n", F.explode(F.array_distinct("bands")).alias("bucket"))
-    shared = banded.groupBy("bucket").agg(F.count("*").alias("size")).where("size > 1").select("bucket")
-    open_rows = stage(banded.join(shared, "bucket", "left_semi"), "mh-bucket")
-    wanted = open_rows.select(F.col("rep").alias("id")).distinct()
+    # every bucket's least class, which the others are compared with
+    least = banded.groupBy("bucket").agg(F.count("*").alias("size"), F.min_by(F.struct("rep", "n"), "rep").alias("p")).where("size > 1")
+    least = stage(least.select("bucket", F.col("p.rep").alias("p"), F.col("p.n").alias("pn")), "mh-bucket")
+    starred = stage(spread_join(banded, least, "bucket", "rep").where("rep <> p"), "mh-star")
+    wanted = starred.select(F.col("rep").alias("id")).union(least.select("p")).distinct()
     texts = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text")).join(wanted, "id", "left_semi")
     sets = stage(full_sets(texts, s), "mh-sets")
-    # every bucket's least class against the others
-    least = open_rows.groupBy("bucket").agg(F.min_by(F.struct("rep", "n"), "rep").alias("p")).select("bucket", F.col("p.rep").alias("p"), F.col("p.n").alias("pn"))
-    starred = stage(open_rows.join(least, "bucket").where("rep <> p"), "mh-star")
     fits = f"100 * least(n, pn) >= {s.percent} * greatest(n, pn)"
     pairs = starred.where(fits).select(F.col("p").alias("a"), F.col("rep").alias("b"), F.col("pn").alias("na"), F.col("n").alias("nb")).distinct()
     found = stage(_verified(pairs, sets, s.percent).where("linked").select("a", "b"), "mh-links")
     labels = components(found)
     # the other members of a bucket that still lie apart
     component = F.coalesce("component", "rep").alias("component")
-    rest = starred.select("bucket", F.col("p").alias("family"), "rep").join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "family", "rep", component)
+    rest = stage(starred.select("bucket", F.col("p").alias("family"), "rep").join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "family", "rep", component), "mh-rest")
     apart = rest.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("bucket")
-    families = stage(rest.join(apart, "bucket", "left_semi").select("family", "rep", "component").distinct(), "mh-family")
+    families = stage(spread_join(rest, apart, "bucket", "rep").select("family", "rep", "component").distinct(), "mh-family")
     if not families.isEmpty():
         more = stage(_family_links(families, sets, s.percent), "mh-more")
         labels = components(found.unionByName(more))
@@ -354,9 +353,20 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", se
 
 
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", settings: Settings = Settings()) -> DataFrame:
-    """The rows of docs that stand for their group: all columns, one document of each group; rows without an id stay."""
-    gone = near_duplicates(docs, key, text, settings).where("not kept").select(key)
-    return docs.join(gone, key, "left_anti")
+    """The rows of docs that stand for their group: all columns, one row of each group.
+
+    Of several rows of the id that stays, the one with the least text stays. Rows without
+    an id stay.
+    """
+    found = stage(near_duplicates(docs, key, text, settings).select(key, "kept"), "mh-kept")
+    left = docs.join(found.where("not kept").select(key).distinct(), key, "left_anti")
+    repeated = stage(found.where("kept").groupBy(key).count().where("count > 1").select(key), "mh-repeated")
+    if repeated.isEmpty():
+        return left.select(*docs.columns)
+    nth = free_name(docs, "nth__")
+    first = F.row_number().over(Window.partitionBy(key).orderBy(F.col(text).asc_nulls_first(), *[F.xxhash64(c) for c in docs.columns if c not in (key, text)]))
+    once = left.join(repeated, key, "left_semi").withColumn(nth, first).where(F.col(nth) == 1).select(*docs.columns)
+    return left.join(repeated, key, "left_anti").select(*docs.columns).unionByName(once)
 
 
 ORACLE = r"""
