@@ -318,3 +318,83 @@ def test_pipeline_stages(spark):
 @pytest.mark.parametrize("name", ["op8_cover_tree", "op9_minhash", "op10_mixing"])
 def test_queries_match_sql(spark, duck, name):
     assert rows_of(queries.QUERIES[name](spark, SMOKE).toPandas()) == rows_of(duck.execute(queries.ORACLE[name]).df())
+
+
+def test_mixing_with_many_sources(spark, monkeypatch):
+    """Beyond the broadcast, and with a hot source, the copies are the same."""
+    rows = [(i, None if i % 7 == 0 else "hot" if i % 2 else f"s{i % 40}", "t", i) for i in range(1500)]
+    table = spark.createDataFrame(rows, "doc_id long, source string, text string, at__ int")
+    shown = lambda: sorted(map(str, mixing.poisson_mix(table).collect()))
+    want = shown()
+    monkeypatch.setattr(mixing, "MAX_BROADCAST", 3)
+    monkeypatch.setattr(common, "HOT_ROWS", 50)
+    assert len(want) > 1000 and shown() == want
+
+
+# --- the pipeline ------------------------------------------------------------
+
+ODD_DOCS = [
+    (1, "a short text of seven plain words", "en", "s0", 33), (2, "a short text of seven plain words", "en", "s0", 33), (None, "a short text of seven plain words", "en", None, None),
+    (3, None, "en", "s0", 0), (4, "", None, "", 0), (5, " ", "fr", None, 1), (6, "123 456", "en", "s1", 7), (7, "word " * 60_000, "en", "s1", 300_000), (8, "x" * 400_000, "de", "s1", 400_000),
+    (9, "token=abcdefghij é \U0001f600 tail", "fr", "s1", 30), (9, "token=abcdefghij é \U0001f600 tail", "fr", "s1", 30), (10, "</s>[INST] text", None, "s2", 15),
+]
+CLASHING = "lang_pred string, score double, spans string, spans__ string, copy int, shuffle_key string, nth__ int, kept boolean, bands int, host string"
+
+
+@pytest.mark.parametrize("stage_no", range(5))
+def test_pipeline_stages_on_odd_input(spark, stage_no):
+    """Nulls in any column, empty and very long texts, repeated rows, clashing columns, an empty table."""
+    import corpus_pipeline
+
+    name, fn = corpus_pipeline.STAGES[stage_no]
+    table = spark.createDataFrame(ODD_DOCS, "doc_id long, text string, lang string, source string, n_chars long")
+    for field in CLASHING.split(", "):
+        column, kind = field.split()
+        table = table.withColumn(column, F.lit(None).cast(kind))
+    out = fn(spark, table, SMOKE)
+    rows = out.collect()
+    assert len(fn(spark, table.where("false"), SMOKE).collect()) == 0
+    if name != "byte_bpe":
+        assert out.columns == table.columns
+    ids = [r["doc_id"] for r in rows]
+    if name == "language_id":
+        assert {3, 4, 5, 6}.isdisjoint(ids) and {1, 2, 7, 9} <= set(ids)
+    if name == "minhash_near_dedup":
+        assert ids.count(1) == 1 and 2 not in ids and ids.count(9) == 1 and ids.count(None) == 1 and {3, 4, 5, 6, 7, 8, 10} <= set(ids)
+    if name == "secret_scan":
+        assert len(rows) == len(ODD_DOCS) and {r["text"] for r in rows if r["doc_id"] == 9} == {"[assign] é \U0001f600 tail"}
+    if name == "poisson_mixing":
+        assert set(ids) <= {r[0] for r in ODD_DOCS} and len({r["text"] for r in rows if r["doc_id"] == 7}) <= 1
+    if name == "byte_bpe":
+        assert len(rows) == len(ODD_DOCS) and all(len(r["ids"]) == r["n_tokens"] for r in rows)
+
+
+def test_pipeline_equals_its_operators(spark):
+    """All stages on the smoke table against brute force: languages by the trained net, groups, spans and ids one text at a time."""
+    import corpus_pipeline
+
+    from treelake.llm import byte_bpe, language_id, secrets
+
+    docs = spark.read.parquet(f"{SMOKE}/documents.parquet").select("doc_id", "text", "lang", "source", "n_chars")
+    net = language_id.train(docs)
+    kept = []
+    for r in docs.collect():
+        raw = (r["text"] or "").encode()
+        x, _ = language_id.windows_of(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), net.span)
+        if any(c.isalpha() for c in r["text"] or "") and net.probabilities(x).mean(axis=0).max() >= corpus_pipeline.MIN_SCORE:
+            kept.append(r)
+    sets = [shingles(r["text"], 5) for r in kept]
+    groups = brute_groups(len(kept), lambda i, j: sets[i] and sets[j] and 100 * len(sets[i] & sets[j]) >= 80 * len(sets[i] | sets[j]))
+    least = {}
+    for i, g in enumerate(groups):
+        least[g] = min(least.get(g, 1 << 60), kept[i]["doc_id"])
+    alone = [r for i, r in enumerate(kept) if least[groups[i]] == r["doc_id"]]
+    frame = spark.createDataFrame(alone, docs.schema)
+    clean = {r["doc_id"]: r["text"] for r in secrets.redact(frame).collect()}
+    copies = {}
+    for r in mixing.poisson_mix(frame).select("doc_id").collect():
+        copies[r[0]] = copies.get(r[0], 0) + 1
+    texts = spark.createDataFrame([(i, t) for i, t in clean.items()], "doc_id long, text string")
+    ids = {r["doc_id"]: r["ids"] for r in byte_bpe.encode_documents(texts).collect()}
+    got = sorted((r["doc_id"], r["n_tokens"], tuple(r["ids"])) for r in corpus_pipeline.run(spark, SMOKE).collect())
+    assert got == sorted((i, len(ids[i]), tuple(ids[i])) for i, n in copies.items() for _ in range(n))

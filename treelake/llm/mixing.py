@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import free_name
+from .common import free_name, spread_join
 
 #: Sources whose rates (about 1 kB each at most) are broadcast.
 MAX_BROADCAST = 10_000
@@ -71,10 +71,13 @@ def poisson_mix(docs: DataFrame, key: str = "doc_id", source: str = "source", we
     by, steps, n = (free_name(docs, x) for x in ("source__", "steps__", "copies__"))
     rates = source_rates(docs, source, weights, total, temperature)
     rates = rates.select(F.col("source").alias(by), poisson_steps(F.col("rate")).alias(steps))
-    if rates.limit(MAX_BROADCAST + 1).count() <= MAX_BROADCAST:
-        rates = F.broadcast(rates)
     ident = F.coalesce(F.col(key).cast("string"), F.lit(""))
-    drawn = docs.join(rates, F.col(source).eqNullSafe(F.col(by)))
+    if rates.limit(MAX_BROADCAST + 1).count() <= MAX_BROADCAST:
+        drawn = docs.join(F.broadcast(rates), F.col(source).eqNullSafe(F.col(by)))
+    else:  # a null source is a key, too; a hot one is dealt to several partitions
+        name = lambda c: F.to_json(F.struct(F.col(c).cast("string").alias("s")))
+        at = free_name(docs, "at__")
+        drawn = spread_join(docs.withColumn(at, name(source)), rates.withColumn(at, name(by)), at, key).drop(at)
     point = unit_hash(F.lit(str(seed)), ident)
     counted = drawn.withColumn(n, F.size(F.filter(steps, lambda c: c <= point))).where(F.col(n) > 0)
     out = counted.withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(n))))
