@@ -132,11 +132,13 @@ def spread_join(many: DataFrame, one: DataFrame, key: str, by: str, how: str = "
 
     Keys of more than hot_rows rows get as many salts as they have times that, chosen by a
     hash of column by; one's row of such a key is repeated for each. counted is a cheaper
-    table with the keys of many. The counts meet on the map side, and each hot key
+    table with the keys of many, or one that has their counts in a column size. The counts meet on the map side, and each hot key
     stands for hot_rows rows at least, so their table is small; it is broadcast up to MAX_HOT.
     """
     hot_rows = hot_rows or HOT_ROWS
-    hot = (many if counted is None else counted).groupBy(key).agg(F.count("*").alias("hot__")).where(F.col("hot__") > hot_rows).select(key, F.ceil(F.col("hot__") / hot_rows).cast("int").alias("salts__"))
+    counted = many if counted is None else counted
+    sizes = counted.select(key, F.col("size").alias("hot__")) if "size" in counted.columns else counted.groupBy(key).agg(F.count("*").alias("hot__"))
+    hot = sizes.where(F.col("hot__") > hot_rows).select(key, F.ceil(F.col("hot__") / hot_rows).cast("int").alias("salts__"))
     hot = stage(hot, "hot-keys")
     few = hot.limit(MAX_HOT + 1).count()
     if not few:

@@ -328,9 +328,9 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", se
     reps = named.join(classes.withColumnRenamed("rep", "id"), ["id", "n", "f1", "f2"], "left_semi")
     banded = reps.select(F.col("id").alias("rep"), "n", F.explode(F.array_distinct("bands")).alias("bucket"))
     # every bucket's least class, which the others are compared with
-    least = banded.groupBy("bucket").agg(F.count("*").alias("size"), F.min_by(F.struct("rep", "n"), "rep").alias("p")).where("size > 1")
-    least = stage(least.select("bucket", F.col("p.rep").alias("p"), F.col("p.n").alias("pn")), "mh-bucket")
-    starred = stage(spread_join(banded, least, "bucket", "rep").where("rep <> p"), "mh-star")
+    least = banded.groupBy("bucket").agg(F.count("*").alias("size"), F.min("rep").alias("p"), F.min_by("n", "rep").alias("pn")).where("size > 1")
+    least = stage(least, "mh-bucket")
+    starred = stage(spread_join(banded, least, "bucket", "rep", counted=least).where("rep <> p").drop("size"), "mh-star")
     wanted = starred.select(F.col("rep").alias("id")).union(least.select("p")).distinct()
     texts = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text")).join(wanted, "id", "left_semi")
     sets = stage(full_sets(texts, s), "mh-sets")
