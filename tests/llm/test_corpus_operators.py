@@ -142,7 +142,7 @@ def test_cover_tree_equals_brute_force(spark, monkeypatch):
 
     want = brute_groups(len(rows), linked)
     counts = [sum(linked(i, j) for j in range(len(rows)) if j != i) for i in range(len(rows))]
-    for block in (2048, 30):
+    for block in (2048, 30, 8):
         monkeypatch.setattr(cover_tree, "BLOCK_ROWS", block)
         got = {r["vec_id"]: r for r in cover_tree.near_vectors(table).collect()}
         assert [got[r[0]]["component_id"] for r in rows] == want and [got[r[0]]["n_links"] for r in rows] == counts

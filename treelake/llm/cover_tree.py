@@ -2,7 +2,7 @@
 
 Vectors are scaled to norm one, where cosine >= t is distance <= sqrt(2 - 2t). Equal
 vectors of a label are one class with a count. A label of more than BLOCK_ROWS classes is
-cut into cells around centres drawn from it: a class lies in the cell of its nearest
+cut into cells (from CELL_BLOCKS blocks on) around centres drawn from it: a class lies in the cell of its nearest
 centre and visits every later cell that it may have a link into, which is every one whose
 boundary it is not further from than the threshold. So blocks far apart never meet, and no
 link is lost. A cell's own classes and its visitors are dealt to blocks of about
@@ -32,6 +32,8 @@ from pyspark.sql import functions as F
 from .common import components, drop_staged, stage, usable_vector
 
 BLOCK_ROWS = 2048
+#: Blocks from which on a label is cut into cells: with fewer, all of them may as well meet.
+CELL_BLOCKS = 4
 #: Centres in all, about, that are drawn and sent to the tasks; beyond it cells grow and are cut into blocks.
 MAX_CENTRES = 1 << 16
 #: Radius of the widest level; the diameter of the unit sphere is 2.
@@ -263,16 +265,15 @@ def cells_and_visits(x: np.ndarray, centres: np.ndarray, limit: float) -> tuple[
     return own, [v.tolist() for v in np.split(np.nonzero(reach)[1], cuts)]
 
 
-def _celled(classes: DataFrame, sizes: DataFrame, limit: float, block_rows: int) -> DataFrame:
-    """classes (label, dim, rep, n, v) with the cell they lie in, and the list of cells they visit."""
+def _celled(classes: DataFrame, sizes: DataFrame, limit: float, block_rows: int) -> DataFrame | None:
+    """classes (label, dim, rep, n, v) with the cell they lie in, and the list of cells they visit; None if no label is cut into cells."""
     import pyarrow as pa
 
-    large = sizes.where(F.col("size") > block_rows)
+    large = sizes.where(F.col("size") > CELL_BLOCKS * block_rows)
     total = large.agg(F.sum("size")).first()[0]
-    plain = classes.select("*", F.lit(0).alias("cell"), F.array().cast("array<int>").alias("visits"))
     if not total:
-        return plain
-    share = min(2.0 / block_rows, MAX_CENTRES / total)
+        return None
+    share = min(1.0 / block_rows, MAX_CENTRES / total)
     drawn = F.pmod(F.xxhash64("rep", F.lit(3)), F.lit(1 << 40)) < int(share * (1 << 40))
     rows = classes.where(drawn).join(large.select("label", "dim"), ["label", "dim"], "left_semi").select("label", "dim", "rep", "v").limit(2 * MAX_CENTRES).collect()
     known: dict[tuple[str, int], list] = {}
@@ -299,7 +300,7 @@ def _celled(classes: DataFrame, sizes: DataFrame, limit: float, block_rows: int)
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(cell), pa.array(visits, pa.list_(pa.int32()))], names=[*batch.schema.names, "cell", "visits"])
 
     schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in classes.schema.fields] + ["cell int", "visits array<int>"])
-    return classes.mapInArrow(run, schema) if centres else plain
+    return classes.mapInArrow(run, schema) if centres else None
 
 
 def near_vectors(vectors: DataFrame, threshold: float = 0.98, key: str = "vec_id", vector: str = "embedding", label: str = "label", block_rows: int | None = None) -> DataFrame:
@@ -314,9 +315,12 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.98, key: str = "vec_id
     classes = stage(same.select("label", "dim", "rep", "n", "v"), "ct-class")
     sizes = classes.groupBy("label", "dim").agg(F.count("*").alias("size"))
     celled = _celled(classes, sizes, float(np.sqrt(max(2 - 2 * threshold, 0))), block_rows)
-    lives = celled.select("label", "dim", "cell", F.lit(0).alias("visitor"), "rep", "n", "v")
-    visits = celled.where(F.size("visits") > 0).select("label", "dim", F.explode("visits").alias("cell"), F.lit(1).alias("visitor"), "rep", "n", "v")
-    met = stage(lives.unionByName(visits), "ct-cells")
+    if celled is None:
+        met = classes.select("label", "dim", F.lit(0).alias("cell"), F.lit(0).alias("visitor"), "rep", "n", "v")
+    else:
+        at = F.posexplode(F.concat(F.array("cell"), "visits")).alias("visitor", "cell")
+        met = celled.select("label", "dim", "rep", "n", "v", at).withColumn("visitor", F.least("visitor", F.lit(1)))
+        met = stage(met, "ct-cells")
     count = lambda side: F.ceil(F.count(F.when(F.col("visitor") == side, 1)) / block_rows).cast("int")
     blocks = met.groupBy("label", "dim", "cell").agg(count(0).alias("own_blocks"), count(1).alias("visitor_blocks")).where("own_blocks > 0")
     if blocks.limit(MAX_CENTRES + 1).count() <= MAX_CENTRES:
