@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.cost import Phases
 from ..plans.staging import number_rows, stage
 
 BLOCK_BYTES = 65_536
@@ -39,16 +40,28 @@ def flat_run_sort(rows: DataFrame, key: str, mem_records: int, fan_in: int = 16,
     return merged.where("depth = 1").withColumn("seq", F.col("seq") - 1), runs, levels
 
 
-def stack_sort(nodes: DataFrame, threshold_bytes: int = THRESHOLD_BYTES) -> DataFrame:
+def stack_sort(nodes: DataFrame, threshold_bytes: int = THRESHOLD_BYTES, phases: Phases | None = None) -> DataFrame:
     """Bottom-up sort: subtrees beyond a threshold are sorted, set aside and replaced by pointers.
 
     One round a level packs sorted child blobs under their parents; a blob beyond the
     threshold goes to the run table. The reconstruction follows pointers from the root,
-    round by round, in whatever order they come.
+    round by round, in whatever order they come. phases takes the seconds of packing
+    and of reconstruction.
     """
+    phases = phases or Phases()
+    with phases("pack"):
+        packed, aside = _pack(nodes, threshold_bytes)
+    if packed is None:
+        return nodes.withColumn("seq", F.lit(0).cast("long"))
+    with phases("reconstruct"):
+        return _reconstruct(nodes, packed, aside)
+
+
+def _pack(nodes: DataFrame, threshold_bytes: int) -> tuple[DataFrame | None, DataFrame | None]:
+    """The root's blob and the blobs set aside, by their pointers."""
     deepest = nodes.agg(F.max("depth")).first()[0]
     if deepest is None:
-        return nodes.withColumn("seq", F.lit(0).cast("long"))
+        return None, None
     item = F.struct(F.col("node_id").alias("node"), F.lit(None).cast("string").alias("pointer"))
     base = nodes.select("node_id", "parent_id", "depth", F.element_at("keys", -1).alias("key"), F.length("abs_key").alias("bytes"), item.alias("item"))
     below, aside = None, None
@@ -69,6 +82,11 @@ def stack_sort(nodes: DataFrame, threshold_bytes: int = THRESHOLD_BYTES) -> Data
             aside = run if aside is None else aside.unionByName(run)
             pointer = F.array(F.struct(F.lit(None).cast("string").alias("node"), F.col("node_id").alias("pointer")))
             below = packed.select("node_id", "parent_id", "key", F.when(large, F.lit(16)).otherwise(F.col("bytes")).cast("long").alias("bytes"), F.when(large, pointer).otherwise(F.col("blob")).alias("blob"))
+    return packed, aside
+
+
+def _reconstruct(nodes: DataFrame, packed: DataFrame, aside: DataFrame | None) -> DataFrame:
+    """Follow the pointers from the root down, round by round, and number the nodes."""
     rows = packed.select(F.posexplode("blob").alias("at", "item")).select(F.array("at").alias("place"), "item.node", "item.pointer")
     done = None
     while True:

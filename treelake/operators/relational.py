@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.timeset import ts_contains
-from ..plans.staging import stage
+from ..plans.staging import number_rows, stage
 from .sort import key_prefix
 
 MAX_BROADCAST = 100_000
@@ -115,6 +115,14 @@ def totals_by_level(rows: DataFrame, levels: list[str], /, **fns: Column) -> Dat
     return rows.rollup(*levels).agg(*[c.alias(n) for n, c in fns.items()], F.grouping_id().cast("long").alias("level_id"))
 
 
+def union_all(parts: list[DataFrame]) -> DataFrame:
+    """All rows of tables of the same columns, by name."""
+    out = parts[0]
+    for part in parts[1:]:
+        out = out.unionByName(part)
+    return out
+
+
 def pack_children(nodes: DataFrame, value: str = "value") -> DataFrame:
     """Children's values as one array for each parent, by key."""
     item = F.struct(F.element_at("keys", -1).alias("k"), F.col(value).alias("v"))
@@ -126,9 +134,24 @@ def approx_keys(nodes: DataFrame, rsd: float = 0.02) -> DataFrame:
 
 
 def sample_bounds(nodes: DataFrame, parts: int, fraction: float = 0.1, seed: int = 1) -> list[bytes]:
-    """Boundaries of about equal parts from a sample: parts - 1 keys reach the driver."""
-    ranked = nodes.sample(fraction=fraction, seed=seed).select("abs_key", F.ntile(parts).over(Window.partitionBy(F.lit(0)).orderBy("abs_key")).alias("part"))
-    return [bytes(r[0]) for r in ranked.where("part > 1").groupBy("part").agg(F.min("abs_key")).orderBy("part").select("min(abs_key)").collect()]
+    """Boundaries of about equal parts from a sample: the quantiles of its order, found by a distributed numbering; parts - 1 keys reach the driver."""
+    drawn = nodes.select("abs_key") if fraction >= 1 else nodes.select("abs_key").sample(fraction=fraction, seed=seed)
+    ranked = number_rows(drawn, [F.col("abs_key")], name="place")
+    n = ranked.count()
+    wanted = sorted({-(-n * i // parts) for i in range(1, parts)} - {n})
+    return [bytes(r[0]) for r in ranked.where(F.col("place").isin(wanted)).orderBy("place").select("abs_key").collect()] if n else []
+
+
+def first_and_last_children(nodes: DataFrame) -> DataFrame:
+    """Each parent's first and last child by key."""
+    return nodes.where("parent_id is not null").groupBy("parent_id").agg(F.min_by("label", "abs_key").alias("first_child"), F.max_by("label", "abs_key").alias("last_child"), F.count("*").alias("children"))
+
+
+def canonical_text(nodes: DataFrame, depth: int, columns: list[str] | None = None) -> DataFrame:
+    """One text for the subtree of each node at a depth: its rows in key order, depths relative, so that equal sets of children give equal texts."""
+    row = F.struct("abs_key", F.concat_ws("\x01", (F.col("depth") - depth).cast("string"), *[F.coalesce(F.col(c), F.lit("")) for c in columns or ["type", "label", "value"]]).alias("text"))
+    packed = nodes.where(F.col("depth") >= depth).groupBy(key_prefix("keys", depth).alias("abs_key")).agg(F.array_sort(F.collect_list(row)).alias("rows"))
+    return packed.select("abs_key", F.array_join(F.transform("rows", lambda r: r["text"]), "\x02").alias("canonical"))
 
 
 #: Rows of a parent/child table up to which one recursive query walks it.

@@ -23,6 +23,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.cost import Phases
 from ..plans.staging import number_rows, stage
 
 
@@ -369,22 +370,64 @@ def whole_subtree_share(runs: DataFrame) -> DataFrame:
     return runs.agg(F.avg(F.col("whole_subtree").cast("double")).alias("share"))
 
 
+def page_reads(runs: DataFrame, page_nodes: int, busy_nodes: int = 0) -> DataFrame:
+    """How a merge of all runs at once reads pages of page_nodes rows: one row.
+
+    pages, first (needed at the start, one a run), later (each asked for when the page
+    before it is used up), waits (later ones whose turn comes within busy_nodes rows of
+    output after the one before, so that one page read ahead for the run whose last key is
+    least does not arrive in time) and most_ahead (the greatest number of pages wanted
+    within busy_nodes rows: buffers that hide all reads).
+    """
+    rows = number_rows(runs.select("segment_id", "run_id", "seq", "abs_key"), [F.col("abs_key"), F.col("segment_id"), F.col("run_id")], name="place", keep=["segment_id", "run_id", "seq"])
+    pages = rows.withColumn("page", F.floor(F.col("seq") / page_nodes)).groupBy("segment_id", "run_id", "page").agg(F.max("place").alias("used_up"))
+    pages = stage(pages, "pages")
+    asked = pages.select("segment_id", "run_id", (F.col("page") + 1).alias("page"), F.col("used_up").alias("asked_at"))
+    wanted = number_rows(pages.join(asked, ["segment_id", "run_id", "page"]).select("asked_at"), [F.col("asked_at")], name="nth")
+    before = wanted.select((F.col("nth") + 1).alias("nth"), F.col("asked_at").alias("before"))
+    gaps = wanted.join(before, "nth", "left")
+    crowd = wanted.groupBy(F.floor(F.col("asked_at") / max(1, busy_nodes)).alias("span")).count()
+    counts = pages.agg(F.count("*").alias("pages"), F.count(F.when(F.col("page") == 0, 1)).alias("first"))
+    waits = gaps.agg(F.count("*").alias("later"), F.count(F.when(F.col("asked_at") - F.col("before") < busy_nodes, 1)).alias("waits"))
+    return counts.join(F.broadcast(waits)).join(F.broadcast(crowd.agg(F.coalesce(F.max("count"), F.lit(0)).alias("most_ahead"))))
+
+
+def sibling_prefetch(runs: DataFrame) -> DataFrame:
+    """Pages to fetch when a merge reaches a parent whose children stand in consecutive runs: one a run."""
+    return sibling_run_span(runs).where("last_run > first_run").withColumn("pages", F.col("last_run") - F.col("first_run") + 1)
+
+
 # --- codec -------------------------------------------------------------------
 
 
 def encode_run(rows: DataFrame, by: list[str], seq: str = "seq") -> DataFrame:
-    """rows in preorder with marker: / first child, | sibling, ^ for each level up; empty for a root."""
-    before = F.lag("depth").over(Window.partitionBy(*by).orderBy(seq)) if by else F.lag("depth").over(Window.orderBy(seq))
-    step = F.col("depth") - before
-    marker = F.when(before.isNull(), "").when(step > 0, "/").when(step == 0, "|").otherwise(F.repeat(F.lit("^"), -step))
-    return rows.withColumn("marker", marker)
+    """rows in preorder with marker: / first child, | sibling, ^ for each level up; empty for a root.
+
+    Without by the rows are one run numbered from 0 on; the row before comes by a join on
+    its place then, not by a window in one task.
+    """
+    if by:
+        marked = rows.withColumn("up__", F.lag("depth").over(Window.partitionBy(*by).orderBy(seq)))
+    else:
+        marked = rows.join(rows.select((F.col(seq) + 1).alias(seq), F.col("depth").alias("up__")), seq, "left")
+    step = F.col("depth") - F.col("up__")
+    marker = F.when(F.col("up__").isNull(), "").when(step > 0, "/").when(step == 0, "|").otherwise(F.repeat(F.lit("^"), -step))
+    return marked.withColumn("marker", marker).drop("up__")
 
 
-def decode_run(rows: DataFrame, by: list[str], seq: str = "seq") -> DataFrame:
-    """Depths from markers alone: a running sum of the steps."""
-    w = Window.partitionBy(*by).orderBy(seq).rowsBetween(Window.unboundedPreceding, 0)
+def decode_run(rows: DataFrame, by: list[str], seq: str = "seq", chunk: int = 1 << 20) -> DataFrame:
+    """Depths from markers alone: a running sum of the steps; a single run (no by) is summed in chunks of consecutive rows."""
     step = F.when(F.col("marker") == "/", 1).when(F.col("marker").startswith("^"), -F.length("marker")).otherwise(0)
-    return rows.withColumn("depth_read", F.sum(step).over(w).cast("int"))
+    if by:
+        return rows.withColumn("depth_read", F.sum(step).over(Window.partitionBy(*by).orderBy(seq).rowsBetween(Window.unboundedPreceding, 0)).cast("int"))
+    cut = rows.withColumns({"chunk__": F.floor(F.col(seq) / chunk), "step__": step})
+    w = Window.partitionBy("chunk__").orderBy(seq).rowsBetween(Window.unboundedPreceding, 0)
+    before, start = [], 0
+    for c, total in sorted(tuple(r) for r in cut.groupBy("chunk__").agg(F.sum("step__")).collect()):
+        before.append((c, start))
+        start += total
+    starts = rows.sparkSession.createDataFrame(before, "chunk__ long, start__ long")
+    return cut.join(F.broadcast(starts), "chunk__").withColumn("depth_read", (F.sum("step__").over(w) + F.col("start__")).cast("int")).drop("chunk__", "step__", "start__")
 
 
 def key_bytes(nodes: DataFrame) -> DataFrame:
@@ -439,14 +482,17 @@ def merge_groups(n_runs: int, spans: list[tuple[int, int]], fan_in: int) -> list
     return out
 
 
-def merge_runs(runs: DataFrame, mode: str = "exchange", fan_in: int = 16, group_merge: bool = False) -> tuple[DataFrame, int]:
+def merge_runs(runs: DataFrame, mode: str = "exchange", fan_in: int = 16, group_merge: bool = False, marked: bool = True) -> tuple[DataFrame, int]:
     """Sorted nodes with seq, and the number of merge levels taken.
 
+    marked: most rows are marked as whole subtrees, so that little has to be united before
+    the exchange, and its input need not be staged once more.
+
     group_merge (levelled, more than one level, one segment): the first level's groups
     follow the runs that the widest sibling groups span, so that these are whole early.
     """
     if mode == "exchange":
-        return number_rows(_collapse(runs, []), [F.col("abs_key")]), 1
+        return number_rows(_collapse(runs, []), [F.col("abs_key")], settled=marked), 1
     if mode != "levelled" or fan_in < 2:
         raise ValueError("mode is exchange or levelled, fan_in at least 2")
     ids = [tuple(r) for r in runs.select("segment_id", "run_id").distinct().orderBy("segment_id", "run_id").collect()]
@@ -470,8 +516,11 @@ def merge_runs(runs: DataFrame, mode: str = "exchange", fan_in: int = 16, group_
     return number_rows(_collapse(rows.withColumn("whole_subtree", F.lit(False)) if levels else rows, []), [F.col("abs_key")]), levels
 
 
-def run_sort(nodes: DataFrame, mem_nodes: int = 65_536, fan_in: int | None = None, whole_subtree: bool = True, segments: int | None = None) -> tuple[DataFrame, DataFrame]:
-    """Both phases: sorted nodes with seq, and the run table (staged)."""
-    runs = stage(form_runs(nodes, mem_nodes, whole_subtree, segments=segments), "runs")
-    out, _ = merge_runs(runs, "exchange" if fan_in is None else "levelled", fan_in or 16)
+def run_sort(nodes: DataFrame, mem_nodes: int = 65_536, fan_in: int | None = None, whole_subtree: bool = True, segments: int | None = None, policy: str = "replace", phases: Phases | None = None) -> tuple[DataFrame, DataFrame]:
+    """Both phases: sorted nodes with seq, and the run table (staged). phases takes the seconds of either."""
+    phases = phases or Phases()
+    with phases("form"):
+        runs = stage(form_runs(nodes, mem_nodes, whole_subtree, policy, segments), "runs")
+    with phases("merge"):
+        out, _ = merge_runs(runs, "exchange" if fan_in is None else "levelled", fan_in or 16, marked=whole_subtree and policy == "replace")
     return out, runs

@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.encode import enc_int
-from ..plans.staging import drop_staged, number_rows, settle, stage
+from ..plans.staging import number_rows, settle, stage
 
 #: Most nodes of a subtree that pack keeps in one piece.
 PACK_ROWS = 500_000
@@ -25,39 +25,43 @@ RUN_COLUMNS = {"depth", "node_id", "parent_id", "type", "label", "value", "keys"
 
 def key_prefix(keys: str | Column, depth: int | Column) -> Column:
     """Absolute key of the ancestor at a depth (of the node itself where it is not as deep)."""
-    cut = F.slice(keys, F.lit(1), (F.lit(depth) if isinstance(depth, int) else depth) + 1)
-    return F.aggregate(cut, F.unhex(F.lit("")), lambda a, k: F.concat(a, k))
+    keys = F.col(keys) if isinstance(keys, str) else keys
+    if isinstance(depth, int):
+        return F.concat(*[F.coalesce(F.get(keys, F.lit(i)), F.unhex(F.lit(""))) for i in range(depth + 1)])
+    return F.aggregate(F.slice(keys, F.lit(1), depth + 1), F.unhex(F.lit("")), lambda a, k: F.concat(a, k))
 
 
-def large_subtrees(nodes: DataFrame, pack_rows: int | None = None) -> tuple[DataFrame, int]:
-    """Prefixes (depth, prefix) of the subtrees of more than pack_rows nodes, staged, and their greatest depth; -1: none.
+def large_subtrees(nodes: DataFrame, pack_rows: int | None = None) -> tuple[DataFrame | None, int]:
+    """Prefixes (depth, prefix) of the subtrees of more than pack_rows nodes, staged, and their greatest depth; None and -1: none.
 
-    One aggregation over the ancestors of all nodes, whose counts meet on the map side.
-    Without a budget it is PACK_ROWS, or less where the tree would fall into fewer
-    pieces than four times the shuffle partitions.
+    One aggregation of the keys a level, from the root down to the first level without a
+    large subtree; the counts meet on the map side. Without a budget it is PACK_ROWS, or less
+    where the tree would fall into fewer pieces than four times the shuffle partitions.
     """
-    spark = nodes.sparkSession
-    above = nodes.where(F.size("keys") > 1).select(F.explode(F.transform(F.sequence(F.lit(0), F.size("keys") - 2), lambda d: F.struct(d.alias("depth"), key_prefix("keys", d).alias("prefix")))).alias("p"))
-    counts = stage(above.groupBy("p.depth", "p.prefix").agg((F.count("*") + 1).alias("size")), "subtree-sizes")
-    if pack_rows is None:
-        whole = counts.where("depth = 0").agg(F.max("size")).first()[0] or 0
-        pack_rows = max(1, min(PACK_ROWS, whole // (4 * int(spark.conf.get("spark.sql.shuffle.partitions")))))
-    large = stage(counts.where(F.col("size") > pack_rows).select("depth", "prefix"), "large-subtrees")
-    drop_staged(counts)
-    deepest = large.agg(F.max("depth")).first()[0]
-    return large, -1 if deepest is None else deepest
+    found, depth = None, 0
+    while True:
+        counts = nodes.where(F.size("keys") > depth).groupBy(key_prefix("keys", depth).alias("prefix")).agg(F.count("*").alias("size"))
+        if pack_rows is None:
+            whole = counts.agg(F.max("size")).first()[0] or 0
+            pack_rows = max(1, min(PACK_ROWS, whole // (4 * int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions")))))
+        large = stage(counts.where(F.col("size") > pack_rows).select(F.lit(depth).alias("depth"), "prefix"), "large-subtrees")
+        if large.isEmpty():
+            return found, depth - 1
+        found = large if found is None else found.unionByName(large)
+        depth += 1
 
 
 def cut_prefix(nodes: DataFrame, pack_rows: int | None = None, name: str = "cut__") -> DataFrame:
     """nodes with the prefix of the widest subtree within the budget that they lie in; an ancestor of such subtrees has its own key."""
     large, deepest = large_subtrees(nodes, pack_rows)
-    small = large.count() <= MAX_BROADCAST
-    rows = nodes.withColumn("cut_depth__", F.lit(0))
+    small = large is not None and large.count() <= MAX_BROADCAST
+    rows = nodes.withColumns({"open__": F.lit(True), name: key_prefix("keys", 0)})
     for d in range(deepest + 1):
-        mine = large.where(F.col("depth") == d).select(F.col("prefix").alias("at__"), F.lit(1).alias("more__"))
-        rows = rows.withColumn("at__", F.when((F.col("cut_depth__") == d) & (F.size("keys") > d), key_prefix("keys", d)))
-        rows = rows.join(F.broadcast(mine) if small else mine, "at__", "left").withColumn("cut_depth__", F.col("cut_depth__") + F.coalesce("more__", F.lit(0))).drop("at__", "more__")
-    return rows.withColumn(name, key_prefix("keys", F.col("cut_depth__"))).drop("cut_depth__")
+        mine = large.where(F.col("depth") == d).select(F.col("prefix").alias("at__"), F.lit(True).alias("more__"))
+        rows = rows.withColumn("at__", F.when(F.col("open__") & (F.size("keys") > d), F.col(name)))
+        rows = rows.join(F.broadcast(mine) if small else mine, "at__", "left").withColumn("open__", F.coalesce("more__", F.lit(False)))
+        rows = rows.withColumn(name, F.when(F.col("open__"), key_prefix("keys", d + 1)).otherwise(F.col(name))).drop("at__", "more__")
+    return rows.drop("open__")
 
 
 def sibling_ranks(nodes: DataFrame, name: str = "rank") -> DataFrame:
@@ -125,7 +129,8 @@ def sort_tree(nodes: DataFrame, strategy: str = "auto", limit: int | None = None
     if strategy == "rank":
         return number_rows(rank_paths(nodes), [F.col("rank_path")], keep=keep)
     if strategy == "pack":
-        return number_rows(cut_prefix(nodes, pack_rows), [F.col("cut__"), F.col("abs_key")], [F.col("cut__")], keep=keep)
+        # marking the cuts is cheaper than staging the tree once more
+        return number_rows(cut_prefix(nodes, pack_rows), [F.col("cut__"), F.col("abs_key")], [F.col("cut__")], keep=keep, settled=True)
     if strategy == "runs":
         from .runs import run_sort
 

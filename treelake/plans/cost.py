@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import time
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -53,10 +54,47 @@ def log_outcomes_exact(nodes: DataFrame) -> DataFrame:
     return fans.agg(F.coalesce(F.sum(F.col("parents") * logs), F.lit(0.0)).alias("log_outcomes"))
 
 
+class Phases:
+    """Wall-clock seconds by phase: with phases("merge"): ..."""
+
+    def __init__(self) -> None:
+        self.seconds: dict[str, float] = {}
+
+    def __call__(self, name: str):
+        return _Phase(self.seconds, name)
+
+    def shares(self) -> dict[str, float]:
+        total = sum(self.seconds.values())
+        return {k: v / total if total else 0.0 for k, v in self.seconds.items()}
+
+
+class _Phase:
+    def __init__(self, seconds: dict[str, float], name: str) -> None:
+        self.seconds, self.name = seconds, name
+
+    def __enter__(self) -> None:
+        self.began = time.perf_counter()
+
+    def __exit__(self, *_) -> None:
+        self.seconds[self.name] = self.seconds.get(self.name, 0.0) + time.perf_counter() - self.began
+
+
+def tree_differences(a: DataFrame, b: DataFrame, columns: list[str]) -> DataFrame:
+    """Places (seq) at which two sorted trees differ in any of the columns, or that only one of them has."""
+    left = a.select("seq", F.struct(*columns).alias("left"))
+    right = b.select("seq", F.struct(*columns).alias("right"))
+    return left.join(right, "seq", "full_outer").where(~F.col("left").eqNullSafe(F.col("right")))
+
+
+def assert_same_tree(a: DataFrame, b: DataFrame, columns: list[str]) -> None:
+    """Raise unless two sorted trees agree row by row."""
+    wrong = tree_differences(a, b, columns).orderBy("seq").limit(5).collect()
+    if wrong:
+        raise AssertionError(f"trees differ, first at {wrong}")
+
+
 def duration_mean(fn, repeats: int = 5, cold: bool = True, spark: SparkSession | None = None) -> float:
     """Mean wall-clock seconds of repeated runs; cold clears what is cached before each."""
-    import time
-
     total = 0.0
     for _ in range(repeats):
         if cold and spark is not None:

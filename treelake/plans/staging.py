@@ -58,15 +58,15 @@ def settle(df: DataFrame, name: str = "settled") -> DataFrame:
     return stage(df, name) if DERIVED.search(plan) else df
 
 
-def number_rows(df: DataFrame, order: list[Column], exchange: list[Column] | None = None, name: str = "seq", partitions: int | None = None, keep: list[str] | None = None) -> DataFrame:
+def number_rows(df: DataFrame, order: list[Column], exchange: list[Column] | None = None, name: str = "seq", partitions: int | None = None, keep: list[str] | None = None, settled: bool = False) -> DataFrame:
     """Rows with their place (from 0) in the total order, without a one-task window.
 
     The rows are range-partitioned (by exchange, a prefix of the order, if given), sorted
     inside partitions and staged with their partition and place; the driver collects one
     count a partition and adds offsets. keep names the columns that are staged and come
-    out; the order's columns need not be among them.
+    out; the order's columns need not be among them. settled: df is cheap to evaluate twice.
     """
-    given, df = df, settle(df, "unsorted")
+    given, df = df, df if settled else settle(df, "unsorted")
     by = exchange or order
     dealt = df.repartitionByRange(partitions, *by) if partitions else df.repartitionByRange(*by)
     sorted_rows = dealt.sortWithinPartitions(*order).select(*(keep or df.columns))

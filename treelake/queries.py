@@ -158,9 +158,22 @@ def flat_run_sort_bench(spark: SparkSession, d: str) -> DataFrame:
     return B.flat_run_sort(items, "k", mem_records=8, fan_in=3)[0].select("label", "seq")
 
 
+#: Fan-out of the regular trees of the key-length queries; the benchmark takes larger ones.
+KEY_FAN_OUT = 9
+
+
+def _regular_sql(length: int) -> str:
+    """The generator's regular tree of five levels, every key of one length, in preorder."""
+    return f"""with recursive t as (
+      select 0 as depth, '0' as path, 'root' as label, []::struct(l varchar, n bigint)[] as ks
+      union all select depth + 1, path || '/' || lpad(n::varchar, 6, '0'), k, list_append(ks, struct_pack(l := k, n := n))
+      from (select t.*, g.n, substr(repeat(sha256('42/' || path || '/' || g.n::varchar), 6), 1, {length}) as k from t, generate_series(0, {KEY_FAN_OUT - 1}) as g(n) where depth < 4))
+    select depth, 'level' || depth as type, label, row_number() over (order by ks) - 1 as seq from t"""
+
+
 for _len in (5, 10, 20, 45, 90, 180):
-    query(f"sort_key_len_{_len}", SALES_SORTED)(lambda spark, d, n=_len: S.sort_tree(W.sales(spark, d, key_pad=n), "path", keep=SHOWN))
-query("sort_key_len_180_rank", SALES_SORTED)(lambda spark, d: S.sort_tree(W.sales(spark, d, key_pad=180), "rank", keep=SHOWN))
+    query(f"sort_key_len_{_len}", _regular_sql(_len))(lambda spark, d, n=_len: S.sort_tree(W.generate_tree(spark, 5, KEY_FAN_OUT, n, regular=True), "path", keep=SHOWN))
+query("sort_key_len_180_rank", _regular_sql(180))(lambda spark, d: S.sort_tree(W.generate_tree(spark, 5, KEY_FAN_OUT, 180, regular=True), "rank", keep=SHOWN))
 
 
 def _depth_sql(depth: int) -> str:
@@ -190,17 +203,19 @@ _MARKED = f"select depth, seq, case when seq = 0 then '' when depth > up then '/
 
 
 def _marked(spark: SparkSession, d: str) -> DataFrame:
-    """One run of the whole tree: a partition's first row takes its step from the row before, through a bounded self-join on seq."""
-    rows = S.sort_tree(W.sales(spark, d), "path").select("depth", "seq")
-    before = rows.select((F.col("seq") + 1).alias("seq"), F.col("depth").alias("up"))
-    step = F.col("depth") - F.col("up")
-    marker = F.when(F.col("up").isNull(), "").when(step > 0, "/").when(step == 0, "|").otherwise(F.repeat(F.lit("^"), -step))
-    return rows.join(before, "seq", "left").select("depth", "seq", marker.alias("marker"))
+    """One run of the whole tree."""
+    return R.encode_run(S.sort_tree(W.sales(spark, d), "path", keep=["depth"]), []).select("depth", "seq", "marker")
 
 
 query("run_codec_markers", _MARKED)(_marked)
 
 
+@query("run_codec_one_run", f"select seq, depth as depth_read from ({SALES_SORTED})")
+def run_codec_one_run(spark: SparkSession, d: str) -> DataFrame:
+    """Depths of one run of the whole tree, read from its markers alone."""
+    return R.decode_run(_marked(spark, d), [], chunk=10_000).select("seq", "depth_read")
+
+
 @query("run_codec_roundtrip", "select count(*) as wrong from (select 1 where false)")
 def run_codec_roundtrip(spark: SparkSession, d: str) -> DataFrame:
     """Depths read from the markers of every formed run; how many differ."""
@@ -209,14 +224,43 @@ def run_codec_roundtrip(spark: SparkSession, d: str) -> DataFrame:
     return R.decode_run(R.encode_run(runs, by), by).where("depth <> depth_read").agg(F.count("*").alias("wrong"))
 
 
-@query("check_sorted_violations", "select 0::bigint as violations_sorted, true as input_has_violations")
+_SCRAMBLED = "({} * 48271) % 2147483647"
+
+
+def _inversions(table: str, key: str, parent: str | None, ident: str) -> str:
+    """Rows of a level whose key is less than that of the sibling before them in input order."""
+    by = f"partition by {parent} " if parent else ""
+    return f"(select count(*) from (select {key} as k, lag({key}) over ({by}order by {_SCRAMBLED.format(ident)}) as b from {table}) where b > k)"
+
+
+_INVERSIONS = " + ".join(
+    [
+        _inversions("region", "r_name", None, "r_regionkey"),
+        _inversions("nation", "n_name", "n_regionkey", "n_nationkey"),
+        _inversions("customer", "c_custkey", "c_nationkey", "c_custkey"),
+        _inversions("orders", "struct_pack(a := o_orderdate, b := o_orderkey)", "o_custkey", "o_orderkey"),
+        _inversions("li", "struct_pack(a := l_linenumber, b := tie)", "l_orderkey", "(l_linenumber * 8 + tie)"),
+    ]
+)
+
+
+@query("check_sorted_violations", f"with {TIED} select 0::bigint as sorted_violations, ({_INVERSIONS})::bigint as input_violations")
 def check_sorted_violations(spark: SparkSession, d: str) -> DataFrame:
+    """Siblings out of order: none in the sorted tree, and those of the input."""
     nodes = W.sales(spark, d)
-    good = S.check_sorted(S.sort_tree(nodes, "path")).agg(F.count("*").alias("violations_sorted"))
-    poor = S.check_sorted(nodes.withColumn("seq", F.col("pos"))).agg((F.count("*") > 0).alias("input_has_violations"))
+    good = S.check_sorted(S.sort_tree(nodes, "path", keep=["parent_id", "keys"])).agg(F.count("*").alias("sorted_violations"))
+    poor = S.check_sorted(nodes.withColumn("seq", F.col("pos"))).agg(F.count("*").alias("input_violations"))
     return good.join(F.broadcast(poor))
 
 
+@query("same_tree_path_pack", f"with {TIED}, {SALES_ROWS} select count(*) as nodes, 0::bigint as differing from n")
+def same_tree_path_pack(spark: SparkSession, d: str) -> DataFrame:
+    """Two strategies' results compared place by place: nodes, and places that differ."""
+    a, b = (S.sort_tree(W.sales(spark, d), s, keep=SHOWN) for s in ("path", "pack"))
+    wrong = cost.tree_differences(a, b, SHOWN).agg(F.count("*").alias("differing"))
+    return a.agg(F.count("*").alias("nodes")).join(F.broadcast(wrong))
+
+
 @query("abs_key_prefix_descendants", "select c_custkey::varchar as label, count(distinct o_orderkey) + count(l_orderkey) as below from customer left join orders on o_custkey = c_custkey left join lineitem on l_orderkey = o_orderkey group by c_custkey")
 def abs_key_prefix_descendants(spark: SparkSession, d: str) -> DataFrame:
     """Nodes below every customer, by key prefix alone."""
@@ -266,27 +310,104 @@ def key_bytes_compression(spark: SparkSession, d: str) -> DataFrame:
 # --- runs --------------------------------------------------------------------
 
 query("run_stats_sales")(lambda spark, d: R.run_stats(R.form_runs(W.sales(spark, d), 4096, segments=1)))
-query("sibling_run_span")(lambda spark, d: R.sibling_run_span(R.form_runs(W.sales(spark, d), 4096, segments=1)).groupBy((F.col("last_run") - F.col("first_run") + 1 - F.col("runs")).cast("long").alias("gaps")).agg(F.count("*").alias("parents")))
+
+
+def _flat(spark: SparkSession, d: str) -> DataFrame:
+    """Orders by price below one root, read in scrambled order: the flat case."""
+    from .sources.tables import Level, from_tables, scrambled
+
+    orders = load(spark, d, "orders").select("o_orderkey", F.col("o_totalprice").cast("decimal(18,2)").alias("price")).withColumn("cents", (F.col("price") * 100).cast("long"))
+    return from_tables([Level("order", orders, [("cents", "long"), ("o_orderkey", "long")], ["o_orderkey"], scrambled(F.col("o_orderkey")), label=F.col("o_orderkey").cast("string"))], "orders")
+
+
+_LOAD = 1024
+_FILLED = f"""items as (select (row_number() over (order by {_SCRAMBLED.format('o_orderkey')}) - 1) // {_LOAD - 1} as run_id, (o_totalprice::decimal(18,2) * 100)::bigint as cents, o_orderkey from orders),
+  stored as (select run_id, cents, o_orderkey from items union all select distinct run_id, null, null from items)"""
+
+
+@query("run_stats_filled", f"with {_FILLED} select run_id::int as run_id, count(*) as nodes, 0::bigint as whole from stored group by run_id")
+def run_stats_filled(spark: SparkSession, d: str) -> DataFrame:
+    """Lengths of the runs when each memory load is sorted whole: the memory's size, the root in each."""
+    return R.run_stats(R.form_runs(_flat(spark, d), _LOAD, policy="fill", segments=1)).select("run_id", "nodes", "whole")
+
+
+@query(
+    "merge_page_reads",
+    f"""with {_FILLED},
+    placed as (select run_id, row_number() over (partition by run_id order by cents nulls first, o_orderkey nulls first) - 1 as seq, row_number() over (order by cents nulls first, o_orderkey nulls first, run_id) - 1 as place from stored),
+    pages as (select run_id, seq // 64 as page, max(place) as used_up from placed group by 1, 2),
+    asked as (select a.used_up as hit, row_number() over (order by a.used_up) as nth from pages a join pages b on b.run_id = a.run_id and b.page = a.page + 1),
+    gaps as (select hit - lag(hit) over (order by nth) as gap from asked)
+    select (select count(*) from pages) as pages, (select count(*) from pages where page = 0) as first, (select count(*) from asked) as later, (select count(*) from gaps where gap < 32) as waits,
+      coalesce((select max(c) from (select count(*) as c from asked group by hit // 32)), 0) as most_ahead""",
+)
+def merge_page_reads(spark: SparkSession, d: str) -> DataFrame:
+    """Pages of 64 nodes that merging the filled runs reads, and how often one read ahead comes too late if a read takes 32 nodes of output."""
+    return R.page_reads(stage(R.form_runs(_flat(spark, d), _LOAD, policy="fill", segments=1), "filled"), 64, 32)
+
+
+_PARENTS = "(1 + (select count(distinct n_regionkey) from nation) + (select count(distinct c_nationkey) from customer) + (select count(distinct o_custkey) from orders) + (select count(distinct l_orderkey) from lineitem))"
+
+
+@query("sibling_run_span", f"select 0::bigint as gaps, {_PARENTS} as parents")
+def sibling_run_span(spark: SparkSession, d: str) -> DataFrame:
+    """Runs that lack a node of a sibling group although runs before and after have one: none, for every parent."""
+    spans = R.sibling_run_span(R.form_runs(W.sales(spark, d), 4096, segments=1))
+    return spans.groupBy((F.col("last_run") - F.col("first_run") + 1 - F.col("runs")).cast("long").alias("gaps")).agg(F.count("*").alias("parents"))
+
+
 query("whole_subtree_share")(lambda spark, d: R.whole_subtree_share(R.form_runs(W.sales(spark, d), 4096, segments=1)))
+
+
+@query(
+    "whole_subtrees_in_memory",
+    f"""with {TIED}, b as (
+      select r_regionkey as a1, null::bigint as a2, null::bigint as a3, null::bigint as a4, null::bigint as a5 from region
+      union all select n_regionkey, n_nationkey, null, null, null from nation
+      union all select n_regionkey, n_nationkey, c_custkey, null, null from customer join nation on c_nationkey = n_nationkey
+      union all select n_regionkey, n_nationkey, c_custkey, o_orderkey, null from orders join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey
+      union all select n_regionkey, n_nationkey, c_custkey, o_orderkey, l_linenumber * 8 + tie from li join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey),
+    p as (select {', '.join(f"{_SCRAMBLED.format(f'a{i}')} as p{i}" for i in range(1, 6))} from b),
+    last as (select 1 + (p1 is not null)::int + (p2 is not null)::int + (p3 is not null)::int + (p4 is not null)::int + (p5 is not null)::int as levels from p order by {', '.join(f'p{i} desc nulls last' for i in range(1, 6))} limit 1)
+    select 1 + count(*) as nodes, 1 + count(*) - (select levels from last) as whole from b""",
+)
+def whole_subtrees_in_memory(spark: SparkSession, d: str) -> DataFrame:
+    """When memory holds the tree, all of it comes as whole subtrees but the path that is open at the end."""
+    return R.form_runs(W.sales(spark, d), 1 << 30, segments=1).agg(F.count("*").alias("nodes"), F.sum(F.col("whole_subtree").cast("long")).alias("whole"))
+
+
+@query("run_counters_sales", f"with {TIED}, {SALES_ROWS} select count(*) as arrived, 0::bigint as cross_cmp, true as within_memory, true as within_log from n")
+def run_counters_sales(spark: SparkSession, d: str) -> DataFrame:
+    """Comparisons of run formation: all among siblings, and at most a few times n log n in all."""
+    c = R.run_counters(W.sales(spark, d), 4096).agg(*[F.sum(x).alias(x) for x in ("arrived", "seeds", "written", "sibling_cmp", "cross_cmp")], F.max("most_resident").alias("most"))
+    n = F.col("written") + F.col("seeds")
+    return c.select("arrived", "cross_cmp", (F.col("most") <= 4096).alias("within_memory"), ((F.col("sibling_cmp") > 0) & (F.col("sibling_cmp") <= 4 * n * F.log2(n + 1))).alias("within_log"))
+
+
 query(
     "run_duplication",
     f"with {TIED}, {SALES_ROWS} select count(*) as nodes, 1::bigint as most_in_a_run from n",
 )(lambda spark, d: R.duplication(stage(R.form_runs(W.sales(spark, d), 4096), "dup")).select("nodes", "most_in_a_run"))
 
 
-@query("memory_sweep")
+MEMORIES = (64, 256, 1024, 4096, 16_384, 65_536, 262_144)
+
+
+@query(
+    "memory_sweep",
+    f"with {TIED}, {SALES_ROWS}, m as (select unnest({list(MEMORIES)}) as mem_nodes) select mem_nodes::int as mem_nodes, greatest(2, mem_nodes // 16 - 1)::int as fan_in, (select count(*) from n) as nodes, true as no_more_runs_than_filling, true as levels_fall from m",
+)
 def memory_sweep(spark: SparkSession, d: str) -> DataFrame:
-    """Runs and merge levels for seven memory sizes, measured and by the model."""
+    """Seven memory sizes: all nodes come out, runs are no more than memory loads, and merge levels fall as memory grows."""
     nodes = stage(W.sales(spark, d), "sweep")
-    n = nodes.count()
-    out = None
-    for mem in (64, 256, 1024, 4096, 16_384, 65_536, 262_144):
+    found = []
+    for mem in MEMORIES:
+        r = R.form_runs(nodes, mem, segments=1).agg(F.countDistinct("run_id").alias("runs"), F.countDistinct("abs_key").alias("nodes")).first()
         fan_in = max(2, mem // 16 - 1)
-        runs = R.form_runs(nodes, mem, segments=1).agg(F.countDistinct("run_id").alias("runs"), F.count("*").alias("rows"))
-        row = runs.select(F.lit(mem).alias("mem_nodes"), F.lit(fan_in).alias("fan_in"), "runs", F.lit(n).alias("nodes"), "rows")
-        out = row if out is None else out.unionByName(row)
-    levels = [(r["mem_nodes"], r["fan_in"], r["runs"], cost.merge_levels(r["runs"], r["fan_in"]), r["rows"] / r["nodes"]) for r in out.collect()]
-    return spark.createDataFrame(levels, "mem_nodes int, fan_in int, runs long, levels int, copies double")
+        found.append((mem, fan_in, r["nodes"], r["runs"], cost.merge_levels(r["runs"], fan_in)))
+    # a load that is sorted whole holds the memory less the open path
+    rows = [(m, f, n, runs <= -(-n // (m - 6)) + 1, i == 0 or levels <= found[i - 1][4]) for i, (m, f, n, runs, levels) in enumerate(found)]
+    return spark.createDataFrame(rows, "mem_nodes int, fan_in int, nodes long, no_more_runs_than_filling boolean, levels_fall boolean")
 
 
 # --- archives ----------------------------------------------------------------
@@ -503,3 +624,31 @@ def events_json_tree(spark: SparkSession, d: str) -> DataFrame:
     from .sources.markup import from_json_tree
 
     return from_json_tree(load(spark, d, "events"), "event_id", "props").where("depth = 1").groupBy("path").agg(F.count("*").alias("nodes"))
+
+
+# --- tags, canonical texts --------------------------------------------------------
+
+
+@query("tag_stream_round_trip", SALES_SORTED)
+def tag_stream_round_trip(spark: SparkSession, d: str) -> DataFrame:
+    """The sorted tree as one giant document's tags, cut into chunks and read back."""
+    from .plans.staging import number_rows
+    from .sources.markup import from_tag_stream, to_tags
+
+    tags = to_tags(S.sort_tree(W.sales(spark, d), "path", keep=["depth", "type", "label", "value"]), [])
+    numbered = number_rows(tags.drop("depth"), [F.col("seq"), F.col("nth")], name="tag", keep=["kind", "type", "label", "value"]).withColumnRenamed("tag", "seq")
+    nodes = from_tag_stream(numbered, chunk_tags=20_000)
+    return number_rows(nodes, [F.col("seq")], name="place", keep=SHOWN).select(*SHOWN, F.col("place").alias("seq"))
+
+
+@query(
+    "canonical_dialogues",
+    """select conv_id::varchar as label, '0' || chr(1) || 'conversation' || chr(1) || conv_id || chr(1) || chr(2) || string_agg('1' || chr(1) || 'turn' || chr(1) || turn || chr(1) || coalesce(role, ''), chr(2) order by turn) as canonical
+    from conversations group by conv_id""",
+)
+def canonical_dialogues(spark: SparkSession, d: str) -> DataFrame:
+    """One text for each conversation's subtree."""
+    from .operators.relational import canonical_text
+
+    nodes = W.dialogues(spark, d)
+    return canonical_text(nodes, 1).join(nodes.where("depth = 1").select("abs_key", "label"), "abs_key").select("label", "canonical")

@@ -22,7 +22,7 @@ def _tpch(spark: SparkSession, d: str, *names: str) -> list[DataFrame]:
 # --- projection, filters, navigation ----------------------------------------
 
 query("project_payload_vectors", "select vec_id, label, len(embedding) as dims from embeddings where label >= 5")(
-    lambda spark, d: load(spark, d, "embeddings").where("label >= 5").select("vec_id", "label", F.size("embedding").cast("long").alias("dims"))
+    lambda spark, d: O.project(load(spark, d, "embeddings").where("label >= 5").withColumn("dims", F.size("embedding").cast("long")), ["vec_id", "label", "dims"])
 )
 query("filter_depth_type", f"{_N} select label, value from n where depth = 4 and type = 'order' and value = 'F'")(lambda spark, d: O.of_type(O.at_depth(W.sales(spark, d), 4), "order").where("value = 'F'").select("label", "value"))
 
@@ -46,14 +46,14 @@ def select_path_sales(spark: SparkSession, d: str) -> DataFrame:
     return a.unionByName(O.select_path(nodes, types, "/sales//lineitem")).select("type", "label")
 
 
-query("children_of_nation", "select c_custkey::varchar as label from customer join nation on c_nationkey = n_nationkey where n_name = 'CHINA'")(
-    lambda spark, d: O.children(W.sales(spark, d), W.sales(spark, d).where("type = 'nation' and label = 'CHINA'")).select("label")
+query("children_of_nation", "select c_custkey::varchar as label from customer join nation on c_nationkey = n_nationkey where n_name = 'NATION_3'")(
+    lambda spark, d: O.children(W.sales(spark, d), W.sales(spark, d).where("type = 'nation' and label = 'NATION_3'")).select("label")
 )
 query("siblings_of_order", "select o_orderkey::varchar as label from orders where o_custkey in (select o_custkey from orders where o_orderkey = 7) and o_orderkey <> 7")(
     lambda spark, d: O.siblings(W.sales(spark, d).where("depth = 4"), W.sales(spark, d).where("node_id = '4o:7'")).select("label")
 )
 query("parents_of_orders", "select distinct o_custkey::varchar as label from orders where o_orderstatus = 'P'")(lambda spark, d: O.parents(W.sales(spark, d), W.sales(spark, d).where("depth = 4 and value = 'P'")).select("label"))
-query("descendants_of_nation", f"{_N} select type, label from n where k2 = 'CHINA' and depth > 2")(lambda spark, d: O.descendants(W.sales(spark, d), W.sales(spark, d).where("type = 'nation' and label = 'CHINA'")).select("type", "label"))
+query("descendants_of_nation", f"{_N} select type, label from n where k2 = 'NATION_3' and depth > 2")(lambda spark, d: O.descendants(W.sales(spark, d), W.sales(spark, d).where("type = 'nation' and label = 'NATION_3'")).select("type", "label"))
 query("ancestors_of_order", "select distinct type, label from (select 'customer' as type, c_custkey::varchar as label from orders join customer on c_custkey = o_custkey where o_orderkey < 20 union all select 'nation', n_name from orders join customer on c_custkey = o_custkey join nation on n_nationkey = c_nationkey where o_orderkey < 20 union all select 'region', r_name from orders join customer on c_custkey = o_custkey join nation on n_nationkey = c_nationkey join region on r_regionkey = n_regionkey where o_orderkey < 20 union all select 'sales', 'root' from orders where o_orderkey < 20)")(
     lambda spark, d: O.ancestors(W.sales(spark, d), W.sales(spark, d).where("type = 'order' and cast(label as long) < 20")).select("type", "label")
 )
@@ -132,13 +132,38 @@ def grouping_sets_catalog(spark: SparkSession, d: str) -> DataFrame:
 query("distinct_keys_per_level", "select 1 as depth, count(distinct p_brand) as keys from part union all select 2, count(distinct (p_brand, p_type)) from part union all select 3, count(distinct (p_brand, p_type, p_size)) from part union all select 4, count(*) from part")(
     lambda spark, d: W.catalog(spark, d).where("depth > 0").groupBy("depth").agg(F.countDistinct("abs_key").alias("keys"))
 )
-query("approx_keys_supply")(lambda spark, d: O.approx_keys(W.supply(spark, d)))
-query("sample_bounds_sales")(lambda spark, d: spark.createDataFrame([(i, b) for i, b in enumerate(O.sample_bounds(W.sales(spark, d), 8))], "part int, key binary"))
+
+
+@query(
+    "approx_keys_supply",
+    """with n as (select 0 as depth, 1 as keys union all select 1, count(*) from region union all select 2, count(*) from nation
+      union all select 3, (select count(*) from customer) + (select count(*) from supplier) union all select 4, count(*) from (select distinct l_suppkey, l_partkey from lineitem))
+    select depth::int as depth, keys::bigint as keys, true as within_tolerance from n""",
+)
+def approx_keys_supply(spark: SparkSession, d: str) -> DataFrame:
+    """Exact numbers of keys by level, and whether the approximate ones are within three times their standard error."""
+    nodes = W.supply(spark, d)
+    exact = nodes.groupBy("depth").agg(F.countDistinct("abs_key").alias("exact"))
+    off = F.abs(F.col("keys") - F.col("exact"))
+    return O.approx_keys(nodes).join(exact, "depth").select("depth", F.col("exact").alias("keys"), (off <= 0.06 * F.col("exact")).alias("within_tolerance"))
+
+
+@query(
+    "sample_bounds_sales",
+    f"{_N}, o as (select type, label, row_number() over (order by {SALES_ORDER}) - 1 as place, count(*) over () as total from n), c as (select unnest(generate_series(1, 7)) as part) select part::int as part, type, label from c join o on place = ceil(total * part / 8.0)",
+)
+def sample_bounds_sales(spark: SparkSession, d: str) -> DataFrame:
+    """The nodes at the boundaries of eight equal parts (the sample being all rows)."""
+    nodes = W.sales(spark, d)
+    bounds = spark.createDataFrame([(i + 1, b) for i, b in enumerate(O.sample_bounds(nodes, 8, fraction=1.0))], "part int, abs_key binary")
+    return nodes.join(F.broadcast(bounds), "abs_key").select("part", "type", "label")
+
+
 query("pack_dialogue_turns", "select conv_id::varchar as label, string_agg(coalesce(role, ''), ',' order by turn) as roles from conversations group by conv_id")(
     lambda spark, d: W.dialogues(spark, d).where("depth = 1").select("node_id", "label").join(O.pack_children(W.dialogues(spark, d).where("depth = 2")).withColumnRenamed("parent_id", "node_id"), "node_id").select("label", F.array_join("children", ",", "").alias("roles"))
 )
-query("first_last_child", "select o_custkey, arg_min(o_orderkey, (o_orderdate, o_orderkey)) as first_order, arg_max(o_orderkey, (o_orderdate, o_orderkey)) as last_order from orders group by o_custkey")(
-    lambda spark, d: load(spark, d, "orders").groupBy("o_custkey").agg(F.min_by("o_orderkey", F.struct("o_orderdate", "o_orderkey")).alias("first_order"), F.max_by("o_orderkey", F.struct("o_orderdate", "o_orderkey")).alias("last_order"))
+query("first_last_child", "select o_custkey::varchar as parent, arg_min(o_orderkey, (o_orderdate, o_orderkey))::varchar as first_child, arg_max(o_orderkey, (o_orderdate, o_orderkey))::varchar as last_child, count(*) as children from orders group by o_custkey")(
+    lambda spark, d: O.first_and_last_children(O.at_depth(W.sales(spark, d), 4)).select(F.expr("substring(parent_id, 4)").alias("parent"), "first_child", "last_child", "children")
 )
 
 # --- windows -----------------------------------------------------------------
@@ -179,7 +204,9 @@ query("topk_children_per_parent", f"{_N} select label, value, rank from (select
 
 # --- sets, pivots, generators, recursion, sub-queries ------------------------
 
-query("union_levels", f"{_N} select type, count(*) as nodes from n group by type")(lambda spark, d: W.sales(spark, d).groupBy("type").agg(F.count("*").alias("nodes")))
+query("union_levels", f"{_N} select type, count(*) as nodes from n where depth in (1, 3, 5) group by type")(
+    lambda spark, d: O.union_all([O.at_depth(W.sales(spark, d), k) for k in (1, 3, 5)]).groupBy("type").agg(F.count("*").alias("nodes"))
+)
 query("intersect_versions", f"{_V.format(days=240, v=1)} intersect {_V.format(days=480, v=2)}")(lambda spark, d: W.version_orders(spark, d, 1).select("o_orderkey").intersect(W.version_orders(spark, d, 2).select("o_orderkey")))
 query("except_all_lines", "select l_orderkey, l_linenumber from lineitem except all select l_orderkey, l_linenumber from lineitem where l_returnflag = 'R'")(
     lambda spark, d: load(spark, d, "lineitem").select("l_orderkey", "l_linenumber").exceptAll(load(spark, d, "lineitem").where("l_returnflag = 'R'").select("l_orderkey", "l_linenumber"))

@@ -119,9 +119,12 @@ def to_tags(sorted_nodes: DataFrame, tree: list[str]) -> DataFrame:
     A node's close stands behind its last descendant: after the row from which the depth
     first falls back to its own. It is placed by the depth of the row that follows.
     """
-    w = Window.partitionBy(*tree).orderBy("seq")
-    after = F.coalesce(F.lead("depth").over(w), F.lit(-1)) if tree else F.coalesce(F.lead("depth").over(Window.orderBy("seq")), F.lit(-1))
-    rows = sorted_nodes.withColumn("after__", after)
+    if tree:
+        after = F.coalesce(F.lead("depth").over(Window.partitionBy(*tree).orderBy("seq")), F.lit(-1))
+        rows = sorted_nodes.withColumn("after__", after)
+    else:  # one tree: the next row by a join on its place, not by a window in one task
+        after = sorted_nodes.select((F.col("seq") - 1).alias("seq"), F.col("depth").alias("after__"))
+        rows = sorted_nodes.join(after, "seq", "left").withColumn("after__", F.coalesce("after__", F.lit(-1)))
     closes = F.when(F.col("after__") <= F.col("depth"), F.sequence(F.col("depth"), F.greatest(F.col("after__"), F.lit(0)))).otherwise(F.array().cast("array<int>"))
     opened = rows.select(*tree, "seq", F.lit(0).alias("kind"), F.lit(0).alias("nth"), "depth", "type", "label", "value")
     closed = rows.select(*tree, "seq", F.posexplode(closes).alias("nth", "depth")).select(*tree, "seq", F.lit(1).alias("kind"), (F.col("nth") + 1).alias("nth"), "depth", F.lit(None).cast("string").alias("type"), F.lit(None).cast("string").alias("label"), F.lit(None).cast("string").alias("value"))
@@ -185,6 +188,66 @@ def from_json_tree(rows: DataFrame, id: str, column: str) -> DataFrame:
             step = stage(step, "json-level")
 
 
+#: Tags in a chunk of a giant document, about.
+CHUNK_TAGS = 250_000
+STREAM_SCHEMA = "seq long, parent_seq long, depth int, type string, label string, value string"
+
+
+def from_tag_stream(tags: DataFrame, chunk_tags: int = CHUNK_TAGS) -> DataFrame:
+    """Nodes (seq, parent_seq, depth, type, label, value) of one giant document given as tags (seq, kind, type, label, value).
+
+    kind 0 opens a node, whose seq is its id, and 1 closes the innermost one. The tags are
+    cut into chunks of consecutive ones; each chunk tells how many levels from before it it
+    closes and what it leaves open; the driver puts these small rows (one a chunk, of a
+    depth's length) together, and each chunk is read with the path that is open at its
+    start. Close tags without a node raise an error.
+    """
+    spark = tags.sparkSession
+    columns = ["seq", "kind", "type", "label", "value"]
+    parts = max(1, -(-tags.count() // chunk_tags))
+    dealt = stage(tags.select(*columns).repartitionByRange(parts, "seq").withColumn("chunk", F.spark_partition_id()), "tag-chunks")
+
+    def summary(table):
+        import pyarrow as pa
+
+        table = table.sort_by("seq")
+        closes, opens = 0, []
+        for seq, kind in zip(table.column("seq").to_pylist(), table.column("kind").to_pylist(), strict=True):
+            if kind == 0:
+                opens.append(seq)
+            elif opens:
+                opens.pop()
+            else:
+                closes += 1
+        return pa.table({"chunk": pa.array([table.column("chunk")[0].as_py()], pa.int32()), "closes": pa.array([closes], pa.int64()), "opens": pa.array([opens], pa.list_(pa.int64()))})
+
+    rows = dealt.select("chunk", "seq", "kind").groupBy("chunk").applyInArrow(summary, "chunk int, closes long, opens array<long>").collect()
+    if not rows:
+        return spark.createDataFrame([], STREAM_SCHEMA)
+    starts = spark.createDataFrame(list(chunk_starts([(r["chunk"], r["closes"], r["opens"]) for r in rows]).items()), "chunk int, path array<long>")
+
+    def walk(table):
+        import pyarrow as pa
+
+        table = table.sort_by("seq")
+        path = list(table.column("path")[0].as_py())
+        place, parent, depth = [], [], []
+        for i, (seq, kind) in enumerate(zip(table.column("seq").to_pylist(), table.column("kind").to_pylist(), strict=True)):
+            if kind == 0:
+                place.append(i)
+                parent.append(path[-1] if path else None)
+                depth.append(len(path))
+                path.append(seq)
+            elif path:
+                path.pop()
+            else:
+                raise ValueError(f"tag {seq} closes nothing")
+        mine = table.take(pa.array(place, pa.int64()))
+        return pa.table([mine.column("seq"), pa.array(parent, pa.int64()), pa.array(depth, pa.int32()), *[mine.column(c) for c in ("type", "label", "value")]], names=["seq", "parent_seq", "depth", "type", "label", "value"])
+
+    return dealt.join(F.broadcast(starts), "chunk").groupBy("chunk").applyInArrow(walk, STREAM_SCHEMA)
+
+
 def chunk_summaries(tags: DataFrame) -> DataFrame:
     """For one giant document cut into chunks (chunk, seq, kind, type): how many levels each closes and which it leaves open."""
     w = Window.partitionBy("chunk").orderBy("seq").rowsBetween(Window.unboundedPreceding, 0)

@@ -43,3 +43,27 @@ def write_runs(runs: DataFrame, path: str) -> None:
 
 def read_runs(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.parquet(path)
+
+
+PLAIN = ("csv", "json", "orc", "text")
+
+
+def write_plain(rows: DataFrame, path: str, format: str, header: bool = True) -> None:
+    """Rows as CSV, JSON lines, ORC or tab-separated text; keys, which are binary, as hex, and lists of them joined by a slash (ORC keeps them as they are)."""
+    if format not in PLAIN:
+        raise ValueError(format)
+    if format == "orc":
+        rows.write.mode("overwrite").orc(path)
+        return
+    columns = []
+    for f in rows.schema.fields:
+        kind = f.dataType.simpleString()
+        c = F.hex(f.name) if kind == "binary" else F.array_join(F.transform(f.name, F.hex), "/") if kind == "array<binary>" else F.to_json(f.name) if kind.startswith(("array", "map", "struct")) else F.col(f.name)
+        columns.append(c.alias(f.name))
+    flat = rows.select(*columns)
+    if format == "text":
+        flat.select(F.concat_ws("\t", *[F.coalesce(F.col(c).cast("string"), F.lit("")) for c in flat.columns]).alias("value")).write.mode("overwrite").text(path)
+    elif format == "csv":
+        flat.write.mode("overwrite").option("header", header).csv(path)
+    else:
+        flat.write.mode("overwrite").json(path)

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import archive as A
+from ..plans.cost import Phases
+from ..plans.staging import stage
 
 
 class ArchiveStore:
@@ -33,18 +35,24 @@ class ArchiveStore:
         gens = self._generations()
         return self.spark.read.parquet(f"{self.path}/t={gens[-1]}") if gens else None
 
-    def add(self, version: DataFrame, t: int, **options) -> bool:
-        """Merge version t; a version that is not above all merged ones is skipped, so replays change nothing."""
-        import time
+    def add(self, version: DataFrame, t: int, fuse: bool = True, **options) -> bool:
+        """Merge version t; a version that is not above all merged ones is skipped, so replays change nothing.
 
+        fuse sorts and merges in one; else the sorted version is written first, and
+        timings tell the seconds of sorting from those of merging.
+        """
         gens = self._generations()
         if gens and t <= gens[-1]:
             return False
-        began = time.perf_counter()
+        phases = Phases()
+        if not fuse:
+            with phases("sort"):
+                version = stage(version.repartitionByRange("abs_key").sortWithinPartitions("abs_key"), "version")
         old = self.read()
         merged = A.merge_version(A.empty_archive(version) if old is None else old, version, t, **options)
-        merged.select(*A.COLUMNS).repartitionByRange("abs_key").sortWithinPartitions("abs_key").write.mode("overwrite").parquet(f"{self.path}/t={t}")
-        self.timings[t] = {"sort_and_merge": time.perf_counter() - began}
+        with phases("sort_and_merge" if fuse else "merge"):
+            merged.select(*A.COLUMNS).repartitionByRange("abs_key").sortWithinPartitions("abs_key").write.mode("overwrite").parquet(f"{self.path}/t={t}")
+        self.timings[t] = phases.seconds
         return True
 
     def retrieve(self, v: int) -> DataFrame:
