@@ -53,7 +53,8 @@ def test_near_duplicates_equal_brute_force(spark, monkeypatch):
     sets = [shingles(t) for t in texts]
     want = brute_groups(len(texts), lambda i, j: sets[i] and sets[j] and 100 * len(sets[i] & sets[j]) >= 85 * len(sets[i] | sets[j]))
     table = spark.createDataFrame([(i, t, 1, "x") for i, t in enumerate(texts)], "doc_id long, text string, n long, bucket string")
-    for block, one_task in ((512, 100_000), (16, 0)):
+    for block, one_task, stars in ((512, 100_000, 3), (16, 0, 1), (4, 100_000, 9)):
+        monkeypatch.setattr(minhash, "STARS", stars)
         monkeypatch.setattr(minhash, "BLOCK_CLASSES", block)
         monkeypatch.setattr(common, "HOT_ROWS", block)
         monkeypatch.setattr(minhash, "components", lambda e, limit=one_task: common.components(e, one_task_edges=limit))

@@ -8,8 +8,9 @@ can lower a slot.
 
 Equal sets are one class, whose least id stands for it. Classes that share a band fall
 in a bucket. In each bucket the least class is compared with the others on full sets and
-linked classes are united. Buckets whose other members then lie in different components
-are gathered into families by their least class and cut into blocks; a task compares two
+linked classes are united. Where members of a bucket then lie in different components and
+are many, further stars follow, each around a member of another component; the members
+that lie apart after that are gathered into families by their least class and cut into blocks; a task compares two
 blocks on full sets by counting shared shingles, and gives a spanning forest of the links
 it finds. So no pair of a bucket is lost, pairs are never written out, and a group that
 one document holds together costs one comparison a member. At similarity 0.85 a pair
@@ -238,6 +239,8 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return spread_join(pairs.join(right, "b"), left, "a", "b", counted=pairs).select("a", "b", (100 * shared >= percent * (F.col("na") + F.col("nb") - shared)).alias("linked"))
 
 
+#: Further rounds of stars, while a family has more than one block of members that lie apart.
+STARS = 3
 #: Classes in a block of a family, and shingles counted at once.
 BLOCK_CLASSES = 256
 COLUMNS = 4096
@@ -319,6 +322,28 @@ def _family_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFram
     return tasks.groupBy("family", "x", "y").applyInArrow(run, "a long, b long")
 
 
+def _apart(members: DataFrame, labels: DataFrame) -> DataFrame:
+    """Members (bucket, family, rep, n) of the buckets that hold several components, with their component; staged."""
+    placed = members.join(labels.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    placed = stage(placed.select("bucket", "family", "rep", "n", "component"), "mh-placed")
+    apart = placed.groupBy("bucket").agg(F.count("*").alias("size"), F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("bucket", "size")
+    apart = stage(apart, "mh-apart")
+    return stage(spread_join(placed, apart, "bucket", "rep", counted=apart).drop("size"), "mh-members")
+
+
+def _star(members: DataFrame, sets: DataFrame, fits: str, percent: int) -> tuple[DataFrame, DataFrame]:
+    """Links (a, b) of one member of each bucket, the least outside its least component, with the members of other components; and the members but these."""
+    least = members.groupBy("bucket").agg(F.min("component").alias("lo"), F.count("*").alias("size"))
+    least = stage(least, "mh-least")
+    others = spread_join(members, least, "bucket", "rep", counted=least).where(F.col("component") != F.col("lo"))
+    heads = others.groupBy("bucket", "size").agg(F.min("rep").alias("p"), F.min_by("n", "rep").alias("pn"), F.min_by("component", "rep").alias("pc"))
+    heads = stage(heads, "mh-heads")
+    beside = stage(spread_join(members, heads, "bucket", "rep", counted=heads).where("rep <> p").drop("size"), "mh-beside")
+    pairs = beside.where(F.col("component") != F.col("pc")).where(fits).select(F.col("p").alias("a"), F.col("rep").alias("b"), F.col("pn").alias("na"), F.col("n").alias("nb")).distinct()
+    links = _verified(stage(pairs, "mh-pairs"), sets, percent).where("linked").select("a", "b")
+    return links, beside.select("bucket", "family", "rep", "n")
+
+
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", settings: Settings = Settings()) -> DataFrame:
     """id, n_shingles, component_id (least id reachable by links) and kept, one row for each input row."""
     s = settings
@@ -338,14 +363,21 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", se
     pairs = starred.where(fits).select(F.col("p").alias("a"), F.col("rep").alias("b"), F.col("pn").alias("na"), F.col("n").alias("nb")).distinct()
     found = stage(_verified(pairs, sets, s.percent).where("linked").select("a", "b"), "mh-links")
     labels = components(found)
-    # the other members of a bucket that still lie apart
-    component = F.coalesce("component", "rep").alias("component")
-    rest = stage(starred.select("bucket", F.col("p").alias("family"), "rep").join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("bucket", "family", "rep", component), "mh-rest")
-    apart = rest.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("bucket")
-    families = stage(spread_join(rest, apart, "bucket", "rep").select("family", "rep", "component").distinct(), "mh-family")
-    if not families.isEmpty():
-        more = stage(_family_links(families, sets, s.percent), "mh-more")
-        labels = components(found.unionByName(more))
+    # the members of buckets that still lie apart: further stars while families are large, then block by block
+    members = starred.select("bucket", F.col("p").alias("family"), "rep", "n")
+    for turn in range(STARS + 1):
+        members = _apart(members, labels)
+        families = members.select("family", "rep", "component").distinct()
+        largest = families.groupBy("family").count().agg(F.max("count")).first()[0]
+        if not largest:
+            break
+        if turn == STARS or largest <= BLOCK_CLASSES:
+            families = stage(families, "mh-family")
+            labels = components(found.unionByName(stage(_family_links(families, sets, s.percent), "mh-more")))
+            break
+        links, members = _star(members, sets, fits, s.percent)
+        found = stage(found.unionByName(links), "mh-links")
+        labels = components(found)
     placed = classes.join(labels.select(F.col("node").alias("rep"), "component"), "rep", "left")
     placed = placed.select("n", "f1", "f2", F.coalesce("component", "rep").alias("component"))
     own = F.when(F.col("id").isNotNull(), F.coalesce("component", "id"))
