@@ -239,7 +239,7 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 #: Classes in a block of a family, and shingles counted at once.
-BLOCK_CLASSES = 256
+BLOCK_CLASSES = 512
 COLUMNS = 4096
 
 
