@@ -134,6 +134,7 @@ def spread_join(many: DataFrame, one: DataFrame, key: str, by: str, how: str = "
     hash of column by; one's row of such a key is repeated for each. counted is a cheaper
     table with the keys of many, or one that has their counts in a column size. The counts meet on the map side, and each hot key
     stands for hot_rows rows at least, so their table is small; it is broadcast up to MAX_HOT.
+    The join itself is a merge at every size, as one grows with the data.
     """
     hot_rows = hot_rows or HOT_ROWS
     counted = many if counted is None else counted
@@ -142,12 +143,12 @@ def spread_join(many: DataFrame, one: DataFrame, key: str, by: str, how: str = "
     hot = stage(hot, "hot-keys")
     few = hot.limit(MAX_HOT + 1).count()
     if not few:
-        return many.join(one, key, how)
+        return many.join(one.hint("merge"), key, how)
     if few <= MAX_HOT:
         hot = F.broadcast(hot)
     spread = many.join(hot, key, "left").withColumn("salt__", F.when(F.col("salts__").isNull(), 0).otherwise(F.pmod(F.xxhash64(by, F.lit(5)), F.col("salts__"))).cast("int"))
     dealt = one.join(hot.withColumnRenamed("salts__", "copies__"), key, "left").withColumn("salt__", F.explode(F.sequence(F.lit(0), F.coalesce("copies__", F.lit(1)) - 1))).drop("copies__")
-    return spread.join(dealt, [key, "salt__"], how).drop("salt__", "salts__")
+    return spread.join(dealt.hint("merge"), [key, "salt__"], how).drop("salt__", "salts__")
 
 
 # --- components --------------------------------------------------------------
