@@ -131,3 +131,21 @@ def test_strategy_choice(spark):
     assert S.choose_strategy(W.bench_items(spark, SMOKE).where("depth = 0")) == "path"
     assert S.choose_strategy(W.sales(spark, SMOKE, key_pad=180)) == "rank"
     assert S.large_subtrees(W.catalog(spark, SMOKE), pack_rows=100)[1] >= 0
+
+
+@pytest.mark.parametrize("format", sinks.PLAIN)
+def test_plain_formats(spark, tmp_path, format):
+    nodes = W.catalog(spark, SMOKE)
+    sinks.write_plain(nodes, f"{tmp_path}/{format}", format)
+    reader = spark.read.option("header", True) if format == "csv" else spark.read
+    back = reader.format(format).load(f"{tmp_path}/{format}")
+    assert back.count() == nodes.count()
+    if format in ("csv", "json"):
+        want = {r[0] for r in nodes.select(F.hex("abs_key")).collect()}
+        assert {r[0] for r in back.select("abs_key").collect()} == want
+
+
+def test_sibling_prefetch(spark):
+    runs = R.form_runs(W.generate_tree(spark, 3, 60, regular=True), 16, segments=1)
+    rows = R.sibling_prefetch(runs).collect()
+    assert rows and all(r["pages"] == r["runs"] == r["last_run"] - r["first_run"] + 1 for r in rows)
