@@ -2,7 +2,7 @@
 
 import random
 
-from conftest import SMOKE
+from conftest import SMOKE, rows_of
 from pyspark.sql import functions as F
 
 from treelake.functions.encode import local_key, unkeyed_key
@@ -154,3 +154,19 @@ def test_key_nodes_are_built_and_dropped(spark, monkeypatch):
     monkeypatch.setattr(A, "compact_keys", lambda n, types: seen.append(types) or compact(n, types))
     row = QUERIES["key_subtree_saving"](spark, SMOKE).first()
     assert seen and row["with_key_nodes"] == 2 * row["nodes"] - 1
+
+
+def test_unsorted_diff_keeps_versions_off_the_driver(spark, duck, monkeypatch):
+    from pyspark.sql import DataFrame
+
+    from treelake.operators import baselines as B
+    from treelake.queries import ORACLE
+
+    def refuse(*_, **__):
+        raise AssertionError("rows of a version reach the driver")
+
+    monkeypatch.setattr(DataFrame, "toLocalIterator", refuse)
+    monkeypatch.setattr(B, "PART_ROWS", 500)  # many parts give what one would
+    got = QUERIES["diff_unsorted_v4_v5"](spark, SMOKE)
+    assert got.rdd.getNumPartitions() > 4
+    assert rows_of(got.toPandas()) == rows_of(duck.sql(ORACLE["diff_unsorted_v4_v5"]).df())
