@@ -398,3 +398,21 @@ def test_pipeline_equals_its_operators(spark):
     ids = {r["doc_id"]: r["ids"] for r in byte_bpe.encode_documents(texts).collect()}
     got = sorted((r["doc_id"], r["n_tokens"], tuple(r["ids"])) for r in corpus_pipeline.run(spark, SMOKE).collect())
     assert got == sorted((i, len(ids[i]), tuple(ids[i])) for i, n in copies.items() for _ in range(n))
+
+
+def test_wide_rows_are_picked_without_a_shuffle(spark):
+    from treelake.llm.common import pick_rows, stage
+
+    wide = spark.range(200).selectExpr("nullif(id, 3) as id", "repeat('x', 50) as text")
+    ids = stage(spark.range(0, 200, 7), "ids")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # what Spark estimates must not matter
+    try:
+        for how, n in (("left_semi", 29), ("left_anti", 171)):
+            near, far = pick_rows(wide, ids, "id", how), pick_rows(wide, ids, "id", how, most=0)
+            assert "BroadcastHashJoin" in near._jdf.queryExecution().executedPlan().toString()
+            assert sorted(map(str, near.collect())) == sorted(map(str, far.collect())) and near.count() == n
+        kept = minhash.keep_one(spark.createDataFrame([(i, f"one two three four {i % 5}") for i in range(20)], "doc_id long, text string"))
+        assert "SortMergeJoin" not in kept._jdf.queryExecution().executedPlan().toString() and kept.count() == 5
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)

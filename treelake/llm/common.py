@@ -150,6 +150,20 @@ def spread_join(many: DataFrame, one: DataFrame, key: str, by: str, how: str = "
     return spread.join(dealt, [key, "salt__"], how).drop("salt__", "salts__")
 
 
+#: Ids that are broadcast to pick rows of a wide table: some 100 MB at most.
+MAX_IDS = 2_000_000
+
+
+def pick_rows(wide: DataFrame, ids: DataFrame, key: str, how: str, most: int | None = None) -> DataFrame:
+    """wide rows whose key is (left_semi) or is not (left_anti) among staged distinct ids.
+
+    Up to MAX_IDS of them are broadcast, so that wide rows (texts) are not shuffled. By
+    default Spark decides by an estimate of bytes that moderate tables exceed.
+    """
+    few = ids.count() <= (MAX_IDS if most is None else most)
+    return wide.join(F.broadcast(ids) if few else ids, key, how)
+
+
 # --- components --------------------------------------------------------------
 
 

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import components, free_name, mix64, spread_join, stage, tidy, utf8_buffers, worker_cache
+from .common import components, free_name, mix64, pick_rows, spread_join, stage, tidy, utf8_buffers, worker_cache
 
 GOLD = np.uint64(0x9E3779B97F4A7C15)
 K1, K2, K3 = np.uint64(0xD6E8FEB86659FD93), np.uint64(0xA0761D6478BD642F), np.uint64(0xE7037ED1A0B428DB)
@@ -331,8 +331,8 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", se
     least = banded.groupBy("bucket").agg(F.count("*").alias("size"), F.min("rep").alias("p"), F.min_by("n", "rep").alias("pn")).where("size > 1")
     least = stage(least, "mh-bucket")
     starred = stage(spread_join(banded, least, "bucket", "rep", counted=least).where("rep <> p").drop("size"), "mh-star")
-    wanted = starred.select(F.col("rep").alias("id")).union(least.select("p")).distinct()
-    texts = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text")).join(wanted, "id", "left_semi")
+    wanted = stage(starred.select(F.col("rep").alias("id")).union(least.select("p")).distinct(), "mh-wanted")
+    texts = pick_rows(docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text")), wanted, "id", "left_semi")
     sets = stage(full_sets(texts, s), "mh-sets")
     fits = f"100 * least(n, pn) >= {s.percent} * greatest(n, pn)"
     pairs = starred.where(fits).select(F.col("p").alias("a"), F.col("rep").alias("b"), F.col("pn").alias("na"), F.col("n").alias("nb")).distinct()
@@ -359,7 +359,7 @@ def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", settings:
     an id stay.
     """
     found = stage(near_duplicates(docs, key, text, settings).select(key, "kept"), "mh-kept")
-    left = docs.join(found.where("not kept").select(key).distinct(), key, "left_anti")
+    left = pick_rows(docs, stage(found.where("not kept").select(key).distinct(), "mh-gone"), key, "left_anti")
     repeated = stage(found.where("kept").groupBy(key).count().where("count > 1").select(key), "mh-repeated")
     if repeated.isEmpty():
         return left.select(*docs.columns)
