@@ -89,3 +89,10 @@ def test_empty_tree(spark):
     empty = W.sales(spark, SMOKE).where(F.lit(False))
     for strategy in ("path", "rank", "pack", "stack"):
         assert S.sort_tree(empty, strategy).count() == 0
+
+
+def test_made_up_queries_read_tables(spark, duck):
+    for name in ("io_model_grid", "fn_timesets"):
+        frame = QUERIES[name](spark, SMOKE)
+        assert "orders.parquet" in " ".join(frame.inputFiles())
+        assert rows_of(frame.toPandas()) == rows_of(duck.sql(ORACLE[name]).df())
