@@ -170,3 +170,26 @@ def test_unsorted_diff_keeps_versions_off_the_driver(spark, duck, monkeypatch):
     got = QUERIES["diff_unsorted_v4_v5"](spark, SMOKE)
     assert got.rdd.getNumPartitions() > 4
     assert rows_of(got.toPandas()) == rows_of(duck.sql(ORACLE["diff_unsorted_v4_v5"]).df())
+
+
+def test_generations_are_dropped_and_shuffles_released(spark, tmp_path, monkeypatch):
+    from treelake.plans import staging
+    from treelake.queries import sales_archive
+
+    kept = spark.__dict__.pop("_treelake_archives", None)
+    monkeypatch.setattr(staging, "shared_dir", lambda _: f"file://{tmp_path}")
+    try:
+        three = sales_archive(spark, SMOKE, 3)
+        assert [p.name[:10] for p in tmp_path.iterdir()] == ["archive-v3"]
+        five = sales_archive(spark, SMOKE, 5)
+        assert sorted(p.name[:10] for p in tmp_path.iterdir()) == ["archive-v3", "archive-v5"]  # a query holds version 3
+        want = A.build_archive({v: W.sales_version(spark, SMOKE, v) for v in range(1, 6)})
+        text = lambda a: sorted(map(str, a.select("node_id", "value", ts_text(F.col("eff"))).collect()))
+        assert three.count() and text(five) == text(want)
+        disk = spark.sparkContext._jsc.sc().env().blockManager().diskBlockManager()
+        shuffles = lambda: {b.name() for b in (disk.getAllBlocks().apply(i) for i in range(disk.getAllBlocks().size())) if b.isShuffle()}
+        before = shuffles()
+        staging.stage(spark.range(1000).repartition(3, "id"), "dealt")
+        assert shuffles() <= before
+    finally:
+        spark.__dict__["_treelake_archives"] = kept or {}
