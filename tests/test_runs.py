@@ -3,9 +3,13 @@
 import random
 
 import pytest
+from conftest import SMOKE
 
+from treelake.operators import runs as R
 from treelake.operators.runs import Tally, form_local, merge_groups
+from treelake.plans import workloads as W
 from treelake.plans.cost import io_model, log_outcomes, log_outcomes_flat, merge_levels
+from treelake.queries import QUERIES
 
 TRACED = [(0, 0), (1, 8), (2, 12), (3, 23), (3, 17), (2, 9), (2, 3), (2, 1), (1, 5), (2, 20), (2, 11)]
 
@@ -111,3 +115,21 @@ def test_merge_groups():
     assert merge_groups(7, [], 3) == [0, 0, 0, 1, 1, 1, 2]
     assert merge_groups(7, [(1, 3), (2, 4), (5, 6)], 3) == [0, 1, 1, 1, 2, 3, 3]
     assert merge_groups(4, [(0, 3)], 3) == [0, 0, 0, 1]
+
+
+def test_run_shape_is_that_of_the_runs(spark):
+    """Same runs, nodes and marks as form_runs, also where ancestors are missing, as in later segments."""
+    nodes = W.sales(spark, SMOKE)
+    for rows, policy, mem in ((nodes, "replace", 64), (nodes.where("depth > 2"), "replace", 16), (nodes, "fill", 64), (nodes, "replace", 1 << 30)):
+        full, thin = (f(rows, mem, policy=policy, segments=1) for f in (R.form_runs, R.run_shape))
+        by = ["segment_id", "run_id", "whole_subtree", "seed"]
+        assert sorted(map(tuple, full.groupBy(*by).count().collect())) == sorted(map(tuple, thin.groupBy(*by).count().collect()))
+        spans = [sorted(tuple(r) for r in R.sibling_run_span(x).select("segment_id", "first_run", "last_run", "runs").collect()) for x in (full, thin)]
+        assert spans[0] == spans[1]
+
+
+def test_counting_runs_carries_no_keys(spark):
+    """What only counts runs hands on numbers: no key or payload leaves the task."""
+    for name in ("run_stats_sales", "sibling_run_span", "whole_subtree_share", "whole_subtrees_in_memory"):
+        plan = QUERIES[name](spark, SMOKE)._jdf.queryExecution().optimizedPlan().toString()
+        assert "abs_key" not in plan.split("MapInArrow", 1)[1].split("\n", 1)[0], name
