@@ -133,3 +133,13 @@ def test_counting_runs_carries_no_keys(spark):
     for name in ("run_stats_sales", "sibling_run_span", "whole_subtree_share", "whole_subtrees_in_memory"):
         plan = QUERIES[name](spark, SMOKE)._jdf.queryExecution().optimizedPlan().toString()
         assert "abs_key" not in plan.split("MapInArrow", 1)[1].split("\n", 1)[0], name
+
+
+def test_levels_of_a_merge_are_dropped(spark, tmp_path, monkeypatch):
+    from treelake.plans import staging
+
+    runs = R.form_runs(W.generate_tree(spark, 3, 60, regular=True), 16, segments=1).cache()
+    monkeypatch.setattr(staging, "shared_dir", lambda _: f"file://{tmp_path}")
+    rows, levels = R.merge_runs(runs, "levelled", 8)
+    assert levels > 2 and rows.count() == 3661
+    assert len([p for p in tmp_path.iterdir() if p.name.startswith("merge-level")]) == 1
