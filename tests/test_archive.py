@@ -193,3 +193,36 @@ def test_generations_are_dropped_and_shuffles_released(spark, tmp_path, monkeypa
         assert shuffles() <= before
     finally:
         spark.__dict__["_treelake_archives"] = kept or {}
+
+
+def test_archive_is_built_part_by_part(spark, tmp_path, monkeypatch):
+    from treelake import queries
+    from treelake.plans import staging
+
+    kept = spark.__dict__.pop("_treelake_archives", None)
+    monkeypatch.setattr(staging, "shared_dir", lambda _: f"file://{tmp_path}")
+    monkeypatch.setattr(W, "PART_LINES", 1500)
+    rows, staged = [], queries.stage
+    monkeypatch.setattr(queries, "stage", lambda df, *a: rows.append((out := staged(df, *a)).count()) or out)
+    try:
+        archive = queries.sales_archive(spark, SMOKE, 3)
+        assert [len(list(p.iterdir())) for p in tmp_path.iterdir()] == [5]  # one folder, without what the parts were built from
+        want = A.build_archive({v: W.sales_version(spark, SMOKE, v) for v in (1, 2, 3)})
+        cells = lambda a: sorted(map(str, a.select(*A.COLUMNS).collect()))
+        assert cells(archive) == cells(want)
+        assert len(rows) == 3 * 5 and max(rows) < want.count() / 2  # no merge holds the whole
+    finally:
+        spark.__dict__["_treelake_archives"] = kept or {}
+
+
+def test_packed_keys_are_read_back(spark):
+    nodes = W.texts(spark, SMOKE).select(*A.PAYLOAD, "abs_key")
+    again = A.unpacked(A.packed(nodes)).select(*A.PAYLOAD, "abs_key")
+    assert "keys" not in A.packed(nodes).columns
+    assert again.exceptAll(nodes).count() == nodes.exceptAll(again).count() == 0
+    one, two = (nodes.where(F.xxhash64("node_id") % 5 != k) for k in (1, 2))
+    first = A.merge_version(A.empty_archive(one), one, 1)
+    want = sorted(map(str, A.merge_version(first, two, 2).select(*A.COLUMNS).collect()))
+    for how in ("join", "scan"):
+        for version in (two, A.packed(two)):
+            assert sorted(map(str, A.unpacked(A.merge_version(A.packed(first), version, 2, exec=how)).select(*A.COLUMNS).collect())) == want
