@@ -226,3 +226,27 @@ def test_packed_keys_are_read_back(spark):
     for how in ("join", "scan"):
         for version in (two, A.packed(two)):
             assert sorted(map(str, A.unpacked(A.merge_version(A.packed(first), version, 2, exec=how)).select(*A.COLUMNS).collect())) == want
+
+
+def _in_parts(spark, tmp_path, monkeypatch, name):
+    """A query's rows with SMOKE in four parts, and how many rows each table that it staged has."""
+    from treelake import queries
+    from treelake.plans import staging
+
+    monkeypatch.setattr(staging, "shared_dir", lambda _: f"file://{tmp_path}")
+    monkeypatch.setattr(W, "PART_LINES", 1500)
+    kept, rows, staged = spark.__dict__.pop("_treelake_archives", None), [], queries.stage
+    try:
+        queries.archive_parts(spark, SMOKE, 9 if "unsorted" in name else 10)
+        monkeypatch.setattr(queries, "stage", lambda df, *a: rows.append((out := staged(df, *a)).count()) or out)
+        return rows_of(QUERIES[name](spark, SMOKE).toPandas()), rows
+    finally:
+        spark.__dict__["_treelake_archives"] = kept or {}
+
+
+def test_unsorted_merge_goes_part_by_part(spark, duck, tmp_path, monkeypatch):
+    from treelake.queries import ORACLE
+
+    got, rows = _in_parts(spark, tmp_path, monkeypatch, "archive_merge_unsorted")
+    assert got == rows_of(duck.sql(ORACLE["archive_merge_unsorted"]).df())
+    assert len(rows) == 5 and sum(rows) == len(got[0]) and max(rows) < sum(rows) / 2
