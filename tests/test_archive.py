@@ -250,3 +250,11 @@ def test_unsorted_merge_goes_part_by_part(spark, duck, tmp_path, monkeypatch):
     got, rows = _in_parts(spark, tmp_path, monkeypatch, "archive_merge_unsorted")
     assert got == rows_of(duck.sql(ORACLE["archive_merge_unsorted"]).df())
     assert len(rows) == 5 and sum(rows) == len(got[0]) and max(rows) < sum(rows) / 2
+
+
+def test_own_times_go_part_by_part(spark, duck, tmp_path, monkeypatch):
+    from treelake.queries import ORACLE
+
+    got, rows = _in_parts(spark, tmp_path, monkeypatch, "archive_own_times")
+    assert got == rows_of(duck.sql(ORACLE["archive_own_times"]).df())
+    assert len(rows) == 5 and sum(rows) == len(got[0]) and max(rows) < sum(rows) / 2
