@@ -258,3 +258,28 @@ def test_own_times_go_part_by_part(spark, duck, tmp_path, monkeypatch):
     got, rows = _in_parts(spark, tmp_path, monkeypatch, "archive_own_times")
     assert got == rows_of(duck.sql(ORACLE["archive_own_times"]).df())
     assert len(rows) == 5 and sum(rows) == len(got[0]) and max(rows) < sum(rows) / 2
+
+
+def test_versions_are_merged_without_dealing_the_archive_again(spark, tmp_path, monkeypatch):
+    from treelake import queries
+    from treelake.plans import staging
+
+    kept = spark.__dict__.pop("_treelake_archives", None)
+    monkeypatch.setattr(staging, "shared_dir", lambda _: f"file://{tmp_path}")
+    monkeypatch.setattr(W, "PART_LINES", 3000)
+    monkeypatch.setattr(W, "BUCKET_LINES", 500)
+    plans, staged = [], queries.stage
+
+    def seen(df, *a):
+        with staging.settings(spark, staging.BY_BUCKET):
+            plans.append(df._jdf.queryExecution().executedPlan().toString())
+        return staged(df, *a)
+
+    monkeypatch.setattr(queries, "stage", seen)
+    try:
+        archive = queries.archive_parts(spark, SMOKE, 3)
+        assert len(plans) == 3 * 3 and sum("FullOuter" in p for p in plans) == 2 * 3
+        assert not any(x in p for p in plans for x in ("Exchange", "Sort ["))
+        assert {len(p.inputFiles()) for p in archive} == {6}  # a file for each bucket
+    finally:
+        spark.__dict__["_treelake_archives"] = kept or {}
