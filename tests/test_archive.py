@@ -283,3 +283,12 @@ def test_versions_are_merged_without_dealing_the_archive_again(spark, tmp_path,
         assert {len(p.inputFiles()) for p in archive} == {6}  # a file for each bucket
     finally:
         spark.__dict__["_treelake_archives"] = kept or {}
+
+
+def test_presence_merges_only_the_sets_of_alternatives(spark):
+    from treelake.functions.timeset import TYPE
+
+    rows = [("a", [(1, 1), (3, None)]), ("b", [(1, 1)]), ("b", [(2, 4)]), ("c", [(2, None)])]
+    up = A.presence(spark.createDataFrame(rows, f"node_id string, eff {TYPE}"))
+    assert {r[0]: r[1] for r in up.select("node_id", ts_text(F.col("up"))).collect()} == {"a": "1-1,3-", "b": "1-4", "c": "2-"}
+    assert "CASE WHEN (size(sets" in up._jdf.queryExecution().optimizedPlan().toString()
